@@ -1,3 +1,62 @@
-STAGES = []
+"""Five stages over ``documents``, each on all that its predecessor kept.
+
+toxicity → exact dedup → SimHash near-dedup → mixing → packing. A stage takes (spark, docs, sf_dir) and returns a frame, which is written as
+Parquet and read again as the next stage's docs. All but the last return the columns of documents.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from geosyn.llm.exact_dedup import unique_documents
+from geosyn.llm.mixing import mix
+from geosyn.llm.packing import pack_documents
+from geosyn.llm.simhash import near_unique
+from geosyn.llm.toxicity import score_documents, teach
+from geosyn.storage import stored
+
+
+def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents with a score below a half stay. The model learns from this stage's own documents that have labels."""
+    model = teach(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    return score_documents(docs.withColumn("__whole", F.col("text")), model, docs.columns, "__whole").filter("score < 0.5").drop("score")
+
+
+def exact_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of equal texts the document with the smallest id stays."""
+    return unique_documents(docs)
+
+
+def simhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each group that links of four or fewer differing bits reach, the document with the smallest id stays."""
+    return near_unique(docs, words=4)
+
+
+def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """A document appears as often as the mix takes it: not at all, once or more. Texts do not move but by the join on ids."""
+    plan = stored(mix(docs).filter("epochs > 0").select(F.col("id").alias("__id"), F.col("epochs").cast("int").alias("__epochs")), "pipeline-mix")
+    rows = docs.join(plan, docs["doc_id"] == F.col("__id"))
+    return rows.withColumn("__turn", F.explode(F.sequence(F.lit(1), F.col("__epochs")))).select(*docs.columns)
+
+
+def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of at most 2048 tokens and their places in sequences."""
+    from geosyn import _tokenizer_assets
+
+    return pack_documents(docs, _tokenizer_assets.path("byte_bpe_50k.json"))
+
+
+STAGES = [("toxicity", toxicity), ("exact dedup", exact_dedup), ("SimHash near-dedup", simhash_near_dedup), ("mixing", mixing), ("packing", packing)]
+
+#: A trained classifier decides the first stage, so SQL cannot state the rows; tests hold each stage against a brute-force version.
 ORACLE_SQL = None
-def run(spark, sf_dir): raise NotImplementedError
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    for k, (name, stage) in enumerate(STAGES):
+        docs = stage(spark, docs, sf_dir)
+        if k < len(STAGES) - 1:
+            docs = stored(docs, "pipeline-" + name.replace(" ", "-").lower())
+    return docs
