@@ -13,7 +13,7 @@ vector. Every row of the table is put into its likeliest part; a query goes to i
 and at least ``least_probe`` of them, and is ranked there with exact products. Recall against brute force is measured by tests.
 
 Scale: parts are dealt into blocks of ``block`` rows by row count, so neither a part nor a frequent vector grows a task; a query is sent to the blocks
-of its parts in packs, and each block returns ``k`` rows a query, merged in an aggregate of bounded lists.
+of its parts in packs, and each block returns one row a query with its ``k`` best; the number of parts has a bound, so a query's lists do.
 """
 
 from __future__ import annotations
@@ -162,7 +162,7 @@ def top_k(q: np.ndarray, q_ids: np.ndarray, x: np.ndarray, x_ids: np.ndarray, k:
     return qi[keep], xi[keep], exact[keep]
 
 
-def search(table: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", every: int = 20, k: int = 20, rows_per_part: int = 2000, max_parts: int = 256, max_sample: int = 8192, mass: float = 0.975, least_probe: float = 0.25, block: int = 4096, pack: int = 1024, queries_per_pack: int = 8192) -> DataFrame:
+def search(table: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", every: int = 20, k: int = 20, rows_per_part: int = 4000, max_parts: int = 64, max_sample: int = 8192, mass: float = 0.975, least_probe: float = 0.25, block: int = 16384, pack: int = 1024, queries_per_pack: int = 8192) -> DataFrame:
     """query_id, rank, vec_id, score for the rows whose id ``every`` divides, against all rows."""
     spark = table.sparkSession
     rows = stored(clean_vectors(table, id_col, vec_col), "ann-rows")
@@ -213,23 +213,24 @@ def search(table: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding",
 
     def rank_block(frame: pd.DataFrame) -> pd.DataFrame:
         isq = frame["is_query"].to_numpy()
-        empty = pd.DataFrame({"query_id": pd.Series(dtype="int64"), "vec_id": pd.Series(dtype="int64"), "score": pd.Series(dtype="float64")})
         if isq.all() or not isq.any():
-            return empty
+            return pd.DataFrame({"query_id": pd.Series(dtype="int64"), "ids": pd.Series(dtype=object), "scores": pd.Series(dtype=object)})
         x_ids = frame["vec_id"].to_numpy()[~isq]
         x = np.stack(frame["v"].to_numpy()[~isq])
         q_ids, qv = frame["vec_id"].to_numpy()[isq], frame["v"].to_numpy()[isq]
-        out = []
+        out_q, out_ids, out_scores = [], [], []
         for a in range(0, len(q_ids), pack):
             ids = q_ids[a : a + pack]
             qi, xi, s = top_k(np.stack(qv[a : a + pack]), ids, x, x_ids, k)
-            out.append(pd.DataFrame({"query_id": ids[qi], "vec_id": x_ids[xi], "score": s}))
-        return pd.concat(out) if out else empty
-
-    found = base.unionByName(sent).groupBy("part", "blk", "pack").applyInPandas(rank_block, "query_id long, vec_id long, score double")
-    # at most k rows a query and probed block meet here, and k a query and share of blocks in the second merge
-    hit = F.struct((-F.col("score")).alias("neg"), "vec_id")
-    shares = found.groupBy("query_id", F.pmod(F.xxhash64("vec_id"), F.lit(64)).alias("share")).agg(F.slice(F.array_sort(F.collect_list(hit)), 1, k).alias("top"))
-    best = shares.groupBy("query_id").agg(F.slice(F.array_sort(F.flatten(F.collect_list("top"))), 1, k).alias("top")) if packs > 1 else found.groupBy("query_id").agg(F.slice(F.array_sort(F.collect_list(hit)), 1, k).alias("top"))
+            edge = np.flatnonzero(np.r_[True, qi[1:] != qi[:-1]]) if len(qi) else np.zeros(0, int)
+            out_q += ids[qi[edge]].tolist()
+            out_ids += np.split(x_ids[xi], edge[1:]) if len(qi) else []
+            out_scores += np.split(s, edge[1:]) if len(qi) else []
+        return pd.DataFrame({"query_id": np.array(out_q, np.int64), "ids": out_ids, "scores": out_scores})
+
+    # one row a query and probed block, with k ids and scores at most
+    found = base.unionByName(sent).groupBy("part", "blk", "pack").applyInPandas(rank_block, "query_id long, ids array<long>, scores array<double>")
+    hits = F.zip_with("ids", "scores", lambda i, s: F.struct((-s).alias("neg"), i.alias("vec_id")))
+    best = found.select("query_id", hits.alias("hits")).groupBy("query_id").agg(F.slice(F.array_sort(F.flatten(F.collect_list("hits"))), 1, k).alias("top"))
     flat = best.select("query_id", F.posexplode("top").alias("at", "hit"))
     return flat.select("query_id", (F.col("at") + 1).cast("int").alias("rank"), F.col("hit.vec_id").alias("vec_id"), (-F.col("hit.neg")).alias("score"))
