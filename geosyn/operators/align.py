@@ -14,11 +14,21 @@ from geosyn.functions.quality import EPS, K, error_ratio_np, shapes
 from geosyn.operators.rangejoin import running_sum
 
 
-def cells(bounds: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
+def _adjacent(marks: DataFrame, by: tuple[str, ...], slabs: int, extra: tuple[str, ...] = ()) -> DataFrame:
+    """[by,] ix, lo, hi[, extra of the left mark] from distinct marks b. With slabs, ranks come from a dealt prefix sum and neighbours from an equi-join on them."""
+    if slabs <= 1:
+        w = Window.partitionBy(*by).orderBy("b")
+        return marks.select(*by, (F.row_number().over(w) - 1).cast("int").alias("ix"), F.col("b").alias("lo"), F.lead("b").over(w).alias("hi"), *extra).filter("hi IS NOT NULL")
+    ranked = running_sum(marks.withColumn("__one", F.lit(1.0)), "b", "__one", "__rank", by, slabs)
+    left = ranked.select(*by, (F.col("__rank") - 1).cast("int").alias("ix"), F.col("b").alias("lo"), *extra)
+    right = ranked.select(*by, (F.col("__rank") - 2).cast("int").alias("ix"), F.col("b").alias("hi"))
+    return left.join(right, [*by, "ix"]).select(*by, "ix", "lo", "hi", *extra)
+
+
+def cells(bounds: DataFrame, by: tuple[str, ...] = (), slabs: int = 1) -> DataFrame:
     """Minimal adjacent ranges between all distinct bounds: [by,] ix, lo, hi. bounds: [by,] lo, hi."""
     marks = bounds.select(*by, F.col("lo").alias("b")).unionByName(bounds.select(*by, F.col("hi").alias("b"))).distinct()
-    w = Window.partitionBy(*by).orderBy("b")
-    return marks.select(*by, (F.row_number().over(w) - 1).cast("int").alias("ix"), F.col("b").alias("lo"), F.lead("b").over(w).alias("hi")).filter("hi IS NOT NULL")
+    return _adjacent(marks, by, slabs)
 
 
 def cell_values(hist: DataFrame, slabs: int = 1) -> DataFrame:
@@ -30,10 +40,9 @@ def cell_values(hist: DataFrame, slabs: int = 1) -> DataFrame:
     steps = hist.select(F.col("lo").alias("b"), d.alias("dd"), F.lit(1).alias("dn")).unionByName(hist.select(F.col("hi").alias("b"), (-d).alias("dd"), F.lit(-1).alias("dn")))
     steps = steps.groupBy("b").agg(F.sum("dd").alias("dd"), F.sum("dn").alias("dn"))
     swept = running_sum(running_sum(steps, "b", "dd", "d", slabs=slabs), "b", "dn", "n_sources", slabs=slabs)
-    w = Window.orderBy("b")
-    out = swept.withColumn("hi", F.lead("b").over(w)).withColumn("ix", (F.row_number().over(w) - 1).cast("int")).filter("hi IS NOT NULL")
+    out = _adjacent(swept, (), slabs, ("d", "n_sources"))
     dens = F.when(F.col("n_sources") > 0, F.greatest(F.col("d"), F.lit(0.0))).otherwise(F.lit(0.0))
-    return out.select("ix", F.col("b").alias("lo"), "hi", dens.alias("d"), (dens * (F.col("hi") - F.col("b"))).alias("v"), F.col("n_sources").cast("long").alias("n_sources"))
+    return out.select("ix", "lo", "hi", dens.alias("d"), (dens * (F.col("hi") - F.col("lo"))).alias("v"), F.col("n_sources").cast("long").alias("n_sources"))
 
 
 def merging_budget(n_cells: int, rate: float) -> int:

@@ -66,14 +66,15 @@ def range_est_sat(grid: DataFrame, xlay: DataFrame, ylay: DataFrame, queries: Da
         frac = (c - e[at]) / (e[at + 1] - e[at])
         return at, F.greatest(F.lit(0.0), F.least(F.lit(1.0), frac))
 
+    ends = queries.select("q_id", *[v.alias(n) for c, e in (("xlo", xe), ("xhi", xe), ("ylo", ye), ("yhi", ye)) for v, n in zip(spot(F.col(c), e), ("i_" + c, "f_" + c))])
     corner = []
     for xs, sx in (("xhi", 1), ("xlo", -1)):
         for ys, sy in (("yhi", 1), ("ylo", -1)):
-            (i, fx), (j, fy) = spot(F.col(xs), xe), spot(F.col(ys), ye)
-            for di, wx in ((0, 1 - fx), (1, fx)):
-                for dj, wy in ((0, 1 - fy), (1, fy)):
-                    corner.append(F.struct((i + di).cast("int").alias("i"), (j + dj).cast("int").alias("j"), (F.lit(float(sx * sy)) * wx * wy).alias("w")))
-    looks = queries.select("q_id", F.explode(F.array(*corner)).alias("c")).select("q_id", "c.i", "c.j", "c.w")
+            for di in (0, 1):
+                for dj in (0, 1):
+                    wx, wy = (F.col("f_" + c) if step else 1 - F.col("f_" + c) for c, step in ((xs, di), (ys, dj)))
+                    corner.append(F.struct((F.col("i_" + xs) + di).cast("int").alias("i"), (F.col("i_" + ys) + dj).cast("int").alias("j"), (F.lit(float(sx * sy)) * wx * wy).alias("w")))
+    looks = ends.select("q_id", F.explode(F.array(*corner)).alias("c")).select("q_id", "c.i", "c.j", "c.w")
     got = looks.join(sat, ["i", "j"], "left").groupBy("q_id").agg(F.sum(F.col("w") * F.coalesce("cum", F.lit(0.0))).alias("est"))
     return got
 

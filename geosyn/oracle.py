@@ -315,3 +315,10 @@ SQL: dict[str, str] = {
     "sql_surface": f"{H8}, {lay(24)}, {MERGED} SELECT round(sum(v * (least(hi, 80.0::DOUBLE) - greatest(lo, 20.0::DOUBLE)) / (hi - lo)), 4) AS est, count(*) AS buckets FROM mg WHERE lo < 80 AND hi > 20",
 }
 SQL["range_answer_sat"] = SQL["range_answer_2d"]
+SQL["cells_slabs"] = SQL["cells_1d"]
+SQL |= {
+    "stream_distinct": "SELECT event_type, count(DISTINCT event_id) AS n FROM events GROUP BY 1",
+    "stream_static_join": f"{H8}, {lay(24)}, m AS (SELECT max(hi) AS top FROM lay) SELECT b_ix, count(*) AS n FROM events JOIN lay ON value >= lo AND value < hi OR hi = (SELECT top FROM m) AND value = hi GROUP BY 1",
+    "source_formats": f"{H8} SELECT kind, count(*) AS rows, sum(v)::BIGINT AS total FROM h CROSS JOIN (SELECT unnest(['parquet', 'orc', 'csv', 'json']) AS kind) GROUP BY 1",
+    "file_paths": "SELECT 'orders.parquet' AS file, count(*) AS n FROM orders",
+}

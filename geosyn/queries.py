@@ -178,6 +178,11 @@ def cells_1d(s: Spark, d: str) -> DataFrame:
     return rounded(al.cells(_hist(s, d)))
 
 
+def cells_slabs(s: Spark, d: str) -> DataFrame:
+    """The same cells from ranks dealt into slabs."""
+    return rounded(al.cells(_hist(s, d), slabs=5))
+
+
 def cells_2d_axes(s: Spark, d: str) -> DataFrame:
     h = hi.hist2d(wl.pts_events(s, d, 8), (8, 8))
     bounds = re_.axis_bounds(h, "x").withColumn("dim", F.lit("x")).unionByName(re_.axis_bounds(h, "y").withColumn("dim", F.lit("y")))
@@ -441,6 +446,14 @@ def accuracy_ablation(s: Spark, d: str) -> DataFrame:
     return rounded(_answers(s, d, ["align_only", "density_only", "combine25", "combine50", "combine75", "query_driven", "uniform", "unmerged"], [0.25], q, wl.q_train(q)))
 
 
+def accuracy_grid(s: Spark, d: str) -> DataFrame:
+    """2D range counts: each axis aligned on its own, data-driven against the baselines."""
+    from geosyn.plans.experiments import accuracy_2d
+
+    p = wl.pts_events(s, d, 8)
+    return rounded(accuracy_2d(hi.hist2d(p, (12, 12)), p, wl.q_uniform(s, 100), ["data_driven", "uniform", "random"], [0.1], runs=2))
+
+
 def merge_error_hist(s: Spark, d: str) -> DataFrame:
     """Mean absolute error of the merged buckets against a recount."""
     m = _merged(s, d)
@@ -698,6 +711,39 @@ def stream_synopses(s: Spark, d: str) -> DataFrame:
     return run_synopses(s, d)
 
 
+def stream_distinct(s: Spark, d: str) -> DataFrame:
+    """Duplicate events within the watermark are dropped; the file has none, so all stay."""
+    from geosyn.streaming.ingest import run_distinct
+
+    return run_distinct(s, d)
+
+
+def stream_static_join(s: Spark, d: str) -> DataFrame:
+    """Streamed rows counted in the buckets of a merged layout that stands still."""
+    from geosyn.streaming.ingest import run_layout_counts
+
+    lay = al.align(_hist(s, d), 24, "uniform")
+    return run_layout_counts(s, d, lay)
+
+
+def source_formats(s: Spark, d: str) -> DataFrame:
+    """The same histogram through Parquet, ORC, CSV and JSON and back."""
+    from geosyn.storage import fresh_path
+
+    h, out = _hist(s, d), None
+    for kind in ("parquet", "orc", "csv", "json"):
+        path = fresh_path(s, "format-" + kind)
+        h.write.format(kind).option("header", "true").save(path)
+        part = s.read.format(kind).schema(h.schema).option("header", "true").load(path).agg(F.count(F.lit(1)).alias("rows"), F.sum("v").alias("total")).select(F.lit(kind).alias("kind"), "rows", "total")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+def file_paths(s: Spark, d: str) -> DataFrame:
+    """Rows by physical file, from the scan's metadata column."""
+    return wl.read_table(s, d, "orders").groupBy(F.element_at(F.split(F.col("_metadata.file_path"), "/"), -1).alias("file")).agg(F.count(F.lit(1)).alias("n"))
+
+
 def sql_surface(s: Spark, d: str) -> DataFrame:
     from geosyn.sqlapi import register
 

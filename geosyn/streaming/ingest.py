@@ -64,3 +64,35 @@ def run_synopses(spark: SparkSession, sf_dir: str) -> DataFrame:
     target = fresh_path(spark, "stream-synopses")
     ingest_stream(_stream(spark, sf_dir), target).awaitTermination()
     return spark.read.parquet(target).groupBy("ix").agg(F.sum("v").alias("v"))
+
+
+def run_distinct(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """event_type, n after dropping repeated ids within the watermark."""
+    once = _stream(spark, sf_dir).withWatermark("t", "1 day").dropDuplicatesWithinWatermark(["event_id"]).select("event_id", "event_type")
+    return _drain(once).groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
+
+
+def run_layout_counts(spark: SparkSession, sf_dir: str, layout: DataFrame) -> DataFrame:
+    """b_ix, n: stream rows meet a static layout of m buckets in an equi-join on bins, then add up."""
+    from geosyn.storage import stored
+
+    layout = stored(layout, "static-layout")
+    width = layout.agg(F.avg(F.col("hi") - F.col("lo"))).first()[0]
+    last = layout.agg(F.max("hi")).first()[0]
+    dealt = layout.withColumn("bin", F.explode(F.sequence(F.floor(F.col("lo") / width), F.floor(F.col("hi") / width))))
+    rows = _stream(spark, sf_dir).select("value", F.floor(F.col("value") / width).alias("bin"))
+    inside = (F.col("value") >= F.col("lo")) & ((F.col("value") < F.col("hi")) | ((F.col("hi") == last) & (F.col("value") == last)))
+    got = rows.join(dealt, "bin").filter(inside).groupBy("b_ix").agg(F.count(F.lit(1)).alias("n"))
+    return _drain(got, "complete")
+
+
+def late_parts(stream: DataFrame, target: str, boundary: str, buckets: int = 25, extent=(0.0, 500.0)):
+    """Rows older than ``boundary`` make delta histograms of their own (syn_id late-...), as older files are never rewritten. Returns the started query."""
+    def build(batch: DataFrame, n: int) -> None:
+        from geosyn.operators.histogram import hist1d
+
+        late = F.col("t") < F.lit(boundary).cast("timestamp")
+        pts = batch.select(F.concat(F.when(late, F.lit("late-")).otherwise(F.lit("batch-")), F.lit(f"{n:08d}")).alias("file_id"), F.col("value").alias("y"))
+        hist1d(pts, "y", buckets, extent).write.mode("overwrite").parquet(f"{target}/part={n}")
+
+    return stream.writeStream.foreachBatch(build).option("checkpointLocation", target + "-log").trigger(availableNow=True).start()
