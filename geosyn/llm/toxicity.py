@@ -8,7 +8,7 @@ Contract of :func:`score_documents`
     * null and blank texts have no words and get the score of the lowest margin; repeated rows get equal scores; an empty table gives an
       empty result; only the text column is read for scores.
 :func:`fit`
-    * learns from labelled rows; at most ``max_docs`` of them, those with the smallest hash of their id (a documented bound); rows with null labels or texts teach
+    * learns from labelled rows; about ``max_docs`` of them, those with the smallest hash of their id (a documented bound); rows with null labels or texts teach
       nothing; with one class only, the model is a constant.
 
 Kernel. k(s, t) sums over all subsequences u of ``p`` characters decay**(span in s + span in t), normalised to k(s, s) = 1. The classifier is linear in the
@@ -24,6 +24,7 @@ from __future__ import annotations
 
 import re
 import sys
+import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 from functools import lru_cache
@@ -167,12 +168,26 @@ def kernel_matrix(words: list[str], landmarks: list[str]) -> np.ndarray:
     return out
 
 
+def copy_mark(words: set[str]) -> int:
+    """Smallest hash of the longer words: copies and near copies of a text mostly share it, unrelated texts rarely do."""
+    return min((zlib.crc32(w.encode("utf-8", "surrogatepass")) for w in words if len(w) >= 7), default=-1 - zlib.crc32(" ".join(sorted(words)).encode("utf-8", "surrogatepass")))
+
+
+def _divergence(p: float, q: float) -> float:
+    return p * np.log(p / q) + ((1 - p) * np.log((1 - p) / (1 - q)) if p < 1 else 0.0)
+
+
 def train(word_counts: list[tuple[str, int, int]], n_toxic: int, n_clean: int, landmarks: int = 200, seed: int = 5) -> Model:
     """word_counts: (word, toxic texts, clean texts with it)."""
     if not n_toxic or not n_clean:
         return Model(shift=-4.0 if not n_toxic else 4.0, slope=0.0)
     rate = [((t + 0.5) / (n_toxic + 1)) / ((c + 0.5) / (n_clean + 1)) for _, t, c in word_counts]
-    strong = sorted(((r, t, w) for r, (w, t, c) in zip(rate, word_counts) if t >= 3 and r >= 8 and c <= 0.25 * t), key=lambda x: (-x[1], x[2]))
+    # evidence of a word against chance (a Chernoff bound), held against the number of words that could have shown it
+    base = n_toxic / (n_toxic + n_clean)
+    evidence = [(t + c) * _divergence(t / (t + c), base) if t and t / (t + c) > base else 0.0 for _, t, c in word_counts]
+    known = [(e, t, w) for e, r, (w, t, c) in zip(evidence, rate, word_counts) if t >= 3 and r >= 8 and c <= 0.25 * t]
+    sure = [x for x in known if x[0] > np.log(len(word_counts)) + 2]
+    strong = sorted(sure or sorted(known, reverse=True)[:20], key=lambda x: (-x[1], x[2]))
     good = [w for _, _, w in strong][:1500]
     rng = np.random.default_rng(seed)
     clean = [w for r, (w, t, c) in zip(rate, word_counts) if c >= 1 and r < 2]
@@ -188,7 +203,7 @@ def train(word_counts: list[tuple[str, int, int]], n_toxic: int, n_clean: int, l
     use = vals > 1e-4 * vals.max()
     white = vecs[:, use] / np.sqrt(vals[use])
     model = Model()
-    for round_ in range(3):
+    for round_ in range(4):
         words = [*good, *negatives]
         y = np.r_[np.ones(len(good)), -np.ones(len(negatives))]
         beta, bias = svm(kernel_matrix(words, marks).astype(float) @ white, y)
@@ -198,7 +213,7 @@ def train(word_counts: list[tuple[str, int, int]], n_toxic: int, n_clean: int, l
             ids, decay, inv = features([pieces(w)[0]])
             np.add.at(model.table, ids[0], a * decay * inv[0])
         model.bias = bias
-        if round_ < 2:  # clean words that look toxic to this round teach the next
+        if round_ < 3:  # clean words that look toxic to this round teach the next
             got = model.margins(clean)
             hard = [clean[k] for k in np.argsort(-got, kind="stable")[:1500] if got[k] > -0.8]
             negatives = list(dict.fromkeys([*negatives, *hard]))
@@ -259,7 +274,10 @@ def text_margins(texts: DataFrame, model: Model, keep: list[str], text_col: str
     """The kept columns, and the margin of the whole text (-inf: no words)."""
     sc = texts.sparkSession.sparkContext
     held = sc.broadcast(model)  # a table of fixed size
-    src = texts.select(*keep, F.col(text_col).cast("string").alias("__text"))
+    # a kept text is sent to the workers once
+    own = text_col in keep and isinstance(texts.schema[text_col].dataType, T.StringType)
+    src = texts.select(*keep) if own else texts.select(*keep, F.col(text_col).cast("string").alias("__text"))
+    at = keep.index(text_col) if own else len(keep)
     tag = f"geosyn-toxicity-{id(model)}-{sc.applicationId}"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -270,7 +288,7 @@ def text_margins(texts: DataFrame, model: Model, keep: list[str], text_col: str
         for b in batches:
             out = np.full(b.num_rows, -np.inf)
             for a in range(0, b.num_rows, 64):
-                docs = [tokens_of(t.as_py()) for t in b.column(len(keep)).slice(a, 64)]
+                docs = [tokens_of(t.as_py()) for t in b.column(at).slice(a, 64)]
                 new = list(set().union(*docs) - cache.keys())
                 if len(cache) + len(new) > CACHE_WORDS:
                     cache.clear()
@@ -284,13 +302,31 @@ def text_margins(texts: DataFrame, model: Model, keep: list[str], text_col: str
     return src.mapInArrow(run, T.StructType([*(src.schema[c] for c in keep), T.StructField("margin", T.DoubleType())]))
 
 
-def fit(labelled: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", max_docs: int = 20_000, max_words: int = 150_000) -> Model:
-    """Model from labelled(id, text, label). The driver gets ``max_words`` counted words at most."""
+def _draw(id_col: str) -> Column:
+    return F.pmod(F.xxhash64(F.col(id_col), F.lit(3)), F.lit(1 << 40))
+
+
+def _share(n: int, most: int) -> int:
+    """Draws below this are about ``most`` of n."""
+    return int((1 << 40) * min(1.0, most / max(1, n)))
+
+
+def fit(labelled: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", max_docs: int | None = 20_000, max_words: int = 150_000) -> Model:
+    """Model from labelled(id, text, label). The driver gets ``max_words`` counted words at most. ``max_docs`` None: the rows are bounded already."""
     from geosyn.storage import drop_stored, stored
 
-    rows = labelled.filter(F.col(label_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(text_col).cast("string").alias("text"), F.col(label_col).cast("int").alias("label"), F.xxhash64(F.col(id_col), F.lit(3)).alias("h"))
-    sample = rows.orderBy("h").limit(max_docs).select("text", "label").repartition(24)
-    sample = stored(sample, "toxicity-sample")
+    rows = labelled.filter(F.col(label_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(text_col).cast("string").alias("text"), F.col(label_col).cast("int").alias("label"), _draw(id_col).alias("h"))
+    if max_docs is not None:
+        rows = rows.filter(F.col("h") < _share(rows.count(), max_docs))
+    sample = rows.repartition(24)
+
+    def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array([copy_mark(words_of(t.as_py())) for t in b.column(0)], pa.int64())], names=["text", "label", "h", "mark"])
+
+    # copies of one text would pass its rare words off as insults: one text of each mark and label teaches
+    marked = sample.mapInArrow(mark, "text string, label int, h long, mark long")
+    sample = stored(marked.groupBy("mark", "label").agg(F.min_by("text", "h").alias("text")).select("text", "label"), "toxicity-sample")
 
     def split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -324,9 +360,13 @@ def held_out(id_col: str = "doc_id") -> Column:
     return F.coalesce(F.pmod(F.crc32(F.col(id_col).cast("string").cast("binary")), F.lit(5)) == 0, F.lit(False))
 
 
-def teach(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic") -> Model:
-    """Fit on documents with labels, except held-out ones. Labels are few and narrow; contradictory labels of an id count as toxic."""
+def teach(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", max_docs: int = 20_000) -> Model:
+    """Fit on documents with labels, except held-out ones; contradictory labels of an id count as toxic.
+
+    The sample is drawn from the labels, so that only ``max_docs`` ids or about are broadcast and only their texts move.
+    """
     known = labels.filter(F.col(label_col).isNotNull()).groupBy(F.col(id_col).alias("l_id")).agg(F.max(label_col).alias("label"))
     known = known.filter(~held_out("l_id"))
-    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(known, F.col("id") == F.col("l_id"))
-    return fit(rows, "id", "text", "label")
+    known = known.filter(_draw("l_id") < _share(known.count(), max_docs))
+    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(F.broadcast(known), F.col("id") == F.col("l_id"))
+    return fit(rows, "id", "text", "label", None)
