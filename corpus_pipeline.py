@@ -20,7 +20,7 @@ from geosyn.storage import stored
 def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents with a score below a half stay. The model learns from this stage's own documents that have labels."""
     model = teach(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
-    return score_documents(docs.withColumn("__whole", F.col("text")), model, docs.columns, "__whole").filter("score < 0.5").drop("score")
+    return score_documents(docs, model, docs.columns).filter("score < 0.5").drop("score")
 
 
 def exact_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
