@@ -3,7 +3,7 @@
 Contract of :func:`shard`
     * law ``bytes``: every shard's bytes are near the mean; a row weighs its text's UTF-8 bytes (null: none) plus 8;
     * the sort key holds the text's hash above the id's hash, so equal texts lie together; a splitter moves to
-      the edge of a group of equal texts unless the group is larger than ``group_share`` of a shard, in which
+      the edge of a group of equal texts unless the group is larger than ``group_share`` (a fiftieth) of a shard, in which
       case the group itself is cut, as no even sharding could keep it whole;
     * within a shard rows are numbered from 0 in key order, then by id; repeated rows are numbered like others;
     * null ids sort first; an empty table gives an empty result; no other columns are read.
@@ -62,7 +62,7 @@ def _below(keys: DataFrame, probes: np.ndarray) -> tuple[np.ndarray, np.ndarray]
     return np.cumsum(size)[:-1], np.cumsum(rows)[:-1]
 
 
-def splitters(keys: DataFrame, total: int, shards: int, group_share: float = 0.1, probes_each: int = 48, max_rounds: int = 40) -> np.ndarray:
+def splitters(keys: DataFrame, total: int, shards: int, group_share: float = 0.02, probes_each: int = 48, max_rounds: int = 40) -> np.ndarray:
     """``shards - 1`` keys, each the start of the next shard, found by counting rounds."""
     goals = np.arange(1, shards) * (total / shards)
     low, high = np.zeros(shards - 1, np.int64), np.full(shards - 1, TOP - 1, np.int64)  # bytes below low <= goal <= bytes below high
@@ -98,7 +98,7 @@ def splitters(keys: DataFrame, total: int, shards: int, group_share: float = 0.1
     return np.maximum.accumulate(np.where(goals - low_bytes <= high_bytes - goals, low, high))
 
 
-def shard(docs: DataFrame, shards: int = 24, id_col: str = "doc_id", text_col: str = "text", group_share: float = 0.1, rows_per_range: int = 50_000) -> DataFrame:
+def shard(docs: DataFrame, shards: int = 24, id_col: str = "doc_id", text_col: str = "text", group_share: float = 0.02, rows_per_range: int = 50_000) -> DataFrame:
     """id, size, text_crc32, law, shard, slot, grown_shard for every row."""
     keys = stored(sized_keys(docs, id_col, text_col), "shard-keys")
     total, n = keys.agg(F.coalesce(F.sum("size"), F.lit(0)), F.count(F.lit(1))).first()

@@ -127,7 +127,7 @@ def test_sharding(spark, sf):
     size = got.groupby("shard")["size"].sum()
     assert (size - size.mean()).abs().max() <= max(got["size"].max(), 0.1 * size.mean())
     split = got.groupby("text_crc32").filter(lambda g: g["shard"].nunique() > 1)
-    assert split.empty or split.groupby("text_crc32")["size"].sum().min() > 0.1 * size.mean()
+    assert split.empty or split.groupby("text_crc32")["size"].sum().min() > 0.02 * size.mean()
 
 
 def test_hot_group_is_cut(spark):
