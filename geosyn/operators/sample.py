@@ -12,13 +12,13 @@ def priority(key: Column | str, seed: int = 0) -> Column:
     return F.pmod((key + seed) * F.lit(2654435761), F.lit(4294967296))
 
 
-def bottom_k(df: DataFrame, by: list[str], size: int, key: str = "id", seed: int = 0) -> DataFrame:
+def bottom_k(df: DataFrame, by: list[str], size: int, key: str = "id", seed: int = 0, ties: tuple[str, ...] = ()) -> DataFrame:
     """The ``size`` rows of smallest priority per group, with n (kept), big_n (all) and weight w.
 
-    Group sizes and thresholds come from the same sort of narrow rows; ties go by the key.
+    Group sizes and thresholds come from the same sort of narrow rows; ties go by the key, then by ``ties``.
     """
     rows = df.withColumn("prio", priority(key, seed))
-    w = Window.partitionBy(*by).orderBy("prio", key)
+    w = Window.partitionBy(*by).orderBy("prio", key, *ties)
     sizes = rows.groupBy(*by).agg(F.count(F.lit(1)).alias("big_n"))
     kept = rows.withColumn("rn", F.row_number().over(w)).filter(F.col("rn") <= size).drop("rn")
     out = kept.join(sizes, by).withColumn("n", F.least(F.lit(size), F.col("big_n")))
@@ -29,8 +29,8 @@ def uniform_sample(points: DataFrame, size: int, seed: int = 0) -> DataFrame:
     return bottom_k(points, ["file_id"], size, "id", seed).withColumn("stratum", F.col("file_id"))
 
 
-def stratified_sample(points: DataFrame, strata: str, per_stratum: int, seed: int = 0) -> DataFrame:
-    return bottom_k(points, ["file_id", strata], per_stratum, "id", seed)
+def stratified_sample(points: DataFrame, strata: str, per_stratum: int, seed: int = 0, ties: tuple[str, ...] = ()) -> DataFrame:
+    return bottom_k(points, ["file_id", strata], per_stratum, "id", seed, ties)
 
 
 def bernoulli(points: DataFrame, ratio: float, seed: int = 0) -> DataFrame:

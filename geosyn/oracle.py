@@ -196,7 +196,7 @@ def _random_layout() -> str:
 
 GC = geom("click", 8, 8, "g", "bx")
 LI = "li AS (SELECT l_orderkey * 8 + l_linenumber AS id, CAST(l_orderkey % 8 AS VARCHAR) AS file_id, l_returnflag, l_extendedprice AS y FROM lineitem)"
-STRAT = f"st AS (SELECT *, count(*) OVER (PARTITION BY file_id, l_returnflag) AS big_n, row_number() OVER (PARTITION BY file_id, l_returnflag ORDER BY {prio('id')}, id) AS rn FROM li)"
+STRAT = f"st AS (SELECT *, count(*) OVER (PARTITION BY file_id, l_returnflag) AS big_n, row_number() OVER (PARTITION BY file_id, l_returnflag ORDER BY {prio('id')}, id, y) AS rn FROM li)"
 UNI = f"un AS (SELECT *, {prio('id')} AS prio, count(*) OVER (PARTITION BY file_id) AS big_n, row_number() OVER (PARTITION BY file_id ORDER BY {prio('id')}, id) AS rn FROM p)"
 
 SQL: dict[str, str] = {

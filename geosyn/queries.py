@@ -324,7 +324,7 @@ def _lines(s: Spark, d: str) -> DataFrame:
 
 
 def sample_stratified(s: Spark, d: str) -> DataFrame:
-    return rounded(sa.stratified_sample(_lines(s, d), "l_returnflag", 40).select("file_id", "l_returnflag", "id", "y", "n", "big_n", "w"))
+    return rounded(sa.stratified_sample(_lines(s, d), "l_returnflag", 40, ties=("y",)).select("file_id", "l_returnflag", "id", "y", "n", "big_n", "w"))
 
 
 def sample_merge(s: Spark, d: str) -> DataFrame:
@@ -336,7 +336,7 @@ def range_est_sample(s: Spark, d: str) -> DataFrame:
 
 
 def groupby_est(s: Spark, d: str) -> DataFrame:
-    return rounded(es.groupby_est(sa.stratified_sample(_lines(s, d), "l_returnflag", 40), ["l_returnflag"], "y"), 2)
+    return rounded(es.groupby_est(sa.stratified_sample(_lines(s, d), "l_returnflag", 40, ties=("y",)), ["l_returnflag"], "y"), 2)
 
 
 def equijoin_est(s: Spark, d: str) -> DataFrame:
