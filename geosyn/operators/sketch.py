@@ -42,7 +42,7 @@ def snap(c: Column, lo: float, hi: float, levels: int, half: bool) -> Column:
 def dyadic_cover(a: Column, b: Column, levels: int) -> Column:
     """Node ids of the minimal dyadic cover of [a, b] in 2**levels units: at each level the odd left end and the even right end."""
     parts = []
-    for k in range(levels):
+    for k in range(levels + 1):
         # left end after k halvings, rounded up; right end rounded down
         lo = F.shiftright(a + F.lit((1 << k) - 1), k)
         hi = F.shiftright(b + 1, k) - 1

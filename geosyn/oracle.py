@@ -163,8 +163,8 @@ def sketch_sql(files) -> str:
         return f"(1 - 2 * ({v} % 2))"
 
     def nodes(lo, hi):
-        return f"""(SELECT id, level, k, ({1 << levels} >> level) + k AS node FROM u, range(0, {levels}) t(level), range(0, 256) s(k)
-            WHERE k < ({1 << levels} >> level) AND (k << level) >= {lo} AND ((k + 1) << level) - 1 <= {hi} AND NOT (((k >> 1) << (level + 1)) >= {lo} AND (((k >> 1) + 1) << (level + 1)) - 1 <= {hi} AND level < {levels - 1}))"""
+        return f"""(SELECT id, level, k, ({1 << levels} >> level) + k AS node FROM u, range(0, {levels + 1}) t(level), range(0, 256) s(k)
+            WHERE k < ({1 << levels} >> level) AND (k << level) >= {lo} AND ((k + 1) << level) - 1 <= {hi} AND NOT (((k >> 1) << (level + 1)) >= {lo} AND (((k >> 1) + 1) << (level + 1)) - 1 <= {hi} AND level < {levels}))"""
 
     def ends(lo, hi):
         return f"(SELECT id, ({1 << levels} >> level) + ({lo} >> level) AS node FROM u, range(0, {levels + 1}) t(level) UNION ALL SELECT id, ({1 << levels} >> level) + ({hi} >> level) FROM u, range(0, {levels + 1}) t(level))"

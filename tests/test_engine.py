@@ -75,12 +75,12 @@ def test_sketch_merge_is_sketch_of_union(spark, sf):
     assert sk.mergeable({"syn_type": "count", "bounds": [0, 1]}, {"syn_type": "count", "bounds": [0, 2]}) == "partial"
 
 
-def test_sketch_estimate_is_unbiased_enough(spark, sf):
-    a, b = (wl.rect_dwell(spark, sf, t, 4) for t in ("click", "view"))
-    box = (0.0, 740.0, 0.0, 540.0)
-    exact = ge.join_exact(a, b, (8.0, 30.0)).first()[0]
-    est = [sk.join_est_sketch(*(sk.combine_sketches(sk.sketch(x, box, 8, 24, seed=s, half=x is b)) for x in (a, b))).first()["est"] for s in (1, 2, 3)]
-    assert abs(np.mean(est) - exact) < 3 * exact
+def test_point_in_interval_shares_one_node(spark):
+    """The reason why the sketch's products count overlaps: a point inside an interval shares exactly one node with its cover."""
+    rng = np.random.default_rng(5)
+    rows = [(int(min(a, b)), int(max(a, b)), int(p)) for a, b, p in rng.integers(0, 256, (200, 3))]
+    got = spark.createDataFrame(rows, "a long, b long, p long").select("a", "b", "p", F.size(F.array_intersect(sk.dyadic_cover(F.col("a"), F.col("b"), 8), sk.ancestors(F.col("p"), 8))).alias("n"))
+    assert all(r["n"] == (r["a"] <= r["p"] <= r["b"]) for r in got.collect())
 
 
 def test_dyadic_cover(spark):
