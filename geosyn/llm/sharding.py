@@ -105,7 +105,9 @@ def shard(docs: DataFrame, shards: int = 24, id_col: str = "doc_id", text_col: s
     cuts = splitters(keys, total, shards, group_share) if total else np.zeros(shards - 1, np.int64)
     # finer ranges inside the shards, so that slots are numbered by many tasks; their bounds are exact counts too
     ranges = max(8 * shards, int(n // rows_per_range))
-    fine = np.unique(np.concatenate([cuts, np.arange(1, ranges, dtype=object) * (TOP // ranges)]).astype(np.int64))
+    # at quantiles of the keys, which lie inside a hot group as often as its rows ask for
+    marks = keys.approxQuantile("key", [k / ranges for k in range(1, ranges)], 1 / (4 * ranges)) if n else []
+    fine = np.unique(np.concatenate([cuts, np.array([int(q) for q in marks], dtype=np.int64)]).astype(np.int64))
     _, rows_below = _below(keys, fine) if n else (None, np.zeros(len(fine), np.int64))
     starts = np.concatenate([[0], rows_below])
     shard_of = np.searchsorted(cuts, np.concatenate([[0], fine]), side="right")
