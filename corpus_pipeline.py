@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from geosyn.llm.exact_dedup import unique_documents
 from geosyn.llm.mixing import mix
 from geosyn.llm.packing import pack_documents
-from geosyn.llm.simhash import near_unique
+from geosyn.llm.simhash import similar_unique
 from geosyn.llm.toxicity import score_documents, teach
 from geosyn.storage import stored
 
@@ -29,8 +29,8 @@ def exact_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def simhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group that links of four or fewer differing bits reach, the document with the smallest id stays."""
-    return near_unique(docs, words=4)
+    """Of each group that links of similarity 0.8 or more reach (Jaccard, five-word shingles), the document with the smallest id stays."""
+    return similar_unique(docs)
 
 
 def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

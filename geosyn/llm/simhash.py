@@ -20,10 +20,13 @@ shards are keyed by ``bands - radius`` agreeing bands, so that shards stay small
 Scale: only distinct fingerprints take part (copies collapse in a partial aggregate). A shard emits a spanning forest,
 fewer edges than members, never all pairs. A shard above ``tile`` members is dealt into tiles and pairs of tiles. Components come from
 alternating star contractions over stored tables.
+
+:func:`similar_unique` is the pipeline's stage: texts link by the Jaccard similarity of their shingle sets, see :func:`similar_components`.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 from itertools import combinations
 
@@ -34,7 +37,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from geosyn.storage import drop_stored, stored
+from geosyn.storage import ROW_KEY, drop_stored, stored, with_row_key
 
 LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
 
@@ -144,6 +147,11 @@ def links(fps: DataFrame, n: int, radius: int = 4, tile: int = 2048) -> DataFram
     """Edges src > dst whose components are those of all pairs within the radius. fps(fp): distinct, stored; n: how many."""
     masks = _plans(max(12, int(np.log2(max(n, 2))) - 3), radius)
     keyed = fps.select("fp", F.posexplode(F.array(*[F.col("fp").bitwiseAND(F.lit(_signed(m))) for m in masks])).alias("band", "leaf"))
+    return _shard_links(keyed, radius, tile)
+
+
+def _shard_links(keyed: DataFrame, radius: int, tile: int) -> DataFrame:
+    """The same for any keyed(fp, band, leaf): pairs within the radius that share a shard."""
     large = keyed.groupBy("band", "leaf").agg(F.count(F.lit(1)).alias("members")).filter(F.col("members") > tile)
     large = stored(large.select(F.col("band").alias("l_band"), F.col("leaf").alias("l_leaf"), F.ceil(F.col("members") / tile).cast("int").alias("tiles")), "simhash-large")
     # a large shard: tile t meets every tile u once, in the group (min, max)
@@ -269,6 +277,158 @@ def near_unique(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     return docs.join(dropped, docs[id_col] == F.col("__drop"), "left_anti")
 
 
+def similar_radius(similarity: float, spread: float = 5.0) -> int:
+    """Differing bits of two sets of this Jaccard similarity: the mean by the angle between them and ``spread`` standard deviations more."""
+    p = math.acos(2 * similarity / (1 + similarity)) / math.pi
+    return min(64, math.ceil(64 * p + spread * math.sqrt(64 * p * (1 - p))))
+
+
+def shingle_set(text: str | None, words: int = 5, seed: int = 42) -> np.ndarray:
+    """Hashes of the distinct shingles of one whole text, sorted; none for a text without words."""
+    import xxhash
+
+    found = (text or "").encode().translate(LOWER).split()
+    if not found:
+        return np.zeros(0, np.uint64)
+    joined, n = b" ".join(found), max(1, len(found) - words + 1)
+    starts = [0, *np.cumsum([len(w) + 1 for w in found]).tolist()]
+    h64, last = xxhash.xxh64_intdigest, len(found) - 1
+    return np.unique(np.array([h64(joined[starts[i] : starts[min(i + words - 1, last) + 1] - 1], seed) for i in range(n)], dtype=np.uint64))
+
+
+def set_fingerprint(hashes: np.ndarray) -> int:
+    """SimHash of a set: each shingle counts once, so that the distance follows the similarity of sets."""
+    ones = np.zeros(64, np.int64)
+    for at in range(0, len(hashes), 65536):
+        ones += np.unpackbits(hashes[at : at + 65536].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    return int(np.packbits(ones * 2 > len(hashes), bitorder="little").view(np.int64)[0])
+
+
+def set_shards(hashes: np.ndarray, shards: int, together: int) -> list[int]:
+    """``shards`` keys, each of the smallest elements under ``together`` orders: two sets agree on one with the chance similarity ** together."""
+    if not len(hashes):
+        return [0] * shards
+    rng = np.random.default_rng(7)
+    odd = rng.integers(0, 1 << 62, shards * together, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+    least = np.empty(len(odd), np.uint64)
+    for k, a in enumerate(odd):
+        mixed = (hashes ^ (hashes >> np.uint64(29))) * a
+        least[k] = (mixed ^ (mixed >> np.uint64(32))).min()
+    fold = np.zeros(shards, np.uint64)
+    for k in range(together):
+        fold = (fold ^ least[k::together]) * np.uint64(0x9E3779B97F4A7C15)
+        fold ^= fold >> np.uint64(31)
+    return fold.view(np.int64).tolist()
+
+
+def _verified(sets: list[np.ndarray], fps: np.ndarray, similarity: float, radius: int, own: np.ndarray | None) -> np.ndarray:
+    """Root of each member under the pairs of this similarity; with ``own``, of pairs across its two sides only.
+
+    Members that already share a root are not compared again, so a group of near copies costs about one pass.
+    """
+    n = len(sets)
+    size = np.array([len(s) for s in sets])
+    root = np.arange(n)
+    for i in range(n - 1):
+        j = np.arange(i + 1, n)
+        j = j[root[j] != root[i]]
+        if own is not None:
+            j = j[own[j] != own[i]]
+        j = j[(np.minimum(size[j], size[i]) >= similarity * np.maximum(size[j], size[i])) & (bits_apart(fps[j], fps[i]) <= radius)]
+        j = j[size[j] > 0] if size[i] else j[size[j] == 0]
+        if not len(j):
+            continue
+        if size[i]:
+            flat = np.concatenate([sets[x] for x in j])
+            at = np.searchsorted(sets[i], flat)
+            hit = sets[i][np.minimum(at, size[i] - 1)] == flat
+            common = np.add.reduceat(hit.astype(np.int64), np.r_[0, np.cumsum(size[j])[:-1]])
+            j = j[common >= similarity * (size[i] + size[j] - common) - 1e-9]
+        for r in np.unique(root[j]):
+            lo, hi = min(root[i], r), max(root[i], r)
+            root[root == hi] = lo
+    return root
+
+
+def similar_components(docs: DataFrame, key: str, text_col: str = "text", words: int = 5, similarity: float = 0.8, shards: int = 24, together: int = 3, tile: int = 1024) -> DataFrame:
+    """key, component (a key of the group) for rows with a partner: texts whose shingle sets have this Jaccard similarity link, each link verified on the whole sets.
+
+    ``key`` is a column that tells rows apart. Candidates lie within the SimHash radius of the similarity. At that radius the pigeonhole
+    bands would hold three bits and prune nothing, so shards are keyed by ``together`` smallest elements instead: a pair at 0.8 misses all of
+    24 shards with the chance (1 - 0.8 ** 3) ** 24, below 1e-7. What candidates reach is a group; its sets meet once, in tiles, and are compared exactly.
+    """
+    radius = similar_radius(similarity)
+    src = docs.select(F.col(key).alias("key"), F.col(text_col).cast("string").alias("text"))
+
+    def narrow(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import xxhash
+
+        for b in batches:
+            fps, digests, keys = [], [], []
+            for t in b.column(1):
+                s = shingle_set(t.as_py(), words)
+                fps.append(set_fingerprint(s))
+                digests.append(xxhash.xxh128_digest(s.tobytes()))
+                keys.append(set_shards(s, shards, together))
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fps, pa.int64()), pa.array(digests, pa.binary()), pa.array(keys, pa.list_(pa.int64()))], names=["key", "fp", "digest", "leaves"])
+
+    schema = T.StructType([src.schema["key"], T.StructField("fp", T.LongType()), T.StructField("digest", T.BinaryType()), T.StructField("leaves", T.ArrayType(T.LongType()))])
+    rows = stored(src.mapInArrow(narrow, schema), "similar-rows")
+    # equal sets are one member
+    members = stored(rows.groupBy("fp", "digest").agg(F.min("key").alias("first"), F.first("leaves").alias("leaves")), "similar-members")
+    keyed = members.select("fp", F.posexplode("leaves").alias("band", "leaf")).distinct()
+    many = keyed.groupBy("band", "leaf").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("band", "leaf")
+    keyed = stored(keyed.join(stored(many, "similar-shards"), ["band", "leaf"], "left_semi"), "similar-keyed")
+    near = components(_shard_links(keyed, radius, 2048))
+    reached = stored(near.select(F.col("node").alias("g_fp"), "root").unionByName(near.select(F.col("root").alias("g_fp"), "root").distinct()), "similar-reached")
+    same = members.groupBy("fp").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select(F.col("fp").alias("s_fp"))
+    joined = members.join(reached, members["fp"] == F.col("g_fp"), "left").join(same, members["fp"] == F.col("s_fp"), "left")
+    grouped = stored(joined.filter("root IS NOT NULL OR s_fp IS NOT NULL").select(F.col("first").alias("m_key"), F.coalesce("root", "fp").alias("g"), "fp"), "similar-groups")
+    large = stored(grouped.groupBy("g").agg(F.ceil(F.count(F.lit(1)) / tile).cast("int").alias("tiles")).filter("tiles > 1").withColumnRenamed("g", "l_g"), "similar-large")
+
+    def whole_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            got = [shingle_set(t.as_py(), words).view(np.int64) for t in b.column(3)]
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), b.column(2), pa.array(got, pa.list_(pa.int64()))], names=["m_key", "g", "fp", "s"])
+
+    texts = src.join(grouped, src["key"] == F.col("m_key")).select("m_key", "g", "fp", "text")
+    k_type = src.schema["key"].dataType
+    sets = texts.mapInArrow(whole_sets, T.StructType([T.StructField("m_key", k_type), T.StructField("g", T.LongType()), T.StructField("fp", T.LongType()), T.StructField("s", T.ArrayType(T.LongType()))]))
+    wide = stored(sets, "similar-sets").join(large, F.col("g") == F.col("l_g"), "left")
+    own = F.when(F.col("tiles").isNull(), F.lit(0)).otherwise(F.pmod(F.xxhash64("m_key"), F.col("tiles")).cast("int"))
+    wide = wide.select("m_key", "g", "fp", "s", own.alias("own"), F.explode(F.sequence(F.lit(0), F.coalesce(F.col("tiles"), F.lit(1)) - 1)).alias("o"))
+    dealt = wide.select("m_key", "g", "fp", "s", "own", F.least("own", "o").alias("t"), F.greatest("own", "o").alias("u"))
+
+    def verify(tab: pa.Table) -> pa.Table:
+        tab = tab.combine_chunks()
+        keys, fps, side = tab.column("m_key"), tab.column("fp").to_numpy().astype(np.int64), tab.column("own").to_numpy()
+        sets = [np.asarray(s.values.to_numpy(zero_copy_only=False)).view(np.uint64) for s in tab.column("s")]
+        across = tab.column("t")[0].as_py() != tab.column("u")[0].as_py() if len(tab) else False
+        root = _verified(sets, fps, similarity, radius, side if across else None)
+        moved = np.flatnonzero(root != np.arange(len(root)))
+        return pa.Table.from_arrays([keys.take(pa.array(moved)), keys.take(pa.array(root[moved]))], names=["a", "b"])
+
+    edges = dealt.groupBy("g", "t", "u").applyInArrow(verify, T.StructType([T.StructField("a", k_type), T.StructField("b", k_type)]))
+    edges = edges.select(F.greatest("a", "b").alias("src"), F.least("a", "b").alias("dst"))
+    roots = components(edges)
+    roots = stored(roots.unionByName(roots.select(F.col("root").alias("node"), "root").distinct()), "similar-roots")
+    first = members.join(roots, members["first"] == F.col("node"), "left").select("fp", "digest", F.coalesce("root", "first").alias("component"))
+    first = stored(first.withColumnRenamed("fp", "f_fp").withColumnRenamed("digest", "f_digest"), "similar-first")
+    return rows.join(first, (rows["fp"] == F.col("f_fp")) & (rows["digest"] == F.col("f_digest"))).select("key", "component")
+
+
+def similar_unique(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, similarity: float = 0.8) -> DataFrame:
+    """The rows of ``docs`` that stay: one of each group that links of this similarity reach, that with the smallest id (null last), then the first row."""
+    keyed, same = with_row_key(docs)
+    found = stored(similar_components(keyed, ROW_KEY, text_col, words, similarity), "similar-found")
+    pairs = found.groupBy("component").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select(F.col("component").alias("c"))
+    group = stored(found.join(pairs, found["component"] == F.col("c")).select(F.col("key").alias("k"), "c"), "similar-group")
+    ids = stored(keyed.select(F.col(ROW_KEY), F.col(id_col).alias("id")).join(group, F.col(ROW_KEY) == F.col("k")).select("k", "c", "id"), "similar-ids")
+    best = ids.groupBy("c").agg(F.min(F.struct(F.col("id").isNull().alias("n"), F.col("id").alias("i"), F.col("k").alias("k")))["k"].alias("stays"))
+    drop = stored(ids.join(best.withColumnRenamed("c", "b_c"), ids["c"] == F.col("b_c")).filter("k <> stays").select(F.col("k").alias("__drop")), "similar-drop")
+    return keyed.join(drop, F.col(ROW_KEY) == F.col("__drop"), "left_anti").select(*same)
+
+
 def hex16(fp: str = "fp"):
     return F.lpad(F.lower(F.hex(F.col(fp))), 16, "0")
 

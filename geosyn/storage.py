@@ -6,7 +6,12 @@ import atexit
 import tempfile
 import uuid
 
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+#: A column that tells rows apart.
+ROW_KEY = "__row"
 
 _OWN: dict[str, str] = {}
 
@@ -44,6 +49,15 @@ def stored(df: DataFrame, tag: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def with_row_key(df: DataFrame) -> tuple[DataFrame, list[str]]:
+    """The frame with :data:`ROW_KEY`, a text of its file and place in it, and its own columns. A frame that is not of Parquet files is stored first."""
+    key = F.concat(F.lower(F.hex(F.xxhash64("_metadata.file_path"))), F.lit("-"), F.lpad(F.col("_metadata.row_index").cast("string"), 11, "0")).alias(ROW_KEY)
+    try:
+        return df.select("*", key), df.columns
+    except AnalysisException:
+        return stored(df, "rows").select("*", key), df.columns
+
+
 def drop_stored(spark: SparkSession, *frames: DataFrame) -> None:
     """Remove tables made by :func:`stored` that nothing reads any more."""
     jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()

@@ -112,3 +112,43 @@ def test_null_and_blank_link(spark):
     got = sorted((r["id"] or -1, r["component"]) for r in sh.simhash_components(d).collect())
     assert got == [(-1, 2), (2, 2), (3, 2), (9, 9), (9, 9)]
     assert sorted(r["doc_id"] for r in sh.near_unique(d.filter("doc_id IS NOT NULL"), words=4).collect()) == [2, 9, 9]
+
+
+def copies_with_edits(seed=3, n=60):
+    """Texts with copies that differ in scattered words or lack an end, and pairs below the similarity."""
+    rng = np.random.default_rng(seed)
+    rows = []
+    for d in range(n):
+        w = [f"w{x}" for x in rng.integers(0, 5000, rng.integers(12, 400))]
+        rows.append(w)
+        rows.append(w[: int(len(w) * rng.uniform(0.78, 0.97))])
+        e = list(w)
+        for at in rng.choice(len(w), max(1, int(len(w) * rng.uniform(0.005, 0.06))), replace=False):
+            e[at] = "other"
+        rows.append(e)
+    return [(k, " ".join(w)) for k, w in enumerate(rows)]
+
+
+@pytest.mark.parametrize("tile", [1024, 2])
+def test_similar_components_are_those_of_all_pairs(spark, tile):
+    """Copies at a similarity of 0.8 to 0.95 are found, and pairs below 0.8 are not linked."""
+    rows = copies_with_edits()
+    grams = [{tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} for w in (t.split() for _, t in rows)]
+    pairs = [(i, j, len(a & b) / len(a | b)) for i, a in enumerate(grams) for j, b in enumerate(grams[:i])]
+    close = [(i, j) for i, j, s in pairs if s >= 0.8]
+    assert sum(0.8 <= s < 0.95 for *_, s in pairs) > 20 and sum(0.6 < s < 0.8 for *_, s in pairs) > 20
+    root = sh.spanning(len(rows), *np.array(close).T)
+    d = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    got = sh.similar_components(d, "doc_id", tile=tile).toPandas().sort_values("key")
+    assert got["component"].tolist() == root.tolist()
+
+
+def test_similarity_stage_uses_five_words(spark):
+    """Ends of a text: four of five words in common are no shared shingle; the similarity counts, not the bits."""
+    import corpus_pipeline as cp
+
+    rows = copies_with_edits(5, 20)
+    d = spark.createDataFrame([(k, t, "en", "s", len(t)) for k, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    grams = [{tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} for w in (t.split() for _, t in rows)]
+    close = [(i, j) for i, a in enumerate(grams) for j, b in enumerate(grams[:i]) if len(a & b) >= 0.8 * len(a | b)]
+    assert sorted(r["doc_id"] for r in cp.simhash_near_dedup(spark, d, "").collect()) == sorted(set(sh.spanning(len(rows), *np.array(close).T).tolist()))
