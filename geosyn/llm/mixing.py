@@ -5,7 +5,7 @@ Contract
     * targets: the weights share ``epochs_share`` of all sizes; a source stops at ``max_epochs`` times its size and
       its excess is reshared by weight until none is above;
     * taken: whole epochs first, then documents in falling order of u**(1/weight), u a hash of the seed, the
-      id and the size, while the middle of a document lies below what is left of the target;
+      id and the whole text, while the middle of a document lies below what is left of the target;
     * documents without words take nothing (0); repeated rows have equal keys and are taken one by one,
       in an order that only their position breaks; an empty table gives an empty result; no other columns are read.
 
@@ -27,10 +27,15 @@ WEIGHTS = (3.0, 1.0, 2.0)
 
 
 def length_quality(text: str) -> Column:
-    """A quality weight from 1 to 2 without a model: the share of letters and spaces in the first characters."""
-    head = F.substring(whole(text), 1, 400)
-    letters = F.length(F.regexp_replace(head, r"[^\p{L}\x20]", ""))
-    return F.lit(1.0) + F.when(F.length(head) > 0, letters / F.length(head)).otherwise(F.lit(0.0))
+    """A quality weight from 1 to 2 without a model: the share of letters and spaces in the whole text."""
+    body = whole(text)
+    letters = F.length(body) - F.length(F.regexp_replace(body, r"[\p{L}\x20]+", ""))
+    return F.lit(1.0) + F.when(F.length(body) > 0, letters / F.length(body)).otherwise(F.lit(0.0))
+
+
+def selection_key(id_col: str, text_col: str, seed: int) -> Column:
+    unit = (F.pmod(F.xxhash64(F.lit(seed), F.col(id_col), whole(text_col)), F.lit(1 << 52)) + 0.5) / float(1 << 52)
+    return F.pow(unit, 1.0 / length_quality(text_col))
 
 
 def source_targets(sources: DataFrame, weights=WEIGHTS, share: float = 1.5, max_epochs: float = 2.0) -> DataFrame:
@@ -60,8 +65,7 @@ def source_targets(sources: DataFrame, weights=WEIGHTS, share: float = 1.5, max_
 def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: int = 20, buckets: int = 4096, weights=WEIGHTS, share: float = 1.5, max_epochs: float = 2.0) -> DataFrame:
     """Every document's share in the mix: id, source, size, source_size, target, epochs, taken."""
     size = n_words(text_col)
-    unit = (F.pmod(F.xxhash64(F.lit(seed), F.col(id_col), F.substring(whole(text_col), 1, 64)), F.lit(1 << 52)) + 0.5) / float(1 << 52)
-    rows = docs.select(F.col(id_col).alias("id"), F.col(source_col).alias("source"), size.alias("size"), F.pow(unit, 1.0 / length_quality(text_col)).alias("key"))
+    rows = docs.select(F.col(id_col).alias("id"), F.col(source_col).alias("source"), size.alias("size"), selection_key(id_col, text_col, seed).alias("key"))
     rows = stored(rows.withColumn("bucket", F.floor((1.0 - F.col("key")) * buckets).cast("int")), "mix-keys")
 
     ranges = rows.groupBy("source", "bucket").agg(F.sum("size").alias("bucket_size"))

@@ -162,3 +162,17 @@ def test_vocabulary_file_is_the_rule():
     """Bytes have printable stand-ins in the file by the rule that the encoder repeats."""
     vocab = json.load(open(BPE, encoding="utf-8"))["model"]["vocab"]
     assert all(c in vocab for c in pk._byte_alphabet())
+
+
+def test_quality_reads_the_whole_text(spark):
+    """A clean opening with a junk body, the reverse, and a text of other scripts."""
+    texts = ["clean words " * 40 + "#1" * 5000, "#1" * 300 + "clean words " * 4000, "é中 " * 900, "", None]
+    got = [r[0] for r in spark.createDataFrame([(k, t) for k, t in enumerate(texts)], "k int, text string").orderBy("k").select(mx.length_quality("text")).collect()]
+    assert np.allclose(got, [1 + sum(c.isalpha() or c == " " for c in t or "") / max(1, len(t or "")) for t in texts])
+
+
+def test_keys_of_equal_openings_differ(spark):
+    """Rows of one id, or of none, with one opening."""
+    rows = [(7 if k % 2 else None, "the same opening " * 8 + f"{k:04d}") for k in range(2000)]
+    got = spark.createDataFrame(rows, "doc_id long, text string").select(mx.selection_key("doc_id", "text", 20)).distinct().toPandas().iloc[:, 0]
+    assert len(got) == 2000 and got.max() - got.min() > 0.9
