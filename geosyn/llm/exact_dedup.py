@@ -20,20 +20,20 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from geosyn.llm.text import squeezed
-from geosyn.storage import stored
+from geosyn.storage import ROW_KEY, stored, with_row_key
 
 PREFIX_CHARS = 128
 
 
-def text_keys(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", prefix_chars: int = PREFIX_CHARS, full: bool = True) -> DataFrame:
-    """One narrow row a document: id, length, prefix hash and, if ``full``, the SHA-256 of the whole text."""
-    body = docs.select(F.col(id_col).alias("id"), squeezed(text_col).alias("body"))
-    cols = ["id", F.length("body").alias("chars"), F.xxhash64(F.substring("body", 1, prefix_chars)).alias("prefix")]
+def text_keys(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", prefix_chars: int = PREFIX_CHARS, full: bool = True, more: tuple[str, ...] = ()) -> DataFrame:
+    """One narrow row a document: id, length, prefix hash, the columns ``more`` and, if ``full``, the SHA-256 of the whole text."""
+    body = docs.select(F.col(id_col).alias("id"), squeezed(text_col).alias("body"), *more)
+    cols = ["id", *more, F.length("body").alias("chars"), F.xxhash64(F.substring("body", 1, prefix_chars)).alias("prefix")]
     return body.select(*cols, *([F.sha2("body", 256).alias("digest")] if full else []))
 
 
-def exact_groups(keys: DataFrame) -> DataFrame:
-    """keys(id, chars, prefix, digest), a stored table → id, digest, keep_id, group_size, kept."""
+def exact_groups(keys: DataFrame, more: tuple[str, ...] = ()) -> DataFrame:
+    """keys(id, chars, prefix, digest), a stored table → id, digest, keep_id, group_size, kept, and the columns ``more``."""
     by_prefix = keys.groupBy("chars", "prefix").agg(F.count(F.lit(1)).alias("n"))
     lengths = by_prefix.groupBy("chars").agg(F.sum("n").alias("same_length")).filter("same_length > 1")
     open_prefix = stored(by_prefix.filter("n > 1").join(lengths, "chars", "left_semi").select("chars", "prefix"), "dedup-prefix")
@@ -51,6 +51,7 @@ def exact_groups(keys: DataFrame) -> DataFrame:
         F.when(F.col("group_size").isNull(), F.col("id")).otherwise(F.col("keep_id")).alias("keep_id"),
         F.coalesce("group_size", F.lit(1)).cast("long").alias("group_size"),
         (F.col("group_size").isNull() | F.col("id").eqNullSafe(F.col("keep_id"))).alias("kept"),
+        *more,
     )
 
 
@@ -60,10 +61,15 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 
 
 def unique_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of ``docs`` that stay, one a group, all their columns.
+    """The rows of ``docs`` that stay, one a group of equal texts, all their columns: the smallest id (null last), then the first row.
 
-    Documents that are alone keep their place: only the ids of dropped rows are joined, and they are few
-    beside the texts. Rows that repeat an id with an equal text are one document: one of them stays.
+    Documents that are alone keep their place: only the row keys of dropped rows are joined, and they are few
+    beside the texts. Ids may be null or repeat; rows of one id with different texts are documents of their own.
     """
-    dropped = stored(exact_dedup(docs, id_col, text_col).filter("NOT kept").select(F.col("id").alias("__drop")), "dedup-drop")
-    return docs.join(dropped, docs[id_col] == F.col("__drop"), "left_anti")
+    keyed, own = with_row_key(docs)
+    keys = stored(text_keys(keyed, id_col, text_col, more=(ROW_KEY,)), "dedup-keys")
+    groups = exact_groups(keys, (ROW_KEY,)).filter("group_size > 1").select("digest", "id", F.col(ROW_KEY).alias("row"))
+    groups = stored(groups, "dedup-members")
+    best = groups.groupBy("digest").agg(F.min(F.struct(F.col("id").isNull().alias("n"), F.col("id").alias("i"), F.col("row").alias("r")))["r"].alias("stays")).withColumnRenamed("digest", "b_digest")
+    dropped = stored(groups.join(best, F.col("digest") == F.col("b_digest")).filter("row <> stays").select(F.col("row").alias("__drop")), "dedup-drop")
+    return keyed.join(dropped, F.col(ROW_KEY) == F.col("__drop"), "left_anti").select(*own)

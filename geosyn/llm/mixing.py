@@ -62,10 +62,11 @@ def source_targets(sources: DataFrame, weights=WEIGHTS, share: float = 1.5, max_
     return fixed.select("source", "source_size", F.least("stop", F.coalesce(level, F.lit(float("inf"))) * F.col("weight")).alias("target"))
 
 
-def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: int = 20, buckets: int = 4096, weights=WEIGHTS, share: float = 1.5, max_epochs: float = 2.0) -> DataFrame:
-    """Every document's share in the mix: id, source, size, source_size, target, epochs, taken."""
+def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: int = 20, buckets: int = 4096, weights=WEIGHTS, share: float = 1.5, max_epochs: float = 2.0, row_col: str | None = None) -> DataFrame:
+    """Every document's share in the mix: id, source, size, source_size, target, epochs, taken, and ``row_col``, which tells rows apart and breaks ties."""
+    row = [row_col] if row_col else []
     size = n_words(text_col)
-    rows = docs.select(F.col(id_col).alias("id"), F.col(source_col).alias("source"), size.alias("size"), selection_key(id_col, text_col, seed).alias("key"))
+    rows = docs.select(F.col(id_col).alias("id"), F.col(source_col).alias("source"), size.alias("size"), selection_key(id_col, text_col, seed).alias("key"), *row)
     rows = stored(rows.withColumn("bucket", F.floor((1.0 - F.col("key")) * buckets).cast("int")), "mix-keys")
 
     ranges = rows.groupBy("source", "bucket").agg(F.sum("size").alias("bucket_size"))
@@ -87,11 +88,11 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     same = rows["source"].eqNullSafe(F.col("p_source")) & (rows["bucket"] == F.col("p_bucket"))
     placed = rows.join(plan, same)
     inside = (F.col("begins") < F.col("rest")) & (F.col("begins") + F.col("bucket_size") > F.col("rest"))
-    base = ["id", "source", "size", "source_size", "target", "epochs"]
+    base = ["id", "source", "size", "source_size", "target", "epochs", *row]
     clear = placed.filter(~inside).select(*base, ((F.col("rest") > 0) & (F.col("begins") + F.col("bucket_size") <= F.col("rest"))).alias("extra"))
-    order = Window.partitionBy("source", "bucket").orderBy(F.col("key").desc(), F.col("id"), "size").rowsBetween(Window.unboundedPreceding, -1)
+    order = Window.partitionBy("source", "bucket").orderBy(F.col("key").desc(), F.col("id"), "size", *row).rowsBetween(Window.unboundedPreceding, -1)
     before = F.col("begins") + F.coalesce(F.sum("size").over(order), F.lit(0))
     cut = placed.filter(inside).select(*base, (before + F.col("size") / 2.0 <= F.col("rest")).alias("extra"))
     return clear.unionByName(cut).select(
-        "id", "source", "size", "source_size", "target", (F.col("epochs") + F.col("extra").cast("long")).alias("epochs"), (F.col("size") * (F.col("epochs") + F.col("extra").cast("long"))).alias("taken")
+        "id", "source", "size", "source_size", "target", (F.col("epochs") + F.col("extra").cast("long")).alias("epochs"), (F.col("size") * (F.col("epochs") + F.col("extra").cast("long"))).alias("taken"), *row
     )
