@@ -19,7 +19,7 @@ their template in an equi-join of stored tables, which adaptive execution splits
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from geosyn.storage import stored
@@ -74,11 +74,19 @@ def _merge_level(nodes: DataFrame, level: int, fan_out: int, z: float) -> DataFr
     return out.select("host", "raw", new.alias("segs"), "n", "labelled", "good")
 
 
-def template_purity(urls: DataFrame, fan_out: int = 16, z: float = 2.0, strength: float = 10.0, levels: int = 4) -> DataFrame:
-    """urls(host, raw, good: 1, 0 or null) → host, raw, template, purity. Levels below ``levels`` keep their segments as they are."""
+def _deepest(nodes: DataFrame, fan_out: int) -> int:
+    """How many levels can hold siblings to merge: below, no host has more than ``fan_out`` paths, so no prefix has more children."""
+    per = nodes.groupBy("host", F.size("segs").alias("depth")).agg(F.count(F.lit(1)).alias("paths"))
+    down = Window.partitionBy("host").orderBy(F.desc("depth"))
+    return per.withColumn("reach", F.sum("paths").over(down)).filter(F.col("reach") > fan_out).agg(F.max("depth")).first()[0] or 0
+
+
+def template_purity(urls: DataFrame, fan_out: int = 16, z: float = 2.0, strength: float = 10.0) -> DataFrame:
+    """urls(host, raw, good: 1, 0 or null) → host, raw, template, purity. Every level is merged on which a host has more than ``fan_out`` paths."""
     nodes = urls.groupBy("host", "raw").agg(F.count(F.lit(1)).alias("n"), F.count("good").alias("labelled"), F.coalesce(F.sum("good"), F.lit(0)).alias("good"))
     nodes = nodes.select("host", "raw", F.split("raw", "/").alias("segs"), "n", "labelled", "good")
-    for level in range(levels):
+    nodes = stored(nodes, "url-tree")
+    for level in range(_deepest(nodes, fan_out)):
         nodes = stored(_merge_level(nodes, level, fan_out, z), "url-tree")
     nodes = nodes.withColumn("template", F.concat(F.lit("/"), F.concat_ws("/", "segs")))
     mine = nodes.groupBy("host", "template").agg(F.sum("labelled").alias("m_lab"), F.sum("good").alias("m_good"))
