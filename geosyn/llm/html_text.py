@@ -33,10 +33,15 @@ from pyspark.sql import types as T
 #: Element kinds of HTML.
 BLOCK = frozenset("address article aside blockquote body button caption center dd details dialog dir div dl dt fieldset figcaption figure footer form frameset h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol optgroup option p pre search section select summary table tbody td tfoot th thead title tr ul".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-UNSEEN = "script|style|noscript|template|svg|iframe|object|canvas|math|head|audio|video|textarea"
+UNSEEN = "script|style|noscript|template|svg|iframe|object|canvas|math|audio|video|textarea"
 CLOSES = {"li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "tr": ("tr", "td", "th"), "td": ("td", "th"), "th": ("td", "th"), "option": ("option",)}
 LISTS = frozenset("ul ol menu dl table select body article section div aside nav main".split())
-TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[(?P<cdata>.*?)(?:\]\]>|\Z)|<(?P<dead>" + UNSEEN + r")(?=[\s/>])(?:[^>\"']++|\"[^\"]*\"|'[^']*')*+>.*?(?:</(?P=dead)\s*>|\Z)|<(?P<end>/?)(?P<tag>[a-zA-Z][^\s/>]*)(?P<attrs>(?:[^>\"']++|\"[^\"]*\"|'[^']*')*+)>|<(?P<end2>/?)(?P<tag2>[a-zA-Z][^\s/>]*)(?P<attrs2>[^>]*)>|<[!?/][^>]*>|(?P<text>[^<]+|<)", re.S | re.I)
+_ATTRS = r"(?:[^>\"']++|\"[^\"]*\"|'[^']*')*+"
+#: The head ends at its end tag or, where that is left out, at the first thing that cannot be in a head.
+_HEAD = r"<head(?=[\s/>])" + _ATTRS + r">(?:\s++|<!--.*?(?:-->|\Z)|<![^>-][^>]*>|" + "|".join(rf"<{t}(?=[\s/>])" + _ATTRS + rf">.*?(?:</{t}\s*>|\Z)" for t in "script style noscript template title noframes".split()) + r"|</?(?:meta|link|base|basefont|bgsound)(?=[\s/>])" + _ATTRS + r">)*+(?:</head\s*>)?"
+#: Foreign elements that close themselves; a slash at the end of an unquoted value belongs to the value.
+_SELF_CLOSED = r"<(?:svg|math)(?=[\s/])(?:\s++|/(?!>)|[^\s\"'>/=]++(?:\s*+=\s*+(?:\"[^\"]*\"|'[^']*'|[^\s\"'>]++))?)*+/>"
+TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|" + _HEAD + "|" + _SELF_CLOSED + r"|<!\[CDATA\[(?P<cdata>.*?)(?:\]\]>|\Z)|<(?P<dead>" + UNSEEN + r")(?=[\s/>])(?:[^>\"']++|\"[^\"]*\"|'[^']*')*+>.*?(?:</(?P=dead)\s*>|\Z)|<(?P<end>/?)(?P<tag>[a-zA-Z][^\s/>]*)(?P<attrs>(?:[^>\"']++|\"[^\"]*\"|'[^']*')*+)>|<(?P<end2>/?)(?P<tag2>[a-zA-Z][^\s/>]*)(?P<attrs2>[^>]*)>|<[!?/][^>]*>|(?P<text>[^<]+|<)", re.S | re.I)
 ATTR = re.compile(r"\b(class|id|role|hidden|style|aria-label)\b(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?", re.I)
 WORD = re.compile(r"[A-Z]?[a-z]+|[A-Z]+|[0-9]+")
 HINTS = {
