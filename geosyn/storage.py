@@ -3,8 +3,11 @@
 from __future__ import annotations
 
 import atexit
+import re
 import tempfile
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
@@ -14,17 +17,21 @@ from pyspark.sql import functions as F
 ROW_KEY = "__row"
 
 _OWN: dict[str, str] = {}
+#: Paths of stored tables, of each open :func:`swept` block.
+_MADE: list[list[str]] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
     """The folder that the driver and all executors see.
 
-    ``spark.checkpoint.dir`` of the session is used when it is set; only where it is unset
-    (tests in local mode) a temporary folder is made and removed at exit.
+    ``spark.checkpoint.dir`` of the session is used when it is set. Where it is unset, a temporary folder is made and
+    removed at exit in local mode, as in tests; on a cluster that folder would be another one on each machine, so this raises.
     """
     conf = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if conf:
         return conf.rstrip("/")
+    if not re.match(r"local(\[|$)", spark.sparkContext.master):
+        raise ValueError("spark.checkpoint.dir is unset: name a folder that the driver and all executors share")
     app = spark.sparkContext.applicationId
     if app not in _OWN:
         held = tempfile.TemporaryDirectory(prefix="geosyn-")
@@ -35,7 +42,11 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def fresh_path(spark: SparkSession, tag: str) -> str:
-    return f"{shared_dir(spark)}/geosyn/{tag}-{uuid.uuid4().hex}"
+    """A path that no other call gets. All paths of an application lie in one folder, which may be removed when it has ended."""
+    path = f"{shared_dir(spark)}/geosyn/{spark.sparkContext.applicationId}/{tag}-{uuid.uuid4().hex}"
+    for made in _MADE:
+        made.append(path)
+    return path
 
 
 def stored(df: DataFrame, tag: str) -> DataFrame:
@@ -58,11 +69,27 @@ def with_row_key(df: DataFrame) -> tuple[DataFrame, list[str]]:
         return stored(df, "rows").select("*", key), df.columns
 
 
+def _delete(spark: SparkSession, path: str) -> None:
+    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
+
+
 def drop_stored(spark: SparkSession, *frames: DataFrame) -> None:
     """Remove tables made by :func:`stored` that nothing reads any more."""
-    jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
     for df in frames:
         for path in {f.rpartition("/")[0] for f in df.inputFiles()}:
             if "/geosyn/" in path:
-                p = jvm.org.apache.hadoop.fs.Path(path)
-                p.getFileSystem(conf).delete(p, True)
+                _delete(spark, path)
+
+
+@contextmanager
+def swept(spark: SparkSession) -> Iterator[list[str]]:
+    """Tables stored inside the block go at its end, unless the caller takes their paths out of the list that it gets."""
+    made: list[str] = []
+    _MADE.append(made)
+    try:
+        yield made
+    finally:
+        _MADE[:] = [x for x in _MADE if x is not made]
+        for path in made:
+            _delete(spark, path)
