@@ -30,6 +30,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from geosyn.llm.by_value import sent
+
 #: Element kinds of HTML.
 BLOCK = frozenset("address article aside blockquote body button caption center dd details dialog dir div dl dt fieldset figcaption figure footer form frameset h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol optgroup option p pre search section select summary table tbody td tfoot th thead title tr ul".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -411,11 +413,11 @@ def main_text(page: str | None, field: Field) -> str:
 
 def extract(pages: DataFrame, keep: list[str], html_col: str = "html", field: Field | None = None) -> DataFrame:
     """The kept columns, text and n_chars for every page."""
-    held = pages.sparkSession.sparkContext.broadcast(field or default_field())  # a few hundred weights
+    unpack = sent(pages.sparkSession, field or default_field())  # a few hundred weights
     src = pages.select(*keep, F.col(html_col).cast("string").alias("__html"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        f = held.value
+        f = unpack()
         for b in batches:
             for a in range(0, b.num_rows, 256):
                 part = b.slice(a, 256)

@@ -1,8 +1,8 @@
 """Packing token pieces into fixed sequences: first-fit decreasing on a tournament tree, in randomised groups.
 
 Contract of :func:`tokenised_pieces` and :func:`pack`
-    * a document's ids are those of the tokenizer file without special tokens, then the end id; null text is empty and
-      gives the end id alone; strings of special tokens in a text are ordinary text;
+    * a document's ids are those of the tokenizer file without special tokens added, then the end id; null text is empty and
+      gives the end id alone; a string of an added token in a text becomes that token's id, as in the file;
     * a document longer than a sequence is cut into full sequences and one last piece; each id lies in one piece;
     * pieces of full length are sequences of their own; the rest is packed by first-fit decreasing inside random groups of
       about ``group_pieces`` pieces; within a group ties go by (doc_id, start), nulls first;
@@ -19,8 +19,8 @@ vocabulary as ranks (tests hold both equal). That is several times as fast as th
 
 from __future__ import annotations
 
-import base64
 import json
+import re
 import zlib
 from collections.abc import Iterator
 
@@ -44,7 +44,13 @@ class WordIds(dict):
 
         spec = json.load(open(path, encoding="utf-8"))
         byte_of = _byte_alphabet()
-        ranks = {bytes(byte_of[c] for c in tok): i for tok, i in spec["model"]["vocab"].items() if all(c in byte_of for c in tok) and tok not in {t["content"] for t in spec.get("added_tokens", [])}}
+        added = spec.get("added_tokens") or []
+        if any(t.get("lstrip") or t.get("rstrip") or t.get("single_word") for t in added):
+            raise ValueError(f"{path}: added tokens that take their neighbours along are not handled")
+        self.added = {t["content"]: np.array([t["id"]], "<u4").tobytes() for t in added}
+        # the longest of those that begin at one place wins
+        self.cut = re.compile("(" + "|".join(re.escape(t) for t in sorted(self.added, key=len, reverse=True)) + ")") if added else None
+        ranks = {bytes(byte_of[c] for c in tok): i for tok, i in spec["model"]["vocab"].items() if all(c in byte_of for c in tok) and tok not in self.added}
         self.encoder = tiktoken.Encoding("pieces", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={})
 
     def __missing__(self, word: str) -> bytes | None:
@@ -60,6 +66,12 @@ class WordIds(dict):
         return np.array(self.encoder.encode_ordinary(text), dtype="<u4").tobytes()
 
     def document(self, text: str) -> bytes:
+        """Ids of a whole text. Added tokens part it, and what lies between them is encoded alone."""
+        if self.cut is not None and self.cut.search(text):
+            return b"".join(self.added[part] if k % 2 else self.plain(part) for k, part in enumerate(self.cut.split(text)))
+        return self.plain(text)
+
+    def plain(self, text: str) -> bytes:
         if not text:
             return b""
         words = text.split(" ")

@@ -64,15 +64,16 @@ def test_mix_odd_rows(odd):
     assert mx.mix(odd.limit(0)).count() == 0
 
 
+TOKENIZER = Tokenizer.from_file(BPE)
+
+
 def reference_ids(text):
-    tok = Tokenizer.from_file(BPE)
-    tok.encode_special_tokens = True
-    return tok.encode(text or "", add_special_tokens=False).ids + [1]
+    return TOKENIZER.encode(text or "", add_special_tokens=False).ids + [1]
 
 
 def test_word_ids_equal_the_tokenizer(spark, sf):
     ids = pk.WordIds(BPE)
-    texts = [r[1] for r in ODD] + [r["text"] for r in spark.read.parquet(f"{sf}/documents.parquet").select("text").collect()] + ["a  b", " a", "b ", "\n\n x", "it's 'll  12,3 <|endoftext|>", "\u3000a \u3000"]
+    texts = [r[1] for r in ODD] + [r["text"] for r in spark.read.parquet(f"{sf}/documents.parquet").select("text").collect()] + ["a  b", " a", "b ", "\n\n x", "it's 'll  12,3 <|endoftext|>", "\u3000a \u3000", "hello <|endoftext|> world", "<|endoftext|><|endoftext|>", "a<|endoftext|>b\n <|endoftext|", " <|endoftext|>  x"]
     for t in texts:
         assert np.frombuffer(ids.document(t or ""), "<u4").tolist() + [1] == reference_ids(t)
 
