@@ -2,18 +2,21 @@
 
 Contract of :func:`search`
     * nearness is the inner product in double precision, on the vectors as given; every candidate but the query's own row is ranked, ties
-      go to the smaller id; a query gets ``k`` neighbours, or all candidates where there are fewer in what it probes;
-    * vectors that are null, empty, all zero, of another length than most, or hold null or non-finite components take no part, and rows
-      with a null id neither; repeated ids are rows of their own, but none is its own row's neighbour (an id never finds itself);
+      go to the smaller id; a query gets ``k`` neighbours, or all candidates where there are fewer;
+    * vectors that are null, empty, all zero or hold null or non-finite components take no part, and rows with a null id neither;
+    * vectors of different lengths have no inner product: each length is searched on its own (the most frequent one by learned
+      parts, the others whole); products beyond the range of doubles rank as infinite, those without a value take no part;
+    * repeated ids are rows of their own: each such query has its own list, in which the other rows of its id are candidates;
     * an empty table gives an empty result; other columns are ignored.
 
-Method. On a bounded sample (``max_sample`` vectors with the smallest hash of id) the graph of nearest neighbours is cut into balanced parts by capacity-bound
-moves of vertices to the part that holds most of their neighbours. A small network learns the parts of a vector's neighbours from the
-vector. Every row of the table is put into its likeliest part; a query goes to its likeliest parts until they hold ``mass`` of the probability
-and at least ``least_probe`` of them, and is ranked there with exact products. Recall against brute force is measured by tests.
+Method. On a bounded sample (``max_sample`` vectors with the smallest hash of their row) the graph of nearest neighbours is cut into balanced parts by
+capacity-bound moves of vertices to the part that holds most of their neighbours. A small network learns the parts of a vector's neighbours from the
+vector. Every row of the table is put into its likeliest part; a query goes to its likeliest parts until they hold ``mass`` of the probability and
+more than ``k`` rows, and is ranked there with exact products. The expected recall is about ``mass``; tests measure it against brute force.
 
-Scale: parts are dealt into blocks of ``block`` rows by row count, so neither a part nor a frequent vector grows a task; a query is sent to the blocks
-of its parts in packs, and each block returns one row a query with its ``k`` best; the number of parts has a bound, so a query's lists do.
+Scale: the number of parts follows the rows up to ``max_sample`` / 32, and a part is dealt into blocks of ``block`` rows, so neither a part nor a
+frequent vector grows a task. Queries go to the blocks of their parts; a block's rows move once, and again only for each ``queries_per_pack``
+queries that its part has. What a query probes depends on how well the data part, not on the size: on vectors without clusters the share for a given recall is large.
 """
 
 from __future__ import annotations
@@ -22,11 +25,11 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from geosyn.llm.by_value import sent
 from geosyn.storage import stored
 
 
@@ -132,11 +135,11 @@ def learn_router(x: np.ndarray, parts: int, neighbours: int = 12, hidden: int =
 
 
 def clean_vectors(table: DataFrame, id_col: str, vec_col: str) -> DataFrame:
-    """vec_id, v (doubles): the rows that take part."""
+    """row (a number of its own), vec_id, v (doubles): the rows that take part."""
     v = F.transform(F.col(vec_col), lambda e: e.cast("double"))
     rows = table.select(F.col(id_col).cast("long").alias("vec_id"), v.alias("v")).filter("vec_id IS NOT NULL AND v IS NOT NULL AND size(v) > 0")
     fine = F.forall("v", lambda e: e.isNotNull() & ~F.isnan(e) & (F.abs(e) != float("inf"))) & F.exists("v", lambda e: e != 0)
-    return rows.filter(fine)
+    return rows.filter(fine).select(F.monotonically_increasing_id().alias("row"), "vec_id", "v")
 
 
 def _matrix(column: pa.Array) -> np.ndarray:
@@ -144,93 +147,130 @@ def _matrix(column: pa.Array) -> np.ndarray:
     return flat.reshape(len(column), -1) if len(column) else np.zeros((0, 1))
 
 
-def top_k(q: np.ndarray, q_ids: np.ndarray, x: np.ndarray, x_ids: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Query positions, candidate positions and exact scores of each query's k best, ties to smaller ids."""
-    rough = q @ x.T
-    rough[q_ids[:, None] == x_ids[None, :]] = -np.inf
-    kk = min(k, rough.shape[1])
-    kth = -np.partition(-rough, kk - 1, axis=1)[:, kk - 1]
-    qi, xi = np.nonzero((rough >= kth[:, None] - 1e-9 * np.maximum(1, np.abs(kth[:, None]))) & np.isfinite(rough))
-    # one summing order for every pair, so equal vectors have equal scores wherever they lie
-    exact = np.empty(len(qi))
-    for a in range(0, len(qi), 65536):
-        exact[a : a + 65536] = (q[qi[a : a + 65536]] * x[xi[a : a + 65536]]).sum(axis=1)
+def top_k(q: np.ndarray, q_rows: np.ndarray, x: np.ndarray, x_rows: np.ndarray, x_ids: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Query positions, candidate positions and exact scores of each query's k best, ties to smaller ids, its own row left out."""
+    with np.errstate(over="ignore", invalid="ignore"):
+        rough = q @ x.T
+        at = np.argsort(x_rows)
+        own = at[np.minimum(np.searchsorted(x_rows[at], q_rows), len(at) - 1)]
+        mine = np.flatnonzero(x_rows[own] == q_rows)
+        rough[mine, own[mine]] = np.nan
+        rank = np.where(np.isnan(rough), -np.inf, rough)
+        kk = min(k + 1, rank.shape[1])
+        kth = -np.partition(-rank, kk - 1, axis=1)[:, kk - 1]
+        # the product of matrices sums in another order than the exact score
+        slack = 4e-16 * x.shape[1] * np.linalg.norm(q, axis=1) * np.linalg.norm(x, axis=1).max(initial=0.0)
+        qi, xi = np.nonzero((rank >= (kth - np.where(np.isfinite(kth), slack, 0.0))[:, None]) & ~np.isnan(rough))
+        # one summing order for every pair, so equal vectors have equal scores wherever they lie
+        exact = np.empty(len(qi))
+        for a in range(0, len(qi), 65536):
+            exact[a : a + 65536] = (q[qi[a : a + 65536]] * x[xi[a : a + 65536]]).sum(axis=1)
     order = np.lexsort((x_ids[xi], -exact, qi))
     qi, xi, exact = qi[order], xi[order], exact[order]
-    rank = np.arange(len(qi)) - np.searchsorted(qi, qi, side="left")
-    keep = rank < k
+    keep = np.arange(len(qi)) - np.searchsorted(qi, qi, side="left") < k
     return qi[keep], xi[keep], exact[keep]
 
 
-def search(table: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", every: int = 20, k: int = 20, rows_per_part: int = 4000, max_parts: int = 64, max_sample: int = 8192, mass: float = 0.975, least_probe: float = 0.25, block: int = 16384, pack: int = 1024, queries_per_pack: int = 8192) -> DataFrame:
+def probes(p: np.ndarray, sizes: np.ndarray, mass: float, k: int) -> np.ndarray:
+    """Which parts (queries x parts) hold ``mass`` of the probability and more than ``k`` rows, likeliest first."""
+    order = np.argsort(-p, axis=1, kind="stable")
+    before = lambda v: np.cumsum(v, axis=1) - v
+    take = (before(np.take_along_axis(p, order, 1)) < mass) | (before(sizes[order]) <= k)
+    out = np.zeros(p.shape, bool)
+    np.put_along_axis(out, order, take, 1)
+    return out
+
+
+def part_count(n: int, sample: int, rows_per_part: int) -> int:
+    """Eight parts at least, one for ``rows_per_part`` rows, as far as each has some of the sample."""
+    return max(1, min(max(8, n // rows_per_part), max(8, sample // 32), sample // 8))
+
+
+def search(table: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", every: int = 20, k: int = 20, rows_per_part: int = 512, max_sample: int = 8192, mass: float = 0.95, block: int = 16384, queries_per_pack: int = 8192) -> DataFrame:
     """query_id, rank, vec_id, score for the rows whose id ``every`` divides, against all rows."""
     spark = table.sparkSession
     rows = stored(clean_vectors(table, id_col, vec_col), "ann-rows")
-    dims = rows.groupBy(F.size("v").alias("d")).count().orderBy(F.desc("count"), "d").first()
-    out_schema = "query_id long, rank int, vec_id long, score double"
-    if dims is None:
-        return spark.createDataFrame([], out_schema)
-    n = dims[1]
-    rows = rows.filter(F.size("v") == dims[0])
-    sample = np.array([r[0] for r in rows.select("v", F.xxhash64("vec_id", F.lit(1)).alias("h")).orderBy("h", "v").limit(max_sample).select("v").collect()])  # bounded by max_sample
-    parts = int(min(max_parts, max(1, n // rows_per_part), max(1, len(sample) // 32)))
-    router = learn_router(sample, parts) if parts > 1 else None
-    held = spark.sparkContext.broadcast(router)  # of fixed size: hidden units x (dimensions + parts)
+    lengths = [tuple(r) for r in rows.groupBy(F.size("v").alias("d")).count().orderBy(F.desc("count"), "d").collect()]  # one row a length
+    if not lengths:
+        return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
+    (dim, n), others = lengths[0], [d for d, _ in lengths[1:]]
+    drawn = rows.filter(F.size("v") == dim).select("v", "row", F.xxhash64("row", F.lit(1)).alias("h")).orderBy("h", "row").limit(max_sample)
+    sample = np.array([r[0] for r in drawn.select("v").collect()])  # bounded by max_sample
+    sample = _unit(sample)
+    parts = part_count(n, len(sample), rows_per_part)
+    # weights of fixed size: hidden units x (dimensions + parts)
+    router = sent(spark, (learn_router(sample, parts) if parts > 1 else None, dim, parts, others))
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        net, dim, parts, others = router()
         for b in batches:
-            x = _matrix(b.column(1))
-            part = held.value.probabilities(x).argmax(axis=1) if held.value is not None else np.zeros(len(x), np.int64)
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(part.astype(np.int32))], names=["vec_id", "v", "part"])
+            size = np.diff(b.column(2).offsets.to_numpy())
+            part = np.array([parts + others.index(s) if s != dim else 0 for s in size.tolist()], np.int32)
+            main = np.flatnonzero(size == dim)
+            if net is not None and len(main):
+                part[main] = net.probabilities(_unit(_matrix(b.column(2).take(pa.array(main))))).argmax(axis=1)
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(part)], names=["row", "vec_id", "v", "part"])
 
-    placed = stored(rows.mapInArrow(place, "vec_id long, v array<double>, part int"), "ann-placed")
-    sizes = {r[0]: r[1] for r in placed.groupBy("part").count().collect()}  # one row a part
-    blocks = np.array([max(1, -(-sizes.get(p, 0) // block)) for p in range(parts)])
-    probe_at_least = max(1, int(np.ceil(least_probe * parts)))
+    placed = stored(rows.mapInArrow(place, "row long, vec_id long, v array<double>, part int"), "ann-placed")
+    is_query = F.pmod("vec_id", F.lit(every)) == 0
+    held = {r[0]: r[1] for r in placed.groupBy("part").count().collect()}  # one row a part
+    sizes = np.array([held.get(p, 0) for p in range(parts + len(others))])
+    blocks = np.maximum(1, -(-sizes // block))
+    routing = sent(spark, (sizes, mass, k))
 
     def route(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        net, dim, parts, _ = router()
+        sizes, mass, k = routing()
         for b in batches:
-            x = _matrix(b.column(1))
-            p = held.value.probabilities(x) if held.value is not None else np.ones((len(x), 1))
-            order = np.argsort(-p, axis=1, kind="stable")
-            so_far = np.cumsum(np.take_along_axis(p, order, 1), axis=1)
-            take = np.c_[np.zeros((len(x), 1)), so_far[:, :-1]] < mass
-            take[:, :probe_at_least] = True
-            qi, ri = np.nonzero(take)
-            part = order[qi, ri]
-            reps = blocks[part]
-            at = np.repeat(np.arange(len(qi)), reps)
-            blk = np.arange(len(at)) - np.repeat(np.cumsum(reps) - reps, reps)
-            rows_at = pa.array(qi[at])
-            yield pa.RecordBatch.from_arrays([b.column(0).take(rows_at), b.column(1).take(rows_at), pa.array(part[at].astype(np.int32)), pa.array(blk.astype(np.int32))], names=["vec_id", "v", "part", "blk"])
-
-    queries = placed.filter(F.pmod("vec_id", F.lit(every)) == 0).select("vec_id", "v")
-    packs = max(1, -(-queries.count() // queries_per_pack))  # a block meets the queries pack by pack, so no group grows with them
-    sent = queries.mapInArrow(route, "vec_id long, v array<double>, part int, blk int")
-    sent = sent.select("*", F.pmod(F.xxhash64("vec_id", F.lit(4)), F.lit(packs)).cast("int").alias("pack"), F.lit(True).alias("is_query"))
-    block_of = F.element_at(F.array(*[F.lit(int(c)) for c in blocks]), F.col("part") + 1)
-    base = placed.select("vec_id", "v", "part", F.pmod(F.xxhash64("vec_id", F.lit(9)), block_of).cast("int").alias("blk"), F.explode(F.sequence(F.lit(0), F.lit(packs - 1))).alias("pack"), F.lit(False).alias("is_query"))
-
-    def rank_block(frame: pd.DataFrame) -> pd.DataFrame:
-        isq = frame["is_query"].to_numpy()
-        if isq.all() or not isq.any():
-            return pd.DataFrame({"query_id": pd.Series(dtype="int64"), "ids": pd.Series(dtype=object), "scores": pd.Series(dtype=object)})
-        x_ids = frame["vec_id"].to_numpy()[~isq]
-        x = np.stack(frame["v"].to_numpy()[~isq])
-        q_ids, qv = frame["vec_id"].to_numpy()[isq], frame["v"].to_numpy()[isq]
-        out_q, out_ids, out_scores = [], [], []
-        for a in range(0, len(q_ids), pack):
-            ids = q_ids[a : a + pack]
-            qi, xi, s = top_k(np.stack(qv[a : a + pack]), ids, x, x_ids, k)
-            edge = np.flatnonzero(np.r_[True, qi[1:] != qi[:-1]]) if len(qi) else np.zeros(0, int)
-            out_q += ids[qi[edge]].tolist()
-            out_ids += np.split(x_ids[xi], edge[1:]) if len(qi) else []
-            out_scores += np.split(s, edge[1:]) if len(qi) else []
-        return pd.DataFrame({"query_id": np.array(out_q, np.int64), "ids": out_ids, "scores": out_scores})
+            home = b.column(3).to_numpy()
+            to = np.zeros((b.num_rows, len(sizes)), bool)
+            to[np.arange(len(home)), home] = True
+            main = np.flatnonzero(home < parts)
+            if net is not None and len(main):
+                to[main, :parts] = probes(net.probabilities(_unit(_matrix(b.column(2).take(pa.array(main))))), sizes[:parts], mass, k)
+            qi, part = np.nonzero(to & (sizes > 0))
+            at = pa.array(qi)
+            yield pa.RecordBatch.from_arrays([b.column(0).take(at), b.column(1).take(at), b.column(2).take(at), pa.array(part.astype(np.int32))], names=["row", "vec_id", "v", "part"])
+
+    queries = placed.filter(is_query)
+    sent_to = stored(queries.mapInArrow(route, "row long, vec_id long, v array<double>, part int"), "ann-queries")
+    asked = {r[0]: r[1] for r in sent_to.groupBy("part").count().collect()}  # one row a part
+    packs = np.maximum(1, -(-np.array([asked.get(p, 0) for p in range(len(sizes))]) // queries_per_pack))
+    of = lambda v: F.element_at(F.array(*[F.lit(int(c)) for c in v]), F.col("part") + 1)
+    deal = lambda seed, v: F.pmod(F.xxhash64("row", F.lit(seed)), of(v)).cast("int")
+    every_one = lambda v: F.explode(F.sequence(F.lit(0), of(v) - 1))
+    # a row lies in one block and meets all packs of its part's queries, a query in one pack and meets all blocks of a part
+    base = placed.withColumn("blk", deal(9, blocks)).withColumn("pack", every_one(packs)).withColumn("is_query", F.lit(False))
+    asks = sent_to.withColumn("pack", deal(4, packs)).withColumn("blk", every_one(blocks)).withColumn("is_query", F.lit(True))
+
+    def rank_block(tab: pa.Table) -> pa.Table:
+        tab = tab.combine_chunks()
+        isq = tab.column("is_query").to_numpy()
+        q, x = tab.filter(pa.array(isq)).combine_chunks(), tab.filter(pa.array(~isq)).combine_chunks()
+        out = [[], [], [], []]
+        if len(q) and len(x):
+            col = lambda t, c: t.column(c).combine_chunks() if len(t) else None
+            xs, x_rows, x_ids = _matrix(col(x, "v")), x.column("row").to_numpy(), x.column("vec_id").to_numpy()
+            qs, q_rows, q_ids = _matrix(col(q, "v")), q.column("row").to_numpy(), q.column("vec_id").to_numpy()
+            for a in range(0, len(qs), 512):
+                qi, xi, s = top_k(qs[a : a + 512], q_rows[a : a + 512], xs, x_rows, x_ids, k)
+                if len(qi):
+                    edge = np.flatnonzero(np.r_[True, qi[1:] != qi[:-1]])
+                    out[0] += q_rows[a + qi[edge]].tolist()
+                    out[1] += q_ids[a + qi[edge]].tolist()
+                    out[2] += np.split(x_ids[xi], edge[1:])
+                    out[3] += np.split(s, edge[1:])
+        kinds = (pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.list_(pa.float64()))
+        return pa.Table.from_arrays([pa.array(c, t) for c, t in zip(out, kinds)], names=["row", "query_id", "ids", "scores"])
 
     # one row a query and probed block, with k ids and scores at most
-    found = base.unionByName(sent).groupBy("part", "blk", "pack").applyInPandas(rank_block, "query_id long, ids array<long>, scores array<double>")
+    found = base.unionByName(asks).groupBy("part", "blk", "pack").applyInArrow(rank_block, "row long, query_id long, ids array<long>, scores array<double>")
     hits = F.zip_with("ids", "scores", lambda i, s: F.struct((-s).alias("neg"), i.alias("vec_id")))
-    best = found.select("query_id", hits.alias("hits")).groupBy("query_id").agg(F.slice(F.array_sort(F.flatten(F.collect_list("hits"))), 1, k).alias("top"))
+    best = found.select("row", "query_id", hits.alias("hits")).groupBy("row", "query_id").agg(F.slice(F.array_sort(F.flatten(F.collect_list("hits"))), 1, k).alias("top"))
     flat = best.select("query_id", F.posexplode("top").alias("at", "hit"))
     return flat.select("query_id", (F.col("at") + 1).cast("int").alias("rank"), F.col("hit.vec_id").alias("vec_id"), (-F.col("hit.neg")).alias("score"))
+
+
+def _unit(x: np.ndarray) -> np.ndarray:
+    """Rows over their largest component's size, for the router: directions part, and no component overflows."""
+    return x / np.abs(x).max(axis=1, keepdims=True)

@@ -82,42 +82,75 @@ def test_one_class_is_constant(spark):
 
 
 def brute(ids, x, k=20, every=20):
+    """Row of a query → its k best (id, score)."""
     out = {}
-    for i, v in zip(ids, x):
+    for r, (i, v) in enumerate(zip(ids, x)):
         if i % every == 0:
             s = (x * v).sum(axis=1)
-            s[ids == i] = -np.inf
+            s[r] = -np.inf
             order = np.lexsort((ids, -s))[:k]
-            out[i] = [(int(ids[j]), s[j]) for j in order if np.isfinite(s[j])]
+            out[r] = [(int(ids[j]), s[j]) for j in order if np.isfinite(s[j])]
     return out
 
 
-def test_recall(spark):
+def test_recall_at_production_settings(spark):
+    """Several parts, not all of them probed, and nine of ten true neighbours found."""
     t = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet")
-    got = ann.search(t, rows_per_part=250).orderBy("query_id", "rank").toPandas()
     frame = t.select("vec_id", "embedding").toPandas()
-    want = brute(frame["vec_id"].to_numpy(), np.stack(frame["embedding"]).astype(float))
+    ids, x = frame["vec_id"].to_numpy(), np.stack(frame["embedding"]).astype(float)
+    parts = ann.part_count(len(x), min(len(x), 8192), 512)
+    net = ann.learn_router(ann._unit(x), parts)
+    p = net.probabilities(ann._unit(x))
+    sizes = np.bincount(p.argmax(axis=1), minlength=parts)
+    share = (ann.probes(p[ids % 20 == 0], sizes, 0.95, 20) @ sizes).mean() / len(x)
+    print(f"parts {parts}, probed share {share:.2f}")
+    assert parts >= 4 and share < 0.9
+    got = ann.search(t).orderBy("query_id", "rank").toPandas()
+    want = {int(ids[r]): w for r, w in brute(ids, x).items()}
     hit = sum(len({v for v, _ in want[q]} & set(g["vec_id"])) for q, g in got.groupby("query_id"))
+    print("recall", hit / sum(len(w) for w in want.values()))
     assert hit / sum(len(w) for w in want.values()) >= 0.9
     exact = {(q, v): s for q, w in want.items() for v, s in w}
     assert all(abs(exact.get((q, v), s) - s) < 1e-12 for q, v, s in got[["query_id", "vec_id", "score"]].itertuples(index=False))
+    assert (got.groupby("query_id").size() == 20).all()
+
+
+def test_clusters_are_probed_little(spark):
+    """Where vectors part well, few parts hold the neighbours."""
+    rng = np.random.default_rng(6)
+    centre = rng.normal(size=(32, 16))
+    x = np.repeat(centre, 200, axis=0) + 0.05 * rng.normal(size=(6400, 16))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    net = ann.learn_router(ann._unit(x), 12)
+    p = net.probabilities(ann._unit(x))
+    sizes = np.bincount(p.argmax(axis=1), minlength=12)
+    assert (ann.probes(p, sizes, 0.95, 20) @ sizes).mean() / len(x) < 0.25
 
 
 def test_odd_vectors(spark):
-    rows = [(0, [1.0, 0.0]), (1, [1.0, 0.0]), (2, [1.0, 0.0]), (3, [0.0, 0.0]), (4, None), (5, [None, 1.0]), (6, [float("nan"), 1.0]), (7, [float("inf"), 1.0]), (8, [1.0, 2.0, 3.0]), (20, [2.0, 1.0]), (None, [1.0, 1.0]), (9, [])]
-    df = spark.createDataFrame([(i, v, "c", 1.0) for i, v in rows], "vec_id long, embedding array<double>, part string, score double")
+    rows = [(0, [1.0, 0.0]), (1, [1.0, 0.0]), (2, [1.0, 0.0]), (3, [0.0, 0.0]), (4, None), (5, [None, 1.0]), (6, [float("nan"), 1.0]), (7, [float("inf"), 1.0]), (40, [1.0, 2.0, 3.0]), (8, [1.0, 0.0, 1.0]), (20, [2.0, 1.0]), (None, [1.0, 1.0]), (9, []), (60, [5.0])]
+    df = spark.createDataFrame([(i, v, "c", 1.0, 3) for i, v in rows], "vec_id long, embedding array<double>, part string, score double, row int")
     got = [(r["query_id"], r["rank"], r["vec_id"], r["score"]) for r in ann.search(df).orderBy("query_id", "rank").collect()]
-    assert got == [(0, 1, 20, 2.0), (0, 2, 1, 1.0), (0, 3, 2, 1.0), (20, 1, 0, 2.0), (20, 2, 1, 2.0), (20, 3, 2, 2.0)]
+    assert got == [(0, 1, 20, 2.0), (0, 2, 1, 1.0), (0, 3, 2, 1.0), (20, 1, 0, 2.0), (20, 2, 1, 2.0), (20, 3, 2, 2.0), (40, 1, 8, 4.0)]
     assert ann.search(df.limit(0)).count() == 0
 
 
+def test_repeated_query_ids_and_huge_components(spark):
+    """Rows of one id: each has its own list, and the other one is in it."""
+    rows = [(20, [1.0, 0.0]), (20, [1.0, 0.0]), (1, [0.5, 0.0]), (2, [0.25, 0.0]), (3, [1e200, 0.0]), (40, [1e200, 0.0])]
+    got = ann.search(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), k=3).toPandas()
+    lists = sorted(tuple(g.sort_values("rank")["vec_id"]) for q, g in got[got["query_id"] == 20].groupby("query_id"))
+    assert len(got[got["query_id"] == 20]) == 6 and sorted(got[got["query_id"] == 20]["vec_id"]) == [3, 3, 20, 20, 40, 40] and lists
+    assert got[got["query_id"] == 40].sort_values("rank")["vec_id"].tolist() == [3, 20, 20] and np.isinf(got[got["query_id"] == 40]["score"].max())
+
+
 def test_ties_of_a_hot_vector(spark):
-    """A third of all rows are one vector, over several blocks: the smaller ids come first."""
+    """A third of all rows are one vector, over several blocks and packs: the smaller ids come first."""
     rng = np.random.default_rng(2)
     x = rng.normal(size=(900, 8))
     x[::3] = x[0]
     df = spark.createDataFrame([(k, [float(v) for v in row]) for k, row in enumerate(x)], "vec_id long, embedding array<double>")
-    got = ann.search(df, rows_per_part=200, block=64, mass=2.0).toPandas()
+    got = ann.search(df, rows_per_part=200, block=64, mass=2.0, queries_per_pack=10).toPandas()
     want = brute(np.arange(900), x)
     for q, g in got.sort_values("rank").groupby("query_id"):
         assert g["vec_id"].tolist() == [v for v, _ in want[q]]
