@@ -9,15 +9,16 @@ Contract of :func:`simhash_components`
     * null and blank texts have fingerprint zero and link like others; repeated rows share a component; null ids
       stay with the component of their fingerprint but never name one unless no other id is there.
 
-Method. The Hamming distance on a subset of the bits is a metric too. The 64 bits are dealt into ``radius + 1`` bands: two
-fingerprints within the radius agree on one band at least, so their distance to every vantage point is equal
-under that band's metric, and the triangle bound |d(x,v) - d(y,v)| <= 0 leaves one child at every level of that
-band's vantage-point tree. With the vantage points 0, 1, 2, 4, ... a leaf is a value of the band; leaves are the
-shards, and a fingerprint is sent to one boundary shard per band. Inside a shard a vantage-point tree over all 64
-bits prunes by the full triangle bound |d(x,v) - d(y,v)| <= radius. Bands grow in number (``bands``) with the fingerprints, and
-shards are keyed by ``bands - radius`` agreeing bands, so that shards stay small at any size.
-
-Scale: only distinct fingerprints take part (copies collapse in a partial aggregate). A shard emits a spanning forest,
+Method. Three forests of the same kind, one for each third of the bits: two fingerprints within the radius differ in ``radius // 3`` bits at most of
+some third, and the Hamming distance on a third is a metric. A vantage-point tree of that metric is grown from a bounded
+sample: a node has a vantage point and a cut, fingerprints at a distance up to the cut go inwards, the others outwards, and the point and the
+cut are those for which the fewest fingerprints lie near the cut. Where a third cannot tell the members of a node apart, the distance on all bits is tried.
+Leaves are the shards. A fingerprint lives in one leaf and is sent as a query to every other leaf that its ball reaches: a branch is pruned if the triangle
+bound |d(x,v) - d(y,v)| <= d(x,y) rules it out. Of two leaves that a pair could meet in, the later one is enough. Inside a shard the tree goes on in
+memory, and what is left is compared on all bits.
+
+Scale: only distinct fingerprints take part (copies collapse in a partial aggregate). Shards follow the fingerprints in number, so they stay small; a boundary
+cuts about a third of the balls, so a fingerprint has about 1.3 ** depth copies in each forest. A shard emits a spanning forest,
 fewer edges than members, never all pairs. A shard above ``tile`` members is dealt into tiles and pairs of tiles. Components come from
 alternating star contractions over stored tables.
 
@@ -28,7 +29,7 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
-from itertools import combinations
+from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
@@ -37,6 +38,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from geosyn.llm.by_value import sent
 from geosyn.storage import ROW_KEY, drop_stored, stored, with_row_key
 
 LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
@@ -77,19 +79,21 @@ def bits_apart(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return np.bitwise_count((a ^ b).view(np.uint64))  # of a signed number it would count the absolute value's bits
 
 
-def _links_in(fps: np.ndarray, other: np.ndarray | None, radius: int, leaf: int = 96) -> tuple[np.ndarray, np.ndarray]:
-    """Index pairs of a spanning kind: every pair within the radius inside ``fps``, or between it and ``other``.
+def _links_in(fps: np.ndarray, other: np.ndarray | None, radius: int, leaf: int = 96, mask: int = -1, near: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Index pairs within the radius inside ``fps``, or between it and ``other``, that differ in ``near`` bits at most of the mask.
 
-    A vantage-point tree: members are split at the median distance to a vantage point; a query set goes down
-    only into the halves that its distance plus or minus the radius still reaches.
+    A vantage-point tree of the mask's metric: members are split at the median distance to a vantage point; a query set goes down
+    only into the halves that its distance plus or minus ``near`` still reaches.
     """
+    near = radius if near is None else near
     left, right = [], []
     target = fps if other is None else other
+    part = np.int64(mask)
 
     def close(a: np.ndarray, b: np.ndarray) -> None:
         for at in range(0, len(a), 2048):
-            near = bits_apart(fps[a[at : at + 2048], None], target[None, b]) <= radius
-            i, j = np.nonzero(near)
+            hit = bits_apart(fps[a[at : at + 2048], None], target[None, b]) <= radius
+            i, j = np.nonzero(hit)
             left.append(a[at + i])
             right.append(b[j])
 
@@ -102,7 +106,7 @@ def _links_in(fps: np.ndarray, other: np.ndarray | None, radius: int, leaf: int
             close(q, t)
             continue
         v = target[t[len(t) // 2]]
-        d = bits_apart(target[t], v).astype(np.int16)
+        d = bits_apart(target[t] & part, v & part).astype(np.int16)
         mid = np.median(d)
         inner = d <= mid
         if inner.all():
@@ -110,9 +114,9 @@ def _links_in(fps: np.ndarray, other: np.ndarray | None, radius: int, leaf: int
         if inner.all() or not inner.any():
             close(q, t)
             continue
-        reach = bits_apart(fps[q], v).astype(np.int16)
-        stack.append((q[reach <= d[inner].max() + radius], t[inner]))
-        stack.append((q[reach >= d[~inner].min() - radius], t[~inner]))
+        reach = bits_apart(fps[q] & part, v & part).astype(np.int16)
+        stack.append((q[reach <= d[inner].max() + near], t[inner]))
+        stack.append((q[reach >= d[~inner].min() - near], t[~inner]))
     return (np.concatenate(left), np.concatenate(right)) if left else (np.zeros(0, int), np.zeros(0, int))
 
 
@@ -129,39 +133,132 @@ def spanning(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
             root = root[root]
 
 
-def _plans(bits: int, radius: int) -> list[list[int]]:
-    """Masks: one for each choice of agreeing bands, so many bands that a mask has ``bits`` bits about."""
-    bands = radius + 1
-    while 64 * (bands - radius) // bands < bits and bands < 12:
-        bands += 1
+def thirds(bands: int = 3) -> list[int]:
+    """Masks of equal parts of the 64 bits, signed."""
     edge = [round(64 * k / bands) for k in range(bands + 1)]
-    masks = [((1 << edge[k + 1]) - 1) ^ ((1 << edge[k]) - 1) for k in range(bands)]
-    return [sum(c) for c in combinations(masks, bands - radius)]
+    return [_signed(((1 << edge[k + 1]) - 1) ^ ((1 << edge[k]) - 1)) for k in range(bands)]
 
 
 def _signed(x: int) -> int:
     return x - (1 << 64) if x >> 63 else x
 
 
-def links(fps: DataFrame, n: int, radius: int = 4, tile: int = 2048) -> DataFrame:
+@dataclass
+class VantageTree:
+    """Nodes as arrays; a node with ``leaf`` >= 0 is a shard. Leaves are numbered from the innermost outwards."""
+
+    point: np.ndarray
+    mask: np.ndarray
+    reach: np.ndarray
+    cut: np.ndarray
+    inner: np.ndarray
+    outer: np.ndarray
+    leaf: np.ndarray
+
+    def route(self, fps: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, int]:
+        """Positions, leaves, whether the leaf is the fingerprint's own, and how many branches the bound has pruned.
+
+        A query goes only to leaves numbered above its own: of two fingerprints, one is a query in the other's leaf.
+        """
+        at, node, own = np.arange(len(fps)), np.zeros(len(fps), np.int64), np.ones(len(fps), bool)
+        out_at, out_leaf, out_own, pruned = [], [], [], 0
+        while len(at):
+            done = self.leaf[node] >= 0
+            out_at.append(at[done])
+            out_leaf.append(self.leaf[node[done]])
+            out_own.append(own[done])
+            at, node, own = at[~done], node[~done], own[~done]
+            d = bits_apart(fps[at] & self.mask[node], self.point[node] & self.mask[node]).astype(np.int64)
+            inside = d <= self.cut[node]
+            into, out = d - self.reach[node] <= self.cut[node], d + self.reach[node] > self.cut[node]
+            pruned += int((~into).sum() + (~out).sum())
+            # a query that left its own path at the outer side would go to earlier leaves
+            first = into & ~(own & ~inside)
+            at, node, own = np.concatenate([at[first], at[out]]), np.concatenate([self.inner[node[first]], self.outer[node[out]]]), np.concatenate([own[first], own[out] & ~inside[out]])
+        return np.concatenate(out_at), np.concatenate(out_leaf), np.concatenate(out_own), pruned
+
+
+def grow_tree(sample: np.ndarray, mask: int, near: int, radius: int, leaf: int, seed: int = 1, tries: int = 6) -> VantageTree:
+    """A vantage-point tree of the mask's metric, in which linked fingerprints are at ``near`` or less, with ``leaf`` of the sample at most in a leaf that can be split."""
+    rng = np.random.default_rng(seed)
+    rows: list[list[int]] = []
+    leaves = 0
+    # depth first with the inner side on top, so leaves are numbered in the order of routing
+    stack = [(np.arange(len(sample)), -1, 0)]
+    while stack:
+        members, parent, side = stack.pop()
+        me = len(rows)
+        if parent >= 0:
+            rows[parent][4 + side] = me
+        best = None
+        if len(members) > leaf:
+            for part, reach in ((mask, near), (-1, radius)):
+                for v in sample[rng.choice(members, min(tries, len(members)), replace=False)]:
+                    d = bits_apart(sample[members] & np.int64(part), v & np.int64(part))
+                    up_to = np.cumsum(np.bincount(d, minlength=65 + 2 * reach)) / len(members)
+                    cuts = np.arange(64)
+                    inside = up_to[cuts]
+                    crossed = up_to[cuts + reach] - np.where(cuts >= reach, up_to[np.maximum(cuts - reach, 0)], 0.0)
+                    with np.errstate(divide="ignore", invalid="ignore"):
+                        told = -(inside * np.log2(inside) + (1 - inside) * np.log2(1 - inside))
+                        cost = np.where((inside >= 0.05) & (inside <= 0.95), np.log2(1 + crossed) / told, np.inf)
+                    k = int(cost.argmin())
+                    if cost[k] < 0.9 and (best is None or cost[k] < best[0]):
+                        best = (cost[k], int(v), part, reach, k, d <= k)
+                if best is not None:
+                    break
+        if best is None:
+            rows.append([0, 0, 0, 0, -1, -1, leaves])
+            leaves += 1
+            continue
+        _, v, part, reach, k, inner = best
+        rows.append([v, part, reach, k, -1, -1, -1])
+        stack += [(members[~inner], me, 1), (members[inner], me, 0)]
+    cols = np.array(rows, dtype=np.int64).T
+    return VantageTree(*(np.ascontiguousarray(c) for c in cols))
+
+
+def shards(fps: DataFrame, n: int, radius: int = 4, leaf_rows: int = 2048, max_sample: int = 1 << 18, bands: int = 3) -> tuple[DataFrame, list[int], int]:
+    """keyed(fp, band, leaf, home), the bands' masks and their radius. fps(fp): distinct, stored; n: how many."""
+    masks, near = thirds(bands), radius // bands
+    drawn = fps.filter(F.pmod(F.xxhash64("fp"), F.lit(max(n, 1))) < max_sample)
+    sample = np.sort(np.array([r[0] for r in drawn.select("fp").collect()], dtype=np.int64))  # about max_sample numbers at most
+    # eight leaves at least where there are members for them, so that the tree decides at every size
+    leaf = max(8, min(math.ceil(leaf_rows * len(sample) / max(n, 1)), len(sample) // 8))
+    trees = sent(fps.sparkSession, [grow_tree(sample, m, near, radius, leaf, k) for k, m in enumerate(masks)])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        grown = trees()
+        for b in batches:
+            fp = b.column(0).to_numpy()
+            for k, tree in enumerate(grown):
+                at, leaf, own, _ = tree.route(fp)
+                yield pa.RecordBatch.from_arrays([pa.array(fp[at]), pa.array(np.full(len(at), k, np.int32)), pa.array(leaf), pa.array(own)], names=["fp", "band", "leaf", "home"])
+
+    return fps.select("fp").mapInArrow(run, "fp long, band int, leaf long, home boolean"), masks, near
+
+
+def links(fps: DataFrame, n: int, radius: int = 4, tile: int = 8192, leaf_rows: int = 2048) -> DataFrame:
     """Edges src > dst whose components are those of all pairs within the radius. fps(fp): distinct, stored; n: how many."""
-    masks = _plans(max(12, int(np.log2(max(n, 2))) - 3), radius)
-    keyed = fps.select("fp", F.posexplode(F.array(*[F.col("fp").bitwiseAND(F.lit(_signed(m))) for m in masks])).alias("band", "leaf"))
-    return _shard_links(keyed, radius, tile)
+    keyed, masks, near = shards(fps, n, radius, leaf_rows)
+    return _shard_links(stored(keyed, "simhash-shards"), radius, tile, masks, near)
 
 
-def _shard_links(keyed: DataFrame, radius: int, tile: int) -> DataFrame:
-    """The same for any keyed(fp, band, leaf): pairs within the radius that share a shard."""
+def _shard_links(keyed: DataFrame, radius: int, tile: int, masks: list[int] | None = None, near: int | None = None) -> DataFrame:
+    """The same for any keyed(fp, band, leaf, home): pairs within the radius that share a shard, one of them at home there.
+
+    ``masks`` of the bands and their radius ``near`` prune inside a shard; without them all bits do.
+    """
     large = keyed.groupBy("band", "leaf").agg(F.count(F.lit(1)).alias("members")).filter(F.col("members") > tile)
     large = stored(large.select(F.col("band").alias("l_band"), F.col("leaf").alias("l_leaf"), F.ceil(F.col("members") / tile).cast("int").alias("tiles")), "simhash-large")
     # a large shard: tile t meets every tile u once, in the group (min, max)
     if large.isEmpty():
-        dealt = keyed.select("fp", "band", "leaf", F.lit(0).alias("t"), F.lit(0).alias("u"), F.lit(0).alias("own"))
+        dealt = keyed.select("fp", "band", "leaf", "home", F.lit(0).alias("t"), F.lit(0).alias("u"), F.lit(0).alias("own"))
     else:
         wide = keyed.join(large, (F.col("band") == F.col("l_band")) & (F.col("leaf") == F.col("l_leaf")), "left")
         own = F.when(F.col("tiles").isNull(), F.lit(0)).otherwise(F.pmod(F.xxhash64("fp"), F.col("tiles")).cast("int"))
-        wide = wide.select("fp", "band", "leaf", own.alias("own"), F.explode(F.sequence(F.lit(0), F.coalesce(F.col("tiles"), F.lit(1)) - 1)).alias("o"))
-        dealt = wide.select("fp", "band", "leaf", F.least("own", "o").alias("t"), F.greatest("own", "o").alias("u"), "own")
+        wide = wide.select("fp", "band", "leaf", "home", own.alias("own"), F.explode(F.sequence(F.lit(0), F.coalesce(F.col("tiles"), F.lit(1)) - 1)).alias("o"))
+        dealt = wide.select("fp", "band", "leaf", "home", F.least("own", "o").alias("t"), F.greatest("own", "o").alias("u"), "own")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
@@ -173,28 +270,35 @@ def _shard_links(keyed: DataFrame, radius: int, tile: int) -> DataFrame:
             edge = np.flatnonzero(np.r_[True, (keys[:, 1:] != keys[:, :-1]).any(axis=0), True])
             sizes = np.diff(edge)
             out_a, out_b = [], []
-            # all small shards at once: members of one shard at shifts 1, 2, ... of the sorted rows
-            small = np.repeat(sizes, sizes) <= 64
-            group = np.repeat(np.arange(len(sizes)), sizes)
-            for shift in range(1, min(64, int(sizes.max(initial=1)))):
-                i = np.flatnonzero(small[:-shift] & (group[:-shift] == group[shift:]))
-                if not len(i):
-                    break
-                near = bits_apart(fp[i], fp[i + shift]) <= radius
-                out_a.append(fp[i[near]])
-                out_b.append(fp[i[near] + shift])
-            own = tab.column("own").to_numpy()
-            for g in np.flatnonzero(sizes > 64):
-                x = fp[edge[g] : edge[g + 1]]
+            own, home = tab.column("own").to_numpy(), tab.column("home").to_numpy()
+            least = 2
+            if masks is None:
+                # shards that no tree made are mostly of a few members: all of them at once, at shifts 1, 2, ... of the sorted rows
+                least = 65
+                small = np.repeat(sizes, sizes) < least
+                group = np.repeat(np.arange(len(sizes)), sizes)
+                for shift in range(1, min(least, int(sizes.max(initial=1)))):
+                    i = np.flatnonzero(small[:-shift] & (group[:-shift] == group[shift:]))
+                    if not len(i):
+                        break
+                    hit = bits_apart(fp[i], fp[i + shift]) <= radius
+                    out_a.append(fp[i[hit]])
+                    out_b.append(fp[i[hit] + shift])
+            for g in np.flatnonzero(sizes >= least):
+                here = slice(edge[g], edge[g + 1])
+                x, at_home = fp[here], home[here]
+                metric = {} if masks is None else {"mask": masks[keys[0, edge[g]]], "near": near}
                 t, u = keys[2, edge[g]], keys[3, edge[g]]
                 if t == u:
-                    a, b = _links_in(x, None, radius)
-                    root = spanning(len(x), a, b)
+                    mine, guests = np.flatnonzero(at_home), np.flatnonzero(~at_home)
+                    a, b = _links_in(x[mine], None, radius, **metric)
+                    c, d = _links_in(x[guests], x[mine], radius, **metric)
+                    root = spanning(len(x), np.r_[mine[a], guests[c]], np.r_[mine[b], mine[d]])
                 else:
-                    mine = own[edge[g] : edge[g + 1]] == t
+                    mine = own[here] == t
                     x = np.concatenate([x[mine], x[~mine]])
                     k = int(mine.sum())
-                    a, b = _links_in(x[:k], x[k:], radius)
+                    a, b = _links_in(x[:k], x[k:], radius, **metric)
                     root = spanning(len(x), a, b + k)
                 far = root != np.arange(len(x))
                 out_a.append(x[far])
@@ -258,7 +362,7 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     raise RuntimeError(f"components not contracted after {max_rounds} rounds")
 
 
-def simhash_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 4, radius: int = 4, tile: int = 2048) -> DataFrame:
+def simhash_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 4, radius: int = 4, tile: int = 8192) -> DataFrame:
     """id, fp, component (smallest id that links reach) for every row."""
     rows = stored(fingerprints(docs, id_col, text_col, words), "simhash-rows")
     groups = stored(rows.groupBy("fp").agg(F.min("id").alias("first")), "simhash-fps")
@@ -376,7 +480,7 @@ def similar_components(docs: DataFrame, key: str, text_col: str = "text", words:
     rows = stored(src.mapInArrow(narrow, schema), "similar-rows")
     # equal sets are one member
     members = stored(rows.groupBy("fp", "digest").agg(F.min("key").alias("first"), F.first("leaves").alias("leaves")), "similar-members")
-    keyed = members.select("fp", F.posexplode("leaves").alias("band", "leaf")).distinct()
+    keyed = members.select("fp", F.posexplode("leaves").alias("band", "leaf"), F.lit(True).alias("home")).distinct()
     many = keyed.groupBy("band", "leaf").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("band", "leaf")
     keyed = stored(keyed.join(stored(many, "similar-shards"), ["band", "leaf"], "left_semi"), "similar-keyed")
     near = components(_shard_links(keyed, radius, 2048))

@@ -90,16 +90,68 @@ def test_tree_prunes_without_loss():
     got = set(zip(a.tolist(), b.tolist()))
     i, j = np.nonzero(sh.bits_apart(x[:, None], x[None, :]) <= 4)
     assert got == set(zip(i.tolist(), j.tolist()))
-
-
-@pytest.mark.parametrize("n", [10, 10**5, 10**8, 10**11])
-def test_bands_leave_one_equal(n):
-    """Any four flipped bits leave one mask untouched."""
-    masks = sh._plans(max(12, int(np.log2(n)) - 3), 4)
-    rng = np.random.default_rng(1)
-    for _ in range(300):
-        flip = sum(1 << int(b) for b in rng.choice(64, 4, replace=False))
-        assert any(flip & m == 0 for m in masks)
+    third = sh.thirds()[1]
+    a, b = sh._links_in(x, None, 4, mask=third, near=1)
+    near = sh.bits_apart(x[i] & third, x[j] & third) <= 1
+    assert set(zip(a.tolist(), b.tolist())) >= set(zip(i[near].tolist(), j[near].tolist())) and len(a) <= len(i)
+
+
+def linked(fps, radius=4):
+    i, j = np.nonzero(np.triu(sh.bits_apart(fps[:, None], fps[None, :]) <= radius, 1))
+    return set(zip(i.tolist(), j.tolist()))
+
+
+def meetings(trees, fps):
+    """Pairs of positions of which one lives in a shard that the other is in too."""
+    met = set()
+    for tree in trees:
+        at, leaf, own, _ = tree.route(fps)
+        for k in np.unique(leaf):
+            inside, home = at[leaf == k], at[(leaf == k) & own]
+            met |= {(min(a, b), max(a, b)) for a in home.tolist() for b in inside.tolist() if a != b}
+    return met
+
+
+def test_shards_come_from_distances_on_documents(spark):
+    """On the distinct fingerprints of sf0.1: many shards, branches pruned by the bound, queries at the boundaries, no linked pair lost."""
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
+    fps = np.unique(sh.fingerprints(docs).select("fp").toPandas()["fp"].to_numpy())
+    trees = [sh.grow_tree(fps, m, 1, 4, max(8, 2048 * len(fps) // len(fps)), k) for k, m in enumerate(sh.thirds())]
+    for tree in trees:
+        at, leaf, own, pruned = tree.route(fps)
+        assert np.array_equal(np.sort(at[own]), np.arange(len(fps))) and leaf.max() >= 4
+        assert pruned > len(fps) and 0 < (~own).sum() < 4 * len(fps)
+        # the shard is where distances to the vantage points lead
+        x, node = fps[17], 0
+        while tree.leaf[node] < 0:
+            node = tree.inner[node] if (int(x ^ tree.point[node]) & int(tree.mask[node]) & (1 << 64) - 1).bit_count() <= tree.cut[node] else tree.outer[node]
+        assert leaf[own][np.flatnonzero(at[own] == 17)[0]] == tree.leaf[node]
+    i, j = np.nonzero(np.triu(sh.bits_apart(fps[:, None], fps[None, :]) <= 4, 1))
+    homes, together = [], np.zeros(len(i), bool)
+    for tree in trees:
+        at, leaf, own, _ = tree.route(fps)
+        home = np.empty(len(fps), np.int64)
+        home[at[own]] = leaf[own]
+        inside = set(zip(at.tolist(), leaf.tolist()))
+        together |= np.array([(a, home[b]) in inside or (b, home[a]) in inside for a, b in zip(i.tolist(), j.tolist())], bool)
+        homes.append(home)
+    assert len(i) > 10 and together.all()
+
+
+@pytest.mark.parametrize("seed", [1, 2, 3])
+def test_boundaries_lose_no_pair(seed):
+    """Dense clusters, where most balls cross a boundary."""
+    fps = np.array(sorted(set(clustered(900, seed))), dtype=np.int64)
+    trees = [sh.grow_tree(fps, m, 1, 4, 20, k) for k, m in enumerate(sh.thirds())]
+    assert all(t.leaf.max() >= 8 for t in trees)
+    assert linked(fps) <= meetings(trees, fps)
+
+
+def test_links_through_many_shards(spark):
+    fps = sorted(set(clustered(1500, 8)))
+    df = spark.createDataFrame([(f,) for f in fps], "fp long").repartition(3)
+    roots = {r["node"]: r["root"] for r in sh.components(sh.links(df, len(fps), leaf_rows=50)).collect()}
+    assert [roots.get(f, f) for f in fps] == sh.brute_components(pd.DataFrame({"id": fps, "fp": fps})).tolist()
 
 
 def test_long_chain_contracts(spark):
