@@ -119,24 +119,66 @@ def test_little_padding(spark, sf):
     assert sum(0 if n & (n - 1) == 0 else 2048 - n for n in got) < 0.03 * 2048 * len(got)
 
 
-def test_sharding(spark, sf):
-    d = spark.read.parquet(f"{sf}/documents.parquet")
-    got = sd.shard(d, 6).toPandas()
-    assert len(got) == d.count() and set(got["shard"]) <= set(range(6))
-    for _, g in got.groupby("shard"):
-        assert sorted(g["slot"]) == list(range(len(g)))
+def plain_shards(keys, shards, group_share=0.02, slack=0.02):
+    """Shard and slot of each row by sorting everything: keys(id, size, key) as a frame. Returns also how far light splitters may differ."""
+    keys = keys.assign(g=keys["key"] // sd.STEP)
+    total, mean = keys["size"].sum(), keys["size"].sum() / shards
+    sums = keys.groupby("g")["size"].sum()
+    large = sums[sums > group_share * mean]
+    load, home = [0.0] * shards, {}
+    for g, size in sorted(large.items(), key=lambda x: (-x[1], x[0])):
+        s = min(range(shards), key=lambda k: load[k])
+        if load[s] + size <= mean * (1 + slack):
+            home[g] = s
+            load[s] += size
+    return keys, sums, large, home, mean
+
+
+def test_sharding_against_sorting_everything(spark):
+    d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    for shards in (4, 24):
+        got = sd.shard(d, shards).toPandas()
+        keys = sd.sized_keys(d).toPandas()
+        keys, sums, large, home, mean = plain_shards(keys, shards)
+        rows = got.merge(keys.drop(columns=["size", "text_crc32"]), on="id")
+        assert len(rows) == len(got) == d.count() and set(got["shard"]) == set(range(shards))
+        # slots are ranks by key, then id
+        want = rows.sort_values(["shard", "key", "id"]).groupby("shard").cumcount()
+        assert (rows.loc[want.index, "slot"] == want).all()
+        # no group that fits is cut, and large ones lie where the plain rule puts them
+        where = rows.groupby("g")["shard"].agg(["nunique", "first"])
+        assert (where["nunique"] == 1).sum() >= len(where) - len([g for g in large.index if g not in home])
+        assert all(where.loc[g, "first"] == s for g, s in home.items())
+        # light groups come in key order, and bytes are even
+        light = rows[~rows["g"].isin(large.index)].sort_values("key")
+        assert light["shard"].is_monotonic_increasing
+        size = got.groupby("shard")["size"].sum()
+        assert size.max() / mean < 1.05 and size.min() / mean > 0.95
+
+
+def test_group_of_most_of_a_shard_stays_whole(spark):
+    """Five groups of equal texts, each of nine tenths of a shard, with others."""
+    rows = [(k, f"same text {k % 5} " * 20) for k in range(900)] + [(2000 + k, f"text {k:04d} " * 22) for k in range(1095)]
+    got = sd.shard(spark.createDataFrame(rows, "doc_id long, text string").repartition(5), 10).toPandas()
     size = got.groupby("shard")["size"].sum()
-    assert (size - size.mean()).abs().max() <= max(got["size"].max(), 0.1 * size.mean())
-    split = got.groupby("text_crc32").filter(lambda g: g["shard"].nunique() > 1)
-    assert split.empty or split.groupby("text_crc32")["size"].sum().min() > 0.02 * size.mean()
+    assert (got[got["id"] < 900].groupby("text_crc32")["shard"].nunique() == 1).all()
+    assert len(size) == 10 and size.max() / size.mean() < 1.06 and size.min() / size.mean() > 0.94
 
 
 def test_hot_group_is_cut(spark):
-    """Equal texts with half of all bytes, and distinct ones."""
-    rows = [(k, "same text " * 20) for k in range(600)] + [(1000 + k, f"text {k} " * 25) for k in range(600)]
-    got = sd.shard(spark.createDataFrame(rows, "doc_id long, text string").repartition(7), 12).toPandas()
+    """Equal texts with half of all bytes, some of one id or none, and distinct ones."""
+    rows = [(None if k % 2 else 3, "same text " * 20) for k in range(3000)] + [(1000 + k, f"text {k} " * 25) for k in range(3000)]
+    got = sd.shard(spark.createDataFrame(rows, "doc_id long, text string").repartition(7), 12, rows_per_cell=100).toPandas()
     size = got.groupby("shard")["size"].sum()
-    assert len(size) == 12 and size.max() / size.mean() < 1.06 and size.min() / size.mean() > 0.94
+    assert len(size) == 12 and size.max() / size.mean() < 1.1 and size.min() / size.mean() > 0.9
+    for _, g in got.groupby("shard"):
+        assert sorted(g["slot"]) == list(range(len(g)))
+
+
+def test_keys_do_not_store_texts(spark, sf):
+    """The place of a row comes from the scan itself."""
+    plan = sd.sized_keys(spark.read.parquet(f"{sf}/documents.parquet"))._jdf.queryExecution().toString()
+    assert "documents.parquet" in plan and "/geosyn/" not in plan
 
 
 def test_shard_odd_rows(odd):
@@ -153,10 +195,15 @@ def test_write_shards(spark, sf):
 
 def test_splitters_are_exact(spark, sf):
     keys = stored(sd.sized_keys(spark.read.parquet(f"{sf}/documents.parquet")), "t")
-    frame = keys.select("key", "size").toPandas()
-    probes = np.sort(frame["key"].to_numpy())[[3, 50, 120]]
-    size, rows = sd._below(keys, probes)
-    assert size.tolist() == [int(frame[frame["key"] < p]["size"].sum()) for p in probes] and rows.tolist() == [int((frame["key"] < p).sum()) for p in probes]
+    frame = keys.select("key", "size").toPandas().sort_values("key")
+    probes = frame["key"].to_numpy()[[3, 50, 120]]
+    assert sd._below(keys, probes).tolist() == [int(frame[frame["key"] < p]["size"].sum()) for p in probes]
+    edge = frame.groupby(frame["key"] // sd.STEP)["size"].sum().cumsum()
+    goals = edge.iloc[-1] * np.array([0.2, 0.5, 0.9])
+    cuts = sd.splitters(keys, goals, int(edge.iloc[-1]), 1.0)
+    below = np.array([frame[frame["key"] < c]["size"].sum() for c in cuts])
+    best = np.array([np.abs(np.r_[0, edge] - g).min() for g in goals])
+    assert np.allclose(np.abs(below - goals), best)
 
 
 def test_vocabulary_file_is_the_rule():
