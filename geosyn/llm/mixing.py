@@ -6,12 +6,14 @@ Contract
       its excess is reshared by weight until none is above;
     * taken: whole epochs first, then documents in falling order of u**(1/weight), u a hash of the seed, the
       id and the whole text, while the middle of a document lies below what is left of the target;
-    * documents without words take nothing (0); repeated rows have equal keys and are taken one by one,
-      in an order that only their position breaks; an empty table gives an empty result; no other columns are read.
+    * documents without words take nothing (0 words; an epoch of such a row is still one of it); repeated rows have equal keys and are
+      taken one by one, in an order that only their position breaks; an empty table gives an empty result; no other columns are read.
 
 Scale: sorting a whole source in one task would not end for a hot source. Keys are dealt into ``buckets``
 ranges per source, sizes are summed per range (a partial aggregate of few rows), and only the one range in
-which a source's target ends is sorted. Its rows are a ``1/buckets`` share of the source.
+which a source's target ends is sorted. Its rows are a ``1/buckets`` share of the source. What is taken is a prefix of
+the falling keys, so a source's decision is one row, the place where the prefix ends (:func:`mix_rules`). Rows, and in
+:func:`mixed_documents` whole texts, stay where they are and meet the rule of their source.
 """
 
 from __future__ import annotations
@@ -20,7 +22,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from geosyn.llm.text import n_words, whole
-from geosyn.storage import stored
+from geosyn.storage import ROW_KEY, stored, with_row_key
 
 #: Weights of the sources in code-point order, repeating.
 WEIGHTS = (3.0, 1.0, 2.0)
@@ -62,37 +64,58 @@ def source_targets(sources: DataFrame, weights=WEIGHTS, share: float = 1.5, max_
     return fixed.select("source", "source_size", F.least("stop", F.coalesce(level, F.lit(float("inf"))) * F.col("weight")).alias("target"))
 
 
-def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: int = 20, buckets: int = 4096, weights=WEIGHTS, share: float = 1.5, max_epochs: float = 2.0, row_col: str | None = None) -> DataFrame:
-    """Every document's share in the mix: id, source, size, source_size, target, epochs, taken, and ``row_col``, which tells rows apart and breaks ties."""
-    row = [row_col] if row_col else []
-    size = n_words(text_col)
-    rows = docs.select(F.col(id_col).alias("id"), F.col(source_col).alias("source"), size.alias("size"), selection_key(id_col, text_col, seed).alias("key"), *row)
-    rows = stored(rows.withColumn("bucket", F.floor((1.0 - F.col("key")) * buckets).cast("int")), "mix-keys")
-
-    ranges = rows.groupBy("source", "bucket").agg(F.sum("size").alias("bucket_size"))
-    ranges = stored(ranges, "mix-ranges")
-    targets = source_targets(ranges.groupBy("source").agg(F.sum("bucket_size").alias("source_size")), weights, share, max_epochs)
-    targets = targets.select(
-        F.col("source").alias("t_source"),
-        "source_size",
-        "target",
-        F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(F.lit(0)).cast("long").alias("epochs"),
-    ).withColumn("rest", F.col("target") - F.col("epochs") * F.col("source_size"))
-    running = Window.partitionBy("source").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
-    # one row a source and range: where the range begins in the source's order
+def _rated(docs: DataFrame, id_col: str, text_col: str, source_col: str, seed: int, buckets: int, row_col: str | None, keep: list[str]) -> DataFrame:
+    """The kept columns, and what decides on a row: __source, __size, __bucket, __place (the order in a source)."""
+    key = selection_key(id_col, text_col, seed)
+    row = F.col(row_col) if row_col else F.monotonically_increasing_id()
+    rows = docs.select(*keep, F.col(source_col).alias("__source"), n_words(text_col).alias("__size"), key.alias("__key"), F.col(id_col).alias("__id"), row.alias("__turn"))
+    place = F.struct((-F.col("__key")).alias("key"), F.col("__id").alias("id"), F.col("__size").alias("size"), F.col("__turn").alias("row"))
+    return rows.select(*keep, "__source", "__size", F.floor((1.0 - F.col("__key")) * buckets).cast("int").alias("__bucket"), place.alias("__place"))
+
+
+def mix_rules(rows: DataFrame, weights=WEIGHTS, share: float = 1.5, max_epochs: float = 2.0) -> DataFrame:
+    """One row a source: source, source_size, target, epochs, full_to (buckets up to it are taken once more), last_in and last (in that bucket, places up to it)."""
+    ranges = stored(rows.groupBy("__source", "__bucket").agg(F.sum("__size").alias("bucket_size")), "mix-ranges")
+    targets = source_targets(ranges.groupBy(F.col("__source").alias("source")).agg(F.sum("bucket_size").alias("source_size")), weights, share, max_epochs)
+    epochs = F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(F.lit(0)).cast("long")
+    targets = stored(targets.withColumn("epochs", epochs).withColumn("rest", F.col("target") - F.col("epochs") * F.col("source_size")), "mix-targets")
+    # where each range begins in the source's order; one row a source and range
+    running = Window.partitionBy("__source").orderBy("__bucket").rowsBetween(Window.unboundedPreceding, -1)
     starts = ranges.withColumn("begins", F.coalesce(F.sum("bucket_size").over(running), F.lit(0)))
-    plan = starts.join(targets, starts["source"].eqNullSafe(F.col("t_source"))).select(
-        F.col("source").alias("p_source"), F.col("bucket").alias("p_bucket"), "begins", "bucket_size", "source_size", "target", "epochs", "rest"
-    )
-    plan = stored(plan, "mix-plan")
-    same = rows["source"].eqNullSafe(F.col("p_source")) & (rows["bucket"] == F.col("p_bucket"))
-    placed = rows.join(plan, same)
-    inside = (F.col("begins") < F.col("rest")) & (F.col("begins") + F.col("bucket_size") > F.col("rest"))
-    base = ["id", "source", "size", "source_size", "target", "epochs", *row]
-    clear = placed.filter(~inside).select(*base, ((F.col("rest") > 0) & (F.col("begins") + F.col("bucket_size") <= F.col("rest"))).alias("extra"))
-    order = Window.partitionBy("source", "bucket").orderBy(F.col("key").desc(), F.col("id"), "size", *row).rowsBetween(Window.unboundedPreceding, -1)
-    before = F.col("begins") + F.coalesce(F.sum("size").over(order), F.lit(0))
-    cut = placed.filter(inside).select(*base, (before + F.col("size") / 2.0 <= F.col("rest")).alias("extra"))
-    return clear.unionByName(cut).select(
-        "id", "source", "size", "source_size", "target", (F.col("epochs") + F.col("extra").cast("long")).alias("epochs"), (F.col("size") * (F.col("epochs") + F.col("extra").cast("long"))).alias("taken"), *row
+    plan = stored(starts.join(targets, F.col("__source").eqNullSafe(F.col("source"))).withColumn("ends", F.col("begins") + F.col("bucket_size")), "mix-plan")
+    full = plan.filter("rest > 0 AND ends <= rest").groupBy(F.col("source").alias("f_source")).agg(F.max("__bucket").alias("full_to"))
+    # the one range in which the rest ends
+    cut = plan.filter("begins < rest AND ends > rest").select(F.col("source").alias("c_source"), F.col("__bucket").alias("c_bucket"), "begins", "rest")
+    inside = rows.join(cut, F.col("__source").eqNullSafe(F.col("c_source")) & (F.col("__bucket") == F.col("c_bucket")))
+    order = Window.partitionBy("__source", "__bucket").orderBy("__place").rowsBetween(Window.unboundedPreceding, -1)
+    before = F.col("begins") + F.coalesce(F.sum("__size").over(order), F.lit(0))
+    taken = inside.withColumn("middle", before + F.col("__size") / 2.0).filter("middle <= rest")
+    last = taken.groupBy("c_source", F.col("c_bucket").alias("last_in")).agg(F.max("__place").alias("last"))
+    rules = targets.join(full, F.col("source").eqNullSafe(F.col("f_source")), "left").join(last, F.col("source").eqNullSafe(F.col("c_source")), "left")
+    return stored(rules.select(F.col("source").alias("r_source"), "source_size", "target", F.col("epochs").alias("r_epochs"), "full_to", "last_in", "last"), "mix-rules")
+
+
+def _by_rules(rows: DataFrame, rules: DataFrame) -> DataFrame:
+    """rows with source_size, target, epochs: how often the mix takes each."""
+    extra = (F.col("__bucket") <= F.coalesce("full_to", F.lit(-1))) | F.coalesce((F.col("__bucket") == F.col("last_in")) & (F.col("__place") <= F.col("last")), F.lit(False))
+    met = rows.join(rules.withColumnsRenamed({c: f"__{c}" for c in ("source_size", "target")}), F.col("__source").eqNullSafe(F.col("r_source")))
+    return met.withColumn("__epochs", F.col("r_epochs") + extra.cast("long"))
+
+
+def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: int = 20, buckets: int = 4096, weights=WEIGHTS, share: float = 1.5, max_epochs: float = 2.0, row_col: str | None = None) -> DataFrame:
+    """Every document's share in the mix: id, source, size, source_size, target, epochs, taken. ``row_col`` tells rows apart and breaks ties."""
+    rows = stored(_rated(docs, id_col, text_col, source_col, seed, buckets, row_col, []), "mix-keys")
+    found = _by_rules(rows, mix_rules(rows, weights, share, max_epochs))
+    return found.select(
+        F.col("__place.id").alias("id"), F.col("__source").alias("source"), F.col("__size").alias("size"), F.col("__source_size").alias("source_size"), F.col("__target").alias("target"),
+        F.col("__epochs").alias("epochs"), (F.col("__size") * F.col("__epochs")).alias("taken"),
     )
+
+
+def mixed_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: int = 20, buckets: int = 4096, **targets) -> DataFrame:
+    """The rows of ``docs``, each as often as the mix takes it. Ids may be null or repeat; texts meet the rule of their source where they lie."""
+    keyed, own = with_row_key(docs)
+    args = (id_col, text_col, source_col, seed, buckets, ROW_KEY)
+    rules = mix_rules(stored(_rated(keyed, *args, []), "mix-keys"), **targets)
+    rows = _by_rules(_rated(keyed, *args, own), rules).filter("__epochs > 0")
+    return rows.withColumn("__turn", F.explode(F.sequence(F.lit(1), F.col("__epochs").cast("int")))).select(*own)

@@ -1,4 +1,5 @@
 import json
+import re
 import zlib
 from collections import defaultdict
 
@@ -53,9 +54,40 @@ def test_mix_of_documents(spark, sf):
     assert (a["taken"] <= 2 * a["size"]).all() and a["size"].tolist() == [len((r[0] or "").split()) for r in d.orderBy("doc_id").select("text").collect()]
     s = a.groupby("source").agg(taken=("taken", "sum"), target=("target", "first"), most=("size", "max"))
     assert ((s["taken"] - s["target"]).abs() <= s["most"]).all()
-    # buckets only choose what is sorted: the prefix of the falling keys is the same with one range
-    one = mx.mix(d, buckets=1).orderBy("id").toPandas()
-    assert one["taken"].tolist() == a["taken"].tolist()
+
+
+def plain_mix(docs, seed=20):
+    """Sources by code point, null last; whole epochs, then a prefix of the falling keys that ends at the first document whose middle lies above the rest."""
+    rows = docs.select(F.col("doc_id").alias("id"), "source", "text", mx.selection_key("doc_id", "text", seed).alias("key")).toPandas()
+    rows["size"] = [len(re.findall(r"[^\x20\x09-\x0D]+", t or "")) for t in rows["text"]]
+    names = sorted({s for s in rows["source"] if s is not None and s == s}) + ([None] if rows["source"].isna().any() else [])
+    of = {s: rows[rows["source"].isna()] if s is None else rows[rows["source"] == s] for s in names}
+    targets = water([int(of[s]["size"].sum()) for s in names], [(3, 1, 2)[k % 3] for k in range(len(names))], 1.5, 2.0)
+    out = []
+    for s, target in zip(names, targets):
+        total = int(of[s]["size"].sum())
+        epochs = int(target / total + 1e-12) if total else 0
+        rest, at, open_ = target - epochs * total, 0, True
+        for r in of[s].sort_values(["key", "id"], ascending=[False, True], na_position="first").itertuples():
+            open_ = open_ and rest > 0 and at + r.size / 2 <= rest
+            out.append((-1 if r.id != r.id else int(r.id), r.size, r.size * (epochs + open_)))
+            at += r.size
+    return sorted(out)
+
+
+@pytest.mark.parametrize("buckets", [1, 4096])
+def test_mix_against_plain_version(spark, odd, buckets):
+    for d in (spark.read.parquet("/root/testdata/sf0.01/documents.parquet"), odd):
+        got = mx.mix(d, buckets=buckets).toPandas()
+        assert sorted((-1 if i != i else int(i), int(s), int(t)) for i, s, t in zip(got["id"], got["size"], got["taken"])) == plain_mix(d)
+
+
+def test_mix_of_repeated_rows(spark):
+    """Half of the rows are one row; they are taken one by one."""
+    rows = [(1, "a b c d", "s")] * 500 + [(k, f"w{k} x y z", "s") for k in range(2, 502)] + [(k, "q " * 4, "t") for k in range(502, 800)]
+    got = mx.mix(spark.createDataFrame(rows, "doc_id long, text string, source string").repartition(5)).toPandas()
+    for _, g in got.groupby("source"):
+        assert abs(g["taken"].sum() - g["target"].iloc[0]) <= 4 and (g["taken"] <= 2 * g["size"]).all()
 
 
 def test_mix_odd_rows(odd):
