@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from geosyn.llm.exact_dedup import unique_documents
-from geosyn.llm.mixing import mix
+from geosyn.llm.mixing import mixed_documents
 from geosyn.llm.packing import pack_documents
 from geosyn.llm.simhash import similar_unique
 from geosyn.llm.toxicity import score_documents, teach
@@ -34,11 +34,8 @@ def simhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
 
 def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """A document appears as often as the mix takes it: not at all, once or more. Texts do not move but by the join on row keys, so ids may be null or repeat."""
-    keyed, own = with_row_key(docs)
-    plan = mix(keyed, row_col=ROW_KEY).filter("epochs > 0").select(F.col(ROW_KEY).alias("__taken"), F.col("epochs").cast("int").alias("__epochs"))
-    rows = keyed.join(stored(plan, "pipeline-mix"), F.col(ROW_KEY) == F.col("__taken"))
-    return rows.withColumn("__turn", F.explode(F.sequence(F.lit(1), F.col("__epochs")))).select(*own)
+    """A document appears as often as the mix takes it: not at all, once or more. Texts do not move."""
+    return mixed_documents(docs)
 
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
