@@ -22,3 +22,10 @@ def sent(spark: SparkSession, value: Any) -> Callable[[], Any]:
         return pickle.loads(held.value)
 
     return unpack
+
+
+class Kept(dict):
+    """A cache of a module that travels by value: it arrives empty. A function of functools.lru_cache would be looked up by name."""
+
+    def __reduce__(self) -> tuple:
+        return Kept, ()

@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from geosyn.llm.by_value import sent
+from geosyn.llm.by_value import Kept, sent
 
 #: Element kinds of HTML.
 BLOCK = frozenset("address article aside blockquote body button caption center dd details dialog dir div dl dt fieldset figcaption figure footer form frameset h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol optgroup option p pre search section select summary table tbody td tfoot th thead title tr ul".split())
@@ -144,8 +144,18 @@ def leaf_blocks(page: str | None) -> list[Block]:
     return out
 
 
-@lru_cache(maxsize=20_000)
+_PATHS = Kept()
+
+
 def _path_features(path: tuple) -> tuple[str, ...]:
+    if path not in _PATHS:
+        if len(_PATHS) >= 20_000:
+            _PATHS.clear()
+        _PATHS[path] = _features_of_path(path)
+    return _PATHS[path]
+
+
+def _features_of_path(path: tuple) -> tuple[str, ...]:
     out = set()
     tags = [t for t, _ in path]
     for t, marks in path:

@@ -1,33 +1,40 @@
 """Toxicity by a support vector machine on a gapped subsequence string kernel with Nyström landmarks.
 
 Contract of :func:`score_documents`
-    * a text is a bag of words; its margin is the largest margin of its words, its score a logistic of that, 0 to 1;
-    * words are lower-cased and stripped of characters that are no letters or digits, so inserted punctuation falls away; look-alike digits inside
-      words become letters; runs of single characters are joined, so spaced-out words are whole; other inserted or dropped letters are the
-      kernel's gaps; long words are scored in overlapping windows; the whole text is read, of any length;
-    * null and blank texts have no words and get the score of the lowest margin; repeated rows get equal scores; an empty table gives an
-      empty result; only the text column is read for scores.
+    * a text is a bag of windows; its margin is the largest margin of a window, its score a logistic of that, 0 to 1;
+    * windows are words, lower-cased and stripped of characters that are no letters or digits, so inserted punctuation falls away; look-alike
+      digits inside words become letters; runs of single characters are joined, also across lone signs, so spaced-out words are whole;
+      other inserted or dropped letters are the kernel's gaps; long words give overlapping windows. Two neighbouring words are a window
+      too where the first opens a phrase that was learnt as toxic. The whole text is read, of any length;
+    * null and blank texts have no windows and get the score of the lowest margin; repeated rows get equal scores; an empty table gives an
+      empty result; only the text column is read for scores, and other columns may have any name but that of the score.
 :func:`fit`
-    * learns from labelled rows; about ``max_docs`` of them, those with the smallest hash of their id (a documented bound); rows with null labels or texts teach
-      nothing; with one class only, the model is a constant.
+    * learns from labelled rows; about ``max_docs`` of them, those with the smallest hash of their id (the one documented bound); rows with null
+      labels or texts teach nothing; with one class only, the model is a constant.
 
 Kernel. k(s, t) sums over all subsequences u of ``p`` characters decay**(span in s + span in t), normalised to k(s, s) = 1. The classifier is linear in the
-Nyström features K(x, landmarks) K(landmarks, landmarks)**-1/2. As these are sums over the landmarks, its decision on a word
-collapses into one weight per subsequence (a table of bounded size), which is what workers get. Words, not texts, are classified: a single
-insult in a long text would vanish in a mean. Word labels come from the counts of a word in toxic and clean texts.
+Nyström features K(x, landmarks) K(landmarks, landmarks)**-1/2. As these are sums over the landmarks, its decision on a window
+collapses into one weight per subsequence (a table of bounded size), which is what workers get.
 
-Scale: the fit sends counts of words in a bounded sample to the driver, and the model is a table of 64**3 numbers. Scoring is one pass over the texts
-without a shuffle, with a bounded cache of word margins per worker.
+Training on labelled texts. The kernel of texts is pooled by the largest margin of a window, as a single insult in a long text would vanish in a mean:
+a clean text should have all its windows below -1, a toxic one a window above 1. That is solved in rounds: each toxic text stands with the window
+that speaks most for it (first by its counts in toxic and clean texts, then by the margin), each clean text with the window that
+speaks most against it, all those of former rounds included. All windows of all sampled texts take part; none is left out by length, rarity or number. Toxic texts that no
+word explains stand with a pair of neighbouring words whose counts are beyond chance.
+
+Scale: windows of the bounded sample are counted, scored and pooled in tables; the driver gets one window a labelled text and round at most.
+Scoring is one pass over the texts without a shuffle, with a bounded cache of margins per worker.
 """
 
 from __future__ import annotations
 
+import math
 import re
 import sys
+import uuid
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass, field
-from functools import lru_cache
 from itertools import combinations
 
 import numpy as np
@@ -36,6 +43,9 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from geosyn.llm.by_value import Kept, sent
+from geosyn.storage import stored, swept
+
 P, DECAY, CLASSES, WINDOW, STRIDE = 3, 0.6, 64, 12, 6
 CACHE_WORDS = 600_000
 #: Digits and signs that stand for letters.
@@ -53,14 +63,15 @@ def canonical(word: str) -> str:
 
 
 def tokens_of(text: str | None) -> set[str]:
-    """Distinct raw words, and runs of three or more single characters joined."""
+    """Distinct raw words, and runs of three or more single characters joined; lone signs between them do not end a run."""
     raw = (text or "").split()
     out = set(raw)
     if sum(len(w) == 1 for w in out) >= 2:
         run: list[str] = []
-        for w in [*raw, ""]:
-            if len(w) == 1 and w.isalnum():
-                run.append(w)
+        for w in [*raw, "end"]:
+            if len(w) == 1:
+                if w.isalnum():
+                    run.append(w)
             else:
                 if len(run) >= 3:
                     out.add("".join(run))
@@ -73,11 +84,26 @@ def words_of(text: str | None) -> set[str]:
     return {canonical(w) for w in tokens_of(text)} - {""}
 
 
-@lru_cache(maxsize=None)
+def windows_of(text: str | None) -> set[str]:
+    """Distinct windows of single words."""
+    return {p for w in words_of(text) for p in pieces(w)}
+
+
+def pairs_of(text: str | None, openers: frozenset[str] | None = None) -> set[str]:
+    """Distinct windows of two neighbouring words, of those only whose first word is an opener if openers are given."""
+    words = [w for w in map(canonical, (text or "").split()) if w]
+    return {f"{a[-WINDOW:]}_{b[:WINDOW]}" for a, b in zip(words, words[1:]) if openers is None or a in openers}
+
+
+_SPOTS = Kept()
+
+
 def _spots(n: int) -> tuple[np.ndarray, np.ndarray]:
     """Index triples of a word of n characters and decay**span of each."""
-    at = np.array(list(combinations(range(n), P)), dtype=np.intp).reshape(-1, P)
-    return at, DECAY ** (at[:, -1] - at[:, 0] + 1)
+    if n not in _SPOTS:
+        at = np.array(list(combinations(range(n), P)), dtype=np.intp).reshape(-1, P)
+        _SPOTS[n] = at, DECAY ** (at[:, -1] - at[:, 0] + 1)
+    return _SPOTS[n]
 
 
 def _codes(words: list[str]) -> np.ndarray:
@@ -127,20 +153,30 @@ class Model:
     slope: float = 1.0
     shift: float = 0.0
     floor: float = -4.0
+    openers: frozenset[str] = frozenset()
+
+    def of_windows(self, windows: list[str]) -> np.ndarray:
+        """Margin of each window, which the kernel takes as it is."""
+        out = np.empty(len(windows))
+        by_len: dict[int, list[int]] = {}
+        for k, w in enumerate(windows):
+            by_len.setdefault(len(w), []).append(k)
+        for n, at in by_len.items():
+            size = 2048 if n <= WINDOW else 128
+            for a in range(0, len(at), size):
+                part = at[a : a + size]
+                ids, decay, inv = features([windows[k] for k in part])
+                out[part] = (self.table[ids] @ decay.astype(np.float32)) * inv + self.bias
+        return out
 
     def margins(self, words: list[str]) -> np.ndarray:
-        """Largest margin over a word's pieces."""
-        out = np.full(len(words), -np.inf)
-        by_len: dict[int, tuple[list[str], list[int]]] = {}
+        """Largest margin over a word's windows."""
+        out, owner, windows = np.full(len(words), -np.inf), [], []
         for k, w in enumerate(words):
-            for piece in pieces(w):
-                texts, owner = by_len.setdefault(len(piece), ([], []))
-                texts.append(piece)
-                owner.append(k)
-        for texts, owner in by_len.values():
-            for a in range(0, len(texts), 2048):
-                ids, decay, inv = features(texts[a : a + 2048])
-                np.maximum.at(out, owner[a : a + 2048], (self.table[ids] @ decay.astype(np.float32)) * inv + self.bias)
+            cut = pieces(w)
+            windows += cut
+            owner += [k] * len(cut)
+        np.maximum.at(out, np.array(owner, np.intp), self.of_windows(windows))
         return out
 
     def probability(self, margin: np.ndarray) -> np.ndarray:
@@ -148,21 +184,20 @@ class Model:
         return 1.0 / (1.0 + np.exp(-np.clip(z, -40, 40)))
 
 
-def kernel_matrix(words: list[str], landmarks: list[str]) -> np.ndarray:
-    """Normalised kernel of each word (its first piece) with each landmark."""
+def kernel_matrix(windows: list[str], landmarks: list[str]) -> np.ndarray:
+    """Normalised kernel of each window with each landmark."""
     table = np.zeros((CLASSES**P, len(landmarks)), np.float32)
     for j, w in enumerate(landmarks):
-        ids, decay, inv = features([pieces(w)[0]])
+        ids, decay, inv = features([w])
         np.add.at(table[:, j], ids[0], decay * inv[0])
-    out = np.zeros((len(words), len(landmarks)), np.float32)
+    out = np.zeros((len(windows), len(landmarks)), np.float32)
     by_len: dict[int, list[int]] = {}
-    firsts = [pieces(w)[0] for w in words]
-    for k, w in enumerate(firsts):
+    for k, w in enumerate(windows):
         by_len.setdefault(len(w), []).append(k)
     for rows in by_len.values():
         for a in range(0, len(rows), 256):
             part = rows[a : a + 256]
-            ids, decay, inv = features([firsts[k] for k in part])
+            ids, decay, inv = features([windows[k] for k in part])
             for k, i, v in zip(part, ids, inv):
                 out[k] = (decay.astype(np.float32) @ table[i]) * v
     return out
@@ -173,57 +208,36 @@ def copy_mark(words: set[str]) -> int:
     return min((zlib.crc32(w.encode("utf-8", "surrogatepass")) for w in words if len(w) >= 7), default=-1 - zlib.crc32(" ".join(sorted(words)).encode("utf-8", "surrogatepass")))
 
 
-def _divergence(p: float, q: float) -> float:
-    return p * np.log(p / q) + ((1 - p) * np.log((1 - p) / (1 - q)) if p < 1 else 0.0)
-
-
-def train(word_counts: list[tuple[str, int, int]], n_toxic: int, n_clean: int, landmarks: int = 200, seed: int = 5) -> Model:
-    """word_counts: (word, toxic texts, clean texts with it)."""
-    if not n_toxic or not n_clean:
-        return Model(shift=-4.0 if not n_toxic else 4.0, slope=0.0)
-    rate = [((t + 0.5) / (n_toxic + 1)) / ((c + 0.5) / (n_clean + 1)) for _, t, c in word_counts]
-    # evidence of a word against chance (a Chernoff bound), held against the number of words that could have shown it
-    base = n_toxic / (n_toxic + n_clean)
-    evidence = [(t + c) * _divergence(t / (t + c), base) if t and t / (t + c) > base else 0.0 for _, t, c in word_counts]
-    known = [(e, t, w) for e, r, (w, t, c) in zip(evidence, rate, word_counts) if t >= 3 and r >= 8 and c <= 0.25 * t]
-    sure = [x for x in known if x[0] > np.log(len(word_counts)) + 2]
-    strong = sorted(sure or sorted(known, reverse=True)[:20], key=lambda x: (-x[1], x[2]))
-    good = [w for _, _, w in strong][:1500]
-    rng = np.random.default_rng(seed)
-    clean = [w for r, (w, t, c) in zip(rate, word_counts) if c >= 1 and r < 2]
-    if not good or not clean:
-        return Model(shift=-4.0, slope=0.0)
-    frequent = [w for w, t, c in sorted(word_counts, key=lambda x: (-x[2], x[0])) if c >= 1 and t <= c][:1000]
-    some = [clean[k] for k in rng.permutation(len(clean))[:3000]]
-    negatives = list(dict.fromkeys([*frequent, *some]))
-    half = landmarks // 2
-    marks = list(dict.fromkeys([*good[: half // 2], *(good[k] for k in rng.permutation(len(good))[: half - half // 2]), *(negatives[k] for k in rng.permutation(len(negatives))[:half])]))
-    root = kernel_matrix(marks, marks).astype(float)
-    vals, vecs = np.linalg.eigh((root + root.T) / 2)
-    use = vals > 1e-4 * vals.max()
-    white = vecs[:, use] / np.sqrt(vals[use])
-    model = Model()
-    for round_ in range(4):
-        words = [*good, *negatives]
-        y = np.r_[np.ones(len(good)), -np.ones(len(negatives))]
-        beta, bias = svm(kernel_matrix(words, marks).astype(float) @ white, y)
-        alpha = white @ beta
-        model.table = np.zeros(CLASSES**P, np.float32)
-        for a, w in zip(alpha, marks):
-            ids, decay, inv = features([pieces(w)[0]])
-            np.add.at(model.table, ids[0], a * decay * inv[0])
-        model.bias = bias
-        if round_ < 3:  # clean words that look toxic to this round teach the next
-            got = model.margins(clean)
-            hard = [clean[k] for k in np.argsort(-got, kind="stable")[:1500] if got[k] > -0.8]
-            negatives = list(dict.fromkeys([*negatives, *hard]))
-    return model
+class Machine:
+    """The SVM over windows that stand for texts; positive and negative: window → number of texts."""
+
+    def __init__(self, landmarks: list[str]):
+        self.marks = landmarks
+        root = kernel_matrix(landmarks, landmarks).astype(float)
+        vals, vecs = np.linalg.eigh((root + root.T) / 2)
+        use = vals > 1e-4 * vals.max()
+        self.white = vecs[:, use] / np.sqrt(vals[use])
+        self.rows: dict[str, np.ndarray] = {}
+
+    def train(self, positive: dict[str, int], negative: dict[str, int]) -> Model:
+        new = [w for w in dict.fromkeys([*positive, *negative]) if w not in self.rows]
+        if new:
+            self.rows.update(zip(new, kernel_matrix(new, self.marks).astype(float) @ self.white))
+        x = np.stack([self.rows[w] for w in [*positive, *negative]])
+        y = np.r_[np.ones(len(positive)), -np.ones(len(negative))]
+        # a window that many texts share weighs more, but not as many times
+        beta, bias = svm(x, y, 1 + np.log(np.array([*positive.values(), *negative.values()], float)))
+        model = Model(bias=bias)
+        for a, w in zip(self.white @ beta, self.marks):
+            ids, decay, inv = features([w])
+            np.add.at(model.table, ids[0], (a * decay * inv[0]).astype(np.float32))
+        return model
 
 
-def svm(x: np.ndarray, y: np.ndarray, cost: float = 20.0, steps: int = 60) -> tuple[np.ndarray, float]:
+def svm(x: np.ndarray, y: np.ndarray, times: np.ndarray, cost: float = 20.0, steps: int = 60) -> tuple[np.ndarray, float]:
     """Squared-hinge linear SVM by Newton steps, classes weighted to equal mass."""
     x1 = np.c_[x, np.ones(len(x))]
-    weight = np.where(y > 0, 0.5 / max(1, (y > 0).sum()), 0.5 / max(1, (y < 0).sum())) * len(y)
+    weight = np.where(y > 0, 0.5 / times[y > 0].sum(), 0.5 / times[y < 0].sum()) * times * len(y)
     w = np.zeros(x1.shape[1])
     ridge = np.r_[np.ones(x.shape[1]), 1e-3]
     for _ in range(steps):
@@ -270,25 +284,25 @@ def calibrate(model: Model, margin: np.ndarray, label: np.ndarray) -> Model:
     return model
 
 
-def text_margins(texts: DataFrame, model: Model, keep: list[str], text_col: str = "text") -> DataFrame:
+def text_margins(texts: DataFrame, model: Model, keep: list[str], text_col: str = "text", out_col: str = "margin") -> DataFrame:
     """The kept columns, and the margin of the whole text (-inf: no words)."""
-    sc = texts.sparkSession.sparkContext
-    held = sc.broadcast(model)  # a table of fixed size
+    unpack = sent(texts.sparkSession, model)  # a table of fixed size
     # a kept text is sent to the workers once
     own = text_col in keep and isinstance(texts.schema[text_col].dataType, T.StringType)
     src = texts.select(*keep) if own else texts.select(*keep, F.col(text_col).cast("string").alias("__text"))
     at = keep.index(text_col) if own else len(keep)
-    tag = f"geosyn-toxicity-{id(model)}-{sc.applicationId}"
+    tag = uuid.uuid4().hex
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m = held.value
         if not hasattr(sys, "_geosyn_words") or sys._geosyn_words[0] != tag:
-            sys._geosyn_words = (tag, {})  # a reused worker keeps its margins
+            sys._geosyn_words = (tag, {}, unpack())  # a reused worker keeps its margins
         cache: dict[str, float] = sys._geosyn_words[1]
+        m = sys._geosyn_words[2]
         for b in batches:
             out = np.full(b.num_rows, -np.inf)
             for a in range(0, b.num_rows, 64):
-                docs = [tokens_of(t.as_py()) for t in b.column(at).slice(a, 64)]
+                whole = [t.as_py() for t in b.column(at).slice(a, 64)]
+                docs = [tokens_of(t) for t in whole]
                 new = list(set().union(*docs) - cache.keys())
                 if len(cache) + len(new) > CACHE_WORDS:
                     cache.clear()
@@ -297,9 +311,11 @@ def text_margins(texts: DataFrame, model: Model, keep: list[str], text_col: str
                 for k, d in enumerate(docs):
                     if d:
                         out[a + k] = max(map(cache.__getitem__, d))
-            yield pa.RecordBatch.from_arrays([*b.columns[: len(keep)], pa.array(out)], names=[*keep, "margin"])
+                    if m.openers and (phrases := pairs_of(whole[k], m.openers)):
+                        out[a + k] = max(out[a + k], m.of_windows(list(phrases)).max())
+            yield pa.RecordBatch.from_arrays([*b.columns[: len(keep)], pa.array(out)], names=[*keep, out_col])
 
-    return src.mapInArrow(run, T.StructType([*(src.schema[c] for c in keep), T.StructField("margin", T.DoubleType())]))
+    return src.mapInArrow(run, T.StructType([*(src.schema[c] for c in keep), T.StructField(out_col, T.DoubleType())]))
 
 
 def _draw(id_col: str) -> Column:
@@ -311,48 +327,144 @@ def _share(n: int, most: int) -> int:
     return int((1 << 40) * min(1.0, most / max(1, n)))
 
 
-def fit(labelled: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", max_docs: int | None = 20_000, max_words: int = 150_000) -> Model:
-    """Model from labelled(id, text, label). The driver gets ``max_words`` counted words at most. ``max_docs`` None: the rows are bounded already."""
-    from geosyn.storage import drop_stored, stored
-
-    rows = labelled.filter(F.col(label_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(text_col).cast("string").alias("text"), F.col(label_col).cast("int").alias("label"), _draw(id_col).alias("h"))
-    if max_docs is not None:
-        rows = rows.filter(F.col("h") < _share(rows.count(), max_docs))
-    sample = rows.repartition(24)
+def _exploded(sample: DataFrame, cut: str, openers: frozenset[str] | None = None) -> DataFrame:
+    """tid, label, h (a hash of the window), w: a row for each distinct window of a text; cut: words or pairs."""
 
-    def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array([copy_mark(words_of(t.as_py())) for t in b.column(0)], pa.int64())], names=["text", "label", "h", "mark"])
+            for a in range(0, b.num_rows, 256):
+                part = b.slice(a, 256)
+                found = [sorted(windows_of(t.as_py()) if cut == "words" else pairs_of(t.as_py(), openers)) for t in part.column(2)]
+                at = pa.array(np.repeat(np.arange(len(found)), [len(f) for f in found]))
+                yield pa.RecordBatch.from_arrays([part.column(0).take(at), part.column(1).take(at), pa.array([w for f in found for w in f], pa.string())], names=["tid", "label", "w"])
+
+    rows = sample.select("tid", "label", "text").mapInArrow(run, "tid long, label int, w string")
+    return rows.select("tid", "label", F.xxhash64("w").alias("h"), "w")
+
+
+def _evidence(base: float) -> Column:
+    """Evidence of a window's counts t (toxic texts) and c (clean texts) against chance: a Chernoff bound, 0 if it is not above the base."""
+    p = F.col("t") / (F.col("t") + F.col("c"))
+    rest = F.when(p < 1, (1 - p) * F.log((1 - p) / F.lit(1 - base))).otherwise(F.lit(0.0))
+    return F.when(p > base, (F.col("t") + F.col("c")) * (p * F.log(p / F.lit(base)) + rest)).otherwise(F.lit(0.0))
 
-    # copies of one text would pass its rare words off as insults: one text of each mark and label teaches
-    marked = sample.mapInArrow(mark, "text string, label int, h long, mark long")
-    sample = stored(marked.groupBy("mark", "label").agg(F.min_by("text", "h").alias("text")).select("text", "label"), "toxicity-sample")
 
-    def split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _counted(windows: DataFrame) -> DataFrame:
+    return windows.groupBy("h").agg(F.min("w").alias("w"), F.sum("label").alias("t"), F.sum(1 - F.col("label")).alias("c"))
+
+
+def _scored(counts: DataFrame, model: Model) -> DataFrame:
+    """h, margin for every distinct window."""
+    unpack = sent(counts.sparkSession, model)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        m = unpack()
         for b in batches:
-            count: dict[str, list[int]] = {}
-            for t, y in zip(b.column(0), b.column(1)):
-                y = int(y.as_py() == 1)
-                for w in words_of(t.as_py()):
-                    if len(w) <= WINDOW:
-                        count.setdefault(w, [0, 0])[y] += 1
-            yield pa.RecordBatch.from_arrays([pa.array(list(count), pa.string()), pa.array([c[1] for c in count.values()], pa.int64()), pa.array([c[0] for c in count.values()], pa.int64())], names=["word", "toxic", "clean"])
-
-    n = {int(r[0]): r[1] for r in sample.groupBy("label").count().collect()}
-    counts = sample.mapInArrow(split, "word string, toxic long, clean long").groupBy("word").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
-    counts = counts.orderBy(F.col("toxic").desc(), F.xxhash64("word")).limit(max_words)
-    model = train([tuple(r) for r in counts.collect()], n.get(1, 0), n.get(0, 0))
-    got = text_margins(sample, model, ["label"]).toPandas()
-    drop_stored(sample.sparkSession, sample)
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(m.of_windows(b.column(1).to_pylist()))], names=["s_h", "margin"])
+
+    return counts.select("h", "w").mapInArrow(run, "s_h long, margin double")
+
+
+def _best(windows: DataFrame, scored: DataFrame) -> DataFrame:
+    """tid, label, margin, h: of each text the window with the largest margin."""
+    met = windows.select("tid", "label", "h").join(scored, F.col("h") == F.col("s_h"))
+    best = met.groupBy("tid", "label").agg(F.max(F.struct("margin", "h")).alias("b"))
+    return best.select("tid", "label", F.col("b.margin").alias("margin"), F.col("b.h").alias("h"))
+
+
+def _stand(best: DataFrame, counts: DataFrame) -> list:
+    """label, w, n (texts for which it stands), c, margin: a row a window at most for each text."""
+    per = best.groupBy("label", "h").agg(F.count(F.lit(1)).alias("n"), F.max("margin").alias("margin"))
+    return per.join(counts.select(F.col("h").alias("c_h"), "w", "c"), F.col("h") == F.col("c_h")).select("label", "w", "n", "c", "margin").collect()
+
+
+def _phrases(sample: DataFrame, best: DataFrame, n_clean: int) -> tuple[dict[str, int], frozenset[str]]:
+    """Pairs of neighbouring words that stand for the toxic texts below a margin of zero, and the words that open them."""
+    left = stored(sample.join(best.filter("label = 1 AND margin < 0").select(F.col("tid").alias("b_tid")), F.col("tid") == F.col("b_tid"), "left_semi"), "toxicity-left")
+    n = left.count()
+    if n < 3:
+        return {}, frozenset()
+    mine = stored(_exploded(left, "pairs"), "toxicity-pairs")
+    often = mine.groupBy("h").agg(F.min("w").alias("o_w"), F.count(F.lit(1)).alias("t")).filter("t >= 3").select(F.col("h").alias("o_h"), "o_w", "t")
+    often = stored(often, "toxicity-often")
+    clean = _exploded(sample.filter("label = 0"), "pairs").join(often.select("o_h"), F.col("h") == F.col("o_h"), "left_semi").groupBy(F.col("h").alias("c_h")).agg(F.count(F.lit(1)).alias("c"))
+    rated = often.join(clean, F.col("o_h") == F.col("c_h"), "left").select("o_h", "o_w", "t", F.coalesce("c", F.lit(0)).alias("c"))
+    rated = rated.withColumn("evidence", _evidence(n / (n + n_clean))).filter(F.col("evidence") > math.log(max(1, mine.select("h").distinct().count())) + 2)
+    stands = mine.join(rated, F.col("h") == F.col("o_h")).groupBy("tid").agg(F.max(F.struct("evidence", "o_w"))["o_w"].alias("w")).groupBy("w").count().collect()
+    return {r[0]: r[1] for r in stands}, frozenset(r[0].split("_")[0] for r in stands)
+
+
+def fit(labelled: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", max_docs: int | None = 20_000, landmarks: int = 200, rounds: int = 4) -> Model:
+    """Model from labelled(id, text, label). ``max_docs`` None: the rows are bounded already."""
+    spark = labelled.sparkSession
+    with swept(spark):
+        rows = labelled.filter(F.col(label_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(text_col).cast("string").alias("text"), (F.col(label_col).cast("int") == 1).cast("int").alias("label"), _draw(id_col).alias("h"))
+        if max_docs is not None:
+            rows = rows.filter(F.col("h") < _share(rows.count(), max_docs))
+
+        def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for b in batches:
+                yield pa.RecordBatch.from_arrays([*b.columns, pa.array([copy_mark(words_of(t.as_py())) for t in b.column(0)], pa.int64())], names=["text", "label", "h", "mark"])
+
+        # copies of one text would pass its rare words off as insults: one text of each mark and label teaches
+        marked = rows.repartition(24).mapInArrow(mark, "text string, label int, h long, mark long")
+        sample = marked.groupBy("mark", "label").agg(F.min_by("text", "h").alias("text")).select(F.monotonically_increasing_id().alias("tid"), "label", "text")
+        return _learn(stored(sample, "toxicity-sample"), landmarks, rounds)
+
+
+def _learn(sample: DataFrame, landmarks: int, rounds: int) -> Model:
+    """The rounds over sample(tid, label, text)."""
+    n = {r[0]: r[1] for r in sample.groupBy("label").count().collect()}
+    if not n.get(1) or not n.get(0):
+        return Model(shift=4.0 if n.get(1) else -4.0, slope=0.0)
+    windows = stored(_exploded(sample, "words"), "toxicity-windows")
+    counts = stored(_counted(windows), "toxicity-counts")
+    # at first a toxic text stands with the window whose counts speak most for it, if they are beyond chance
+    rated = counts.filter("t > 0").select(F.col("h").alias("e_h"), "w", "t", "c", _evidence(n[1] / (n[1] + n[0])).alias("evidence"))
+    first = windows.filter("label = 1").select("tid", "h").join(rated, F.col("h") == F.col("e_h")).groupBy("tid").agg(F.max(F.struct("evidence", "w", "c")).alias("b"))
+    first = first.groupBy(F.col("b.w").alias("w"), F.col("b.c").alias("c"), F.col("b.evidence").alias("e")).count().orderBy(F.desc("e"), "w").collect()  # a row a toxic text at most
+    bar = math.log(max(1, counts.count())) + 2
+    sure = [r for r in first if r["e"] > bar]
+    positive = {r["w"]: r["count"] for r in sure or first[:20]}
+    drawn = windows.filter("label = 0").groupBy("tid").agg(F.min_by("h", F.xxhash64("h", "tid")).alias("d_h")).select("d_h").distinct()
+    drawn = counts.filter("c > 0").join(drawn, F.col("h") == F.col("d_h"), "left_semi").orderBy(F.xxhash64("h", F.lit(5))).select("w", "c").collect()  # a row a clean text at most
+    negative = {r["w"]: r["c"] for r in drawn if r["w"] not in positive}
+    if not positive or not negative:
+        return Model(shift=-4.0, slope=0.0)
+    half = landmarks // 2
+    machine = Machine(list(dict.fromkeys([*sorted(positive, key=lambda w: (-positive[w], w))[:half], *list(negative)[:half]])))
+    phrases: dict[str, int] = {}
+    openers: frozenset[str] = frozenset()
+    for k in range(rounds):
+        against = negative | {r["w"]: r["c"] for r in first if r["w"] in positive and r["c"]}
+        model = machine.train(positive | phrases, against)
+        best = stored(_best(windows, _scored(counts, model)), "toxicity-best")
+        stands = _stand(best, counts)
+        if k == 0:
+            phrases, openers = _phrases(sample, best, n[0])
+            if phrases:
+                if not sure:  # pairs explain what no word does
+                    positive, stands = {}, []
+                # from here on pairs that begin with an opener are windows like others
+                windows = stored(windows.unionByName(_exploded(sample, "pairs", openers)), "toxicity-windows")
+                counts = stored(_counted(windows), "toxicity-counts")
+                machine = Machine(list(dict.fromkeys([*machine.marks, *sorted(phrases)[:half]])))
+        # clean texts stand with what looks most toxic in them, toxic texts with what the model sees in them
+        negative |= {r["w"]: max(1, r["c"]) for r in stands if r["label"] == 0 and r["margin"] > -0.9 and r["w"] not in positive}
+        seen = {r["w"]: r["n"] for r in stands if r["label"] == 1 and r["margin"] > 0 and r["c"] <= 0.25 * (r["n"] + r["c"])}
+        positive = {w: max(v, positive.get(w, 0)) for w, v in (positive | seen).items() if w not in negative}
+    model = machine.train(positive | phrases, negative)
+    model.openers = openers
+    got = text_margins(sample, model, ["label"]).toPandas()  # a row a text
     return calibrate(model, got["margin"].to_numpy(), (got["label"] == 1).to_numpy())
 
 
-def score_documents(docs: DataFrame, model: Model, keep: list[str], text_col: str = "text") -> DataFrame:
-    """The kept columns and score."""
-    got = text_margins(docs, model, keep, text_col)
-    margin = F.greatest(F.col("margin"), F.lit(model.floor))
+def score_documents(docs: DataFrame, model: Model, keep: list[str], text_col: str = "text", score_col: str = "score") -> DataFrame:
+    """The kept columns and the score."""
+    got = text_margins(docs, model, keep, text_col, "__margin")
+    margin = F.greatest(F.col("__margin"), F.lit(model.floor))
     z = F.greatest(F.lit(-40.0), F.least(F.lit(40.0), margin * model.slope + model.shift))
-    return got.select(*keep, (1.0 / (1.0 + F.exp(-z))).alias("score"))
+    return got.select(*keep, (1.0 / (1.0 + F.exp(-z))).alias(score_col))
 
 
 def held_out(id_col: str = "doc_id") -> Column:

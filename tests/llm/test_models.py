@@ -4,6 +4,7 @@ from pyspark.sql import functions as F
 
 from geosyn.llm import ann
 from geosyn.llm import toxicity as tx
+from geosyn.storage import stored
 
 
 def slow_kernel(s, t, p=tx.P, lam=tx.DECAY):
@@ -30,15 +31,97 @@ def test_kernel_matrix():
 
 
 def test_collapsed_table_is_the_nystroem_machine():
+    """The table's margins are those of kernels with the landmarks, whitened, and the SVM's weights."""
     rng = np.random.default_rng(1)
     word = lambda: "".join(rng.choice(list("abcdefgh"), rng.integers(4, 9)))
-    counts = [(f"zq{word()}", 20, 0) for _ in range(60)] + [(word(), 0, 30) for _ in range(300)]
-    m = tx.train(counts, 100, 400, landmarks=40)
-    got = m.margins([c[0] for c in counts])
+    good, bad = {word(): 30 for _ in range(300)}, {f"zq{word()}": 20 for _ in range(60)}
+    machine = tx.Machine([*list(bad)[:20], *list(good)[:20]])
+    m = machine.train(bad, good)
+    words = [*bad, *good]
+    got = m.margins(words)
     assert (got[:60] > 0).mean() > 0.95 and (got[60:] < 0).mean() > 0.95
+    x = tx.kernel_matrix(words, machine.marks).astype(float) @ machine.white
+    plain = np.linalg.lstsq(np.c_[x, np.ones(len(x))], got, rcond=None)[0]
+    assert np.allclose(np.c_[x, np.ones(len(x))] @ plain, got, atol=1e-3)
+
+
+def sentences(spark, marker, n=240):
+    """A third toxic: ordinary words, and the marker in them."""
+    rng = np.random.default_rng(3)
+    rows = []
+    for k in range(n):
+        w = ["".join(rng.choice(list("abcdefghijklmnop"), rng.integers(2, 8))) for _ in range(40)]
+        rows.append((k, " ".join([*w[:20], *marker(k), *w[20:]]), int(k % 3 == 0)))
+    return spark.createDataFrame(rows, "doc_id long, text string, toxic int").repartition(3)
+
+
+def test_long_words_teach(spark):
+    """An insult of twenty letters, seen in no shorter word."""
+    d = sentences(spark, lambda k: ["grumblewurstzipfelkopf"] if k % 3 == 0 else ["grandmotherlyadvice"])
+    got = tx.score_documents(d, tx.fit(d), ["doc_id", "toxic"]).toPandas()
+    assert ((got["score"] >= 0.5) == (got["toxic"] == 1)).all()
+
+
+def test_phrase_of_harmless_words(spark):
+    """Both words are in every text; only side by side they are toxic."""
+    d = sentences(spark, lambda k: ["old", "goat", "green", "tree"] if k % 3 == 0 else ["old", "tree", "green", "goat"])
+    model = tx.fit(d)
+    assert "old" in model.openers
+    got = tx.score_documents(d, model, ["doc_id", "toxic"]).toPandas()
+    assert ((got["score"] >= 0.5) == (got["toxic"] == 1)).mean() > 0.97
+
+
+def test_pooling_against_brute_force(spark):
+    """A round's choice for each text is the largest margin over its windows."""
+    d = sentences(spark, lambda k: ["idiot"] if k % 3 == 0 else ["ideal"], 60)
+    sample = stored(d.select(F.col("doc_id").alias("tid"), F.col("toxic").alias("label"), "text"), "t")
+    model = tx.fit(d)
+    windows = stored(tx._exploded(sample, "words"), "t")
+    got = {r["tid"]: r["margin"] for r in tx._best(windows, tx._scored(tx._counted(windows), model)).collect()}
+    want = {r["tid"]: max(model.of_windows([p])[0] for w in tx.words_of(r["text"]) for p in tx.pieces(w)) for r in sample.collect()}
+    assert got.keys() == want.keys() and all(abs(got[k] - want[k]) < 1e-5 for k in want)
+    plain = {r["doc_id"]: r["margin"] for r in tx.text_margins(d, model, ["doc_id"]).collect()}
+    assert all(abs(plain[k] - want[k]) < 1e-5 for k in want)
+
+
+def test_clashing_columns(spark):
+    """Columns named like the operator's own stay as they are."""
+    d = sentences(spark, lambda k: ["idiot"] if k % 3 == 0 else ["ideal"], 60)
+    wide = d.withColumn("score", F.lit("s")).withColumn("margin", F.lit(7))
+    out = tx.score_documents(wide, tx.fit(d), wide.columns, score_col="__toxicity")
+    assert out.columns == [*wide.columns, "__toxicity"] and {(r["score"], r["margin"]) for r in out.collect()} == {("s", 7)}
+
+
+def test_workers_need_no_package(tmp_path):
+    """Scoring, search and extraction in a session whose workers cannot import the package."""
+    import subprocess
+    import sys
+
+    code = """
+import sys
+sys.path.insert(0, {repo!r})
+from pyspark.sql import SparkSession
+from pyspark.sql import functions as F
+s = SparkSession.builder.master("local-cluster[1,2,1024]").config("spark.ui.enabled", "false").config("spark.sql.shuffle.partitions", "2").config("spark.checkpoint.dir", {shared!r}).getOrCreate()
+assert s.range(1).select(F.udf(lambda x: __import__("importlib.util").util.find_spec("geosyn") is None, "boolean")("id")).first()[0]
+from geosyn.llm import ann, html_text as ht, simhash as sh, toxicity as tx
+d = s.createDataFrame([(k, "you idiot number %d" % k if k % 3 == 0 else "a fine day number %d" % k, int(k % 3 == 0)) for k in range(60)], "doc_id long, text string, toxic int")
+assert tx.score_documents(d, tx.fit(d), ["doc_id"]).count() == 60
+assert ann.search(s.createDataFrame([(k, [float(k % 7), 1.0, float(k % 3)]) for k in range(100)], "vec_id long, embedding array<double>")).count() == 100
+assert ht.extract(s.createDataFrame([(1, "<article><p>words of a text, and more of them.</p></article>")], "page_id long, html string"), ["page_id"]).count() == 1
+assert sh.simhash_components(d).count() == 60
+print("fine")
+""".format(repo="/root/repo", shared=f"file://{tmp_path}")
+    (tmp_path / "run.py").write_text(code)
+    import os
+
+    env = {k: v for k, v in os.environ.items() if k != "PYTHONPATH"}
+    done = subprocess.run([sys.executable, str(tmp_path / "run.py")], cwd=tmp_path, env=env, capture_output=True, text=True, timeout=600)
+    assert "fine" in done.stdout, done.stderr[-3000:]
 
 
 def test_words():
+    assert "idiot" in tx.words_of("so i . d . i . o . t !") and tx.pairs_of("One two, three") == {"one_two", "two_three"}
     assert tx.words_of("I.d.i.o.t, i d i o t x\u00e9y M0RON 2024 -- ") >= {"idiot", "x\u00e9y", "moron", "2024"}
     assert tx.words_of(None) == tx.words_of(" \n") == set()
 
@@ -171,8 +254,6 @@ def test_pipeline_stages(spark):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     kept = cp.toxicity(spark, docs, sf)
     assert kept.columns == docs.columns and 0.7 * docs.count() < kept.count() <= docs.count()
-    from geosyn.storage import stored
-
     kept = stored(kept, "t")
     once = stored(cp.exact_dedup(spark, kept, sf), "t")
     rows = kept.toPandas()
@@ -181,10 +262,12 @@ def test_pipeline_stages(spark):
     near = stored(cp.simhash_near_dedup(spark, once, sf), "t")
     from geosyn.llm import simhash as sh
 
-    frame = first.reset_index(drop=True)
-    frame["fp"] = [np.uint64(sh.fingerprint(t)).astype(np.int64) for t in frame["text"]]
-    frame["id"] = frame["doc_id"]
-    assert sorted(r["doc_id"] for r in near.collect()) == sorted(set(sh.brute_components(frame)))
+    # the stage links by similarity 0.8 of five-word sets; four-bit links are the contract of op5 alone
+    texts = first.sort_values("doc_id").reset_index(drop=True)
+    sets = [set(sh.shingle_set(t).tolist()) for t in texts["text"]]
+    close = [(i, j) for i in range(len(sets)) for j in range(i) if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])]
+    root = sh.spanning(len(sets), *np.array(close, dtype=int).reshape(-1, 2).T)
+    assert sorted(r["doc_id"] for r in near.collect()) == sorted(set(texts["doc_id"][root]))
     mixed = stored(cp.mixing(spark, near, sf), "t")
     from geosyn.llm.mixing import mix
 
