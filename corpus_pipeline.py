@@ -7,20 +7,19 @@ Parquet and read again as the next stage's docs. All but the last return the col
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from geosyn.llm.exact_dedup import unique_documents
 from geosyn.llm.mixing import mixed_documents
 from geosyn.llm.packing import pack_documents
 from geosyn.llm.simhash import similar_unique
 from geosyn.llm.toxicity import score_documents, teach
-from geosyn.storage import ROW_KEY, stored, with_row_key
+from geosyn.storage import stored, swept
 
 
 def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents with a score below a half stay. The model learns from this stage's own documents that have labels."""
     model = teach(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
-    return score_documents(docs, model, docs.columns).filter("score < 0.5").drop("score")
+    return score_documents(docs, model, docs.columns, score_col="__toxicity").filter("__toxicity < 0.5").drop("__toxicity")
 
 
 def exact_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -52,9 +51,12 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for k, (name, stage) in enumerate(STAGES):
-        docs = stage(spark, docs, sf_dir)
-        if k < len(STAGES) - 1:
-            docs = stored(docs, "pipeline-" + name.replace(" ", "-").lower())
-    return docs
+    """The last stage's rows. Tables that a stage has stored go when its result is written, and a stage's result goes when the next one's is."""
+    docs, before = spark.read.parquet(f"{sf_dir}/documents.parquet"), []
+    for name, stage in STAGES[:-1]:
+        with swept(spark) as made:
+            docs = stored(stage(spark, docs, sf_dir), "pipeline-" + name.replace(" ", "-").lower())
+            result = made.pop()
+            made += before
+        before = [result]
+    return STAGES[-1][1](spark, docs, sf_dir)
