@@ -17,12 +17,13 @@ Nyström features K(x, landmarks) K(landmarks, landmarks)**-1/2. As these are su
 collapses into one weight per subsequence (a table of bounded size), which is what workers get.
 
 Training on labelled texts. The kernel of texts is pooled by the largest margin of a window, as a single insult in a long text would vanish in a mean:
-a clean text should have all its windows below -1, a toxic one a window above 1. That is solved in rounds: each toxic text stands with the window
-that speaks most for it (first by its counts in toxic and clean texts, then by the margin), each clean text with the window that
+a clean text should have all its windows below -1, a toxic one a window above 1. That is solved in rounds: each toxic text stands with the windows
+that speak for it (first those whose counts in toxic and clean texts are beyond chance, then the one with the largest margin), each clean text with the window that
 speaks most against it, all those of former rounds included. All windows of all sampled texts take part; none is left out by length, rarity or number. Toxic texts that no
 word explains stand with a pair of neighbouring words whose counts are beyond chance.
 
-Scale: windows of the bounded sample are counted, scored and pooled in tables; the driver gets one window a labelled text and round at most.
+Scale: windows of the bounded sample are counted, scored and pooled in tables; the driver gets one window a labelled text and round at most, and
+those beyond chance, each of which needs several toxic texts.
 Scoring is one pass over the texts without a shuffle, with a bounded cache of margins per worker.
 """
 
@@ -419,13 +420,14 @@ def _learn(sample: DataFrame, landmarks: int, rounds: int) -> Model:
         return Model(shift=4.0 if n.get(1) else -4.0, slope=0.0)
     windows = stored(_exploded(sample, "words"), "toxicity-windows")
     counts = stored(_counted(windows), "toxicity-counts")
-    # at first a toxic text stands with the window whose counts speak most for it, if they are beyond chance
-    rated = counts.filter("t > 0").select(F.col("h").alias("e_h"), "w", "t", "c", _evidence(n[1] / (n[1] + n[0])).alias("evidence"))
-    first = windows.filter("label = 1").select("tid", "h").join(rated, F.col("h") == F.col("e_h")).groupBy("tid").agg(F.max(F.struct("evidence", "w", "c")).alias("b"))
-    first = first.groupBy(F.col("b.w").alias("w"), F.col("b.c").alias("c"), F.col("b.evidence").alias("e")).count().orderBy(F.desc("e"), "w").collect()  # a row a toxic text at most
+    # at first a toxic text stands with all its windows whose counts speak for it beyond chance; if no text has one, with that of most evidence
+    rated = stored(counts.filter("t > 0").select(F.col("h").alias("e_h"), "w", "t", "c", _evidence(n[1] / (n[1] + n[0])).alias("e")), "toxicity-rated")
     bar = math.log(max(1, counts.count())) + 2
-    sure = [r for r in first if r["e"] > bar]
-    positive = {r["w"]: r["count"] for r in sure or first[:20]}
+    sure = first = rated.filter(F.col("e") > bar).orderBy(F.desc("e"), "w").select("w", "t", "c").collect()
+    if not sure:
+        best = windows.filter("label = 1").select("tid", "h").join(rated, F.col("h") == F.col("e_h")).groupBy("tid").agg(F.max(F.struct("e", "w", "t", "c")).alias("b"))
+        first = best.select("b.*").distinct().orderBy(F.desc("e"), "w").limit(20).select("w", "t", "c").collect()
+    positive = {r["w"]: r["t"] for r in first}
     drawn = windows.filter("label = 0").groupBy("tid").agg(F.min_by("h", F.xxhash64("h", "tid")).alias("d_h")).select("d_h").distinct()
     drawn = counts.filter("c > 0").join(drawn, F.col("h") == F.col("d_h"), "left_semi").orderBy(F.xxhash64("h", F.lit(5))).select("w", "c").collect()  # a row a clean text at most
     negative = {r["w"]: r["c"] for r in drawn if r["w"] not in positive}
