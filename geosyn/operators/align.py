@@ -186,63 +186,78 @@ class QueryDriven:
     def delta(self, left, right) -> float:
         return sum(abs(self.error[q] + c) - abs(self.error[q]) for q, c in self.change(left, right).items())
 
-    def apply(self, left, right) -> None:
-        for q, c in self.change(left, right).items():
+    def apply(self, left, right) -> list[int]:
+        """Moves the errors; the cells in which the moved queries end."""
+        moved = self.change(left, right)
+        for q, c in moved.items():
             self.error[q] += c
+        at = list(moved)
+        ends = np.searchsorted(self.edges, np.r_[self.q_lo[at], self.q_hi[at]], "right") - 1
+        return np.unique(np.clip(ends, 0, len(self.edges) - 2)).tolist()
 
 
-def greedy_merge(edges: np.ndarray, m: int, objective) -> np.ndarray:
-    """Indices into ``edges`` of the m + 1 bounds that stay.
+def greedy_merge(edges: np.ndarray, m: int | list[int], objective) -> np.ndarray | dict[int, np.ndarray]:
+    """Indices into ``edges`` of the m + 1 bounds that stay; for a list of budgets, those of each, from one run.
 
     Adjacent ranges form a linked list over arrays; candidate joins wait in a heap with a version stamp each, and an entry whose stamp is old is
-    passed over. Ties go to the smaller left bound after rounding scores to nine places.
+    passed over. Ties go to the smaller left bound after rounding scores to nine places. A larger layout holds the bounds of every smaller one, so
+    one run passes through all budgets.
     """
     n = len(edges) - 1
-    if m < 1:
+    wanted = sorted({m} if isinstance(m, int) else set(m), reverse=True)
+    if wanted[-1] < 1:
         raise ValueError("a layout needs a bucket")
-    if m >= n:
-        return np.arange(n + 1)
-    state = objective.start(edges)
-    local = not isinstance(objective, QueryDriven)
-    cost = [objective.cost(s, edges[k], edges[k + 1]) for k, s in enumerate(state)] if local else None
-    end, left, right, stamp = list(range(1, n + 1)), list(range(-1, n - 1)), [*range(1, n), -1], [0] * n
-
-    def score(k: int) -> float:
-        r = right[k]
-        if local:
-            return objective.cost(objective.join(state[k], state[r]), edges[k], edges[end[r]]) - cost[k] - cost[r]
-        return objective.delta(state[k], state[r])
-
-    heap = [(round(score(k), 9), k, 0) for k in range(n - 1)]
-    heapq.heapify(heap)
-    alive = n
-    gone = [False] * n
-    while alive > m:
-        s, k, version = heapq.heappop(heap)
-        if gone[k] or stamp[k] != version or right[k] < 0:
-            continue
-        r = right[k]
-        if not local:
-            now = round(objective.delta(state[k], state[r]), 9)
-            if now > s:  # other merges moved the errors of its queries
-                stamp[k] += 1
-                heapq.heappush(heap, (now, k, stamp[k]))
+    found = {w: np.arange(n + 1) for w in wanted if w >= n}
+    if wanted[-1] < n:
+        state = objective.start(edges)
+        local = not isinstance(objective, QueryDriven)
+        cost = [objective.cost(s, edges[k], edges[k + 1]) for k, s in enumerate(state)] if local else None
+        end, left, right, stamp = list(range(1, n + 1)), list(range(-1, n - 1)), [*range(1, n), -1], [0] * n
+
+        def score(k: int) -> float:
+            r = right[k]
+            if local:
+                return objective.cost(objective.join(state[k], state[r]), edges[k], edges[end[r]]) - cost[k] - cost[r]
+            return objective.delta(state[k], state[r])
+
+        heap = [(round(score(k), 9), k, 0) for k in range(n - 1)]
+        heapq.heapify(heap)
+        alive = n
+        gone = [False] * n
+        of_cell = list(range(n))  # a cell's range, by path halving
+
+        def range_of(c: int) -> int:
+            while of_cell[c] != c:
+                of_cell[c] = of_cell[of_cell[c]]
+                c = of_cell[c]
+            return c
+
+        while alive > wanted[-1]:
+            _, k, version = heapq.heappop(heap)
+            if gone[k] or stamp[k] != version or right[k] < 0:
                 continue
-            objective.apply(state[k], state[r])
-        state[k] = objective.join(state[k], state[r])
-        end[k], gone[r] = end[r], True
-        if local:
-            cost[k] = objective.cost(state[k], edges[k], edges[end[k]])
-        right[k] = right[r]
-        if right[k] >= 0:
-            left[right[k]] = k
-        alive -= 1
-        for c in (left[k], k):
-            if c >= 0 and right[c] >= 0:
-                stamp[c] += 1
-                heapq.heappush(heap, (round(score(c), 9), c, stamp[c]))
-    keep = [k for k in range(n) if not gone[k]]
-    return np.array([*keep, n])
+            r = right[k]
+            moved = [] if local else objective.apply(state[k], state[r])
+            state[k] = objective.join(state[k], state[r])
+            end[k], gone[r], of_cell[r] = end[r], True, k
+            if local:
+                cost[k] = objective.cost(state[k], edges[k], edges[end[k]])
+            right[k] = right[r]
+            if right[k] >= 0:
+                left[right[k]] = k
+            alive -= 1
+            # the joined range's neighbours, and where the other ends of queries lie whose errors have moved
+            again = {left[k], k}
+            for c in moved:
+                x = range_of(c)
+                again |= {left[x], x}
+            for c in sorted(again):
+                if c >= 0 and right[c] >= 0:
+                    stamp[c] += 1
+                    heapq.heappush(heap, (round(score(c), 9), c, stamp[c]))
+            if alive in wanted:
+                found[alive] = np.array([*(c for c in range(n) if not gone[c]), n])
+    return found[m] if isinstance(m, int) else found
 
 
 def optimal_sse(edges: np.ndarray, density: np.ndarray, m: int) -> np.ndarray:

@@ -135,6 +135,63 @@ def cells_sql() -> str:
 CELLV = f"""{H8}, {cells_sql()}, s AS (SELECT c.ix, c.lo, c.hi, count(h.v) AS n, coalesce(sum(h.v / (h.hi - h.lo)), 0.0) AS d FROM c LEFT JOIN h ON h.lo < c.hi AND c.lo < h.hi WHERE c.hi IS NOT NULL GROUP BY 1, 2, 3)
     SELECT ix::INTEGER AS ix, {r('lo', 'lo')}, {r('hi', 'hi')}, {r('d', 'd')}, {r('d * (hi - lo)', 'v')}, n AS n_sources FROM s"""
 
+EDGES = "ed AS (SELECT b, row_number() OVER (ORDER BY b) - 1 AS i FROM (SELECT lo AS b FROM h UNION SELECT hi FROM h))"
+
+
+def steps(m, scored: str) -> str:
+    """lay(b_ix, lo, hi): bounds go one by one, the one of least score first, until m ranges are left. ``scored`` gives step, i, p, n, score of every inner bound i
+    between its neighbours p and n, from now(step, i, p, n). It recomputes each score in each step."""
+    return f"""st AS (SELECT 0 AS step, i FROM ed UNION ALL
+        SELECT step + 1, i FROM (SELECT step, i, first_value(i) OVER (ORDER BY round(score, 9) NULLS LAST, p) AS victim FROM (
+            WITH now AS (SELECT step, i, lag(i) OVER (ORDER BY i) AS p, lead(i) OVER (ORDER BY i) AS n FROM st) {scored}))
+        WHERE i <> victim AND step < (SELECT count(*) - 1 FROM ed) - {m}),
+        kept AS (SELECT b, row_number() OVER (ORDER BY b) - 1 AS k FROM st JOIN ed USING (i) WHERE step = (SELECT max(step) FROM st)),
+        lay AS (SELECT a.k::INTEGER AS b_ix, a.b AS lo, z.b AS hi FROM kept a JOIN kept z ON z.k = a.k + 1)"""
+
+
+BY_COST = """SELECT now.step, now.i, now.p, now.n, w.f - l.f - r.f AS score FROM now LEFT JOIN cost l ON l.ia = now.p AND l.ib = now.i LEFT JOIN cost r ON r.ia = now.i AND r.ib = now.n
+        LEFT JOIN cost w ON w.ia = now.p AND w.ib = now.n"""
+
+
+def data_driven(m=24, weight: float = 0.5, base: str = "target", scale: str = "none") -> str:
+    """lay by the weighted objective, from h: the cost of every range between two bounds, then one step at a time."""
+    over = "(least(s.hi, rg.hi) - greatest(s.lo, rg.lo))"
+    by = "(rg.hi - rg.lo)" if base == "target" else "(s.hi - s.lo)"
+    top = "/ (SELECT max(v / (hi - lo)) FROM h)" if scale == "max" else ""
+    return f"""{EDGES}, {skew(D1)}, src AS (SELECT lo, hi, v / (hi - lo) {top} AS d, 0.5::DOUBLE / (spread / (med + 1e-6::DOUBLE) + 1e-6::DOUBLE) + 1 AS shape FROM h JOIN sk USING (syn_id)),
+        rg AS (SELECT a.i AS ia, z.i AS ib, a.b AS lo, z.b AS hi FROM ed a JOIN ed z ON a.i < z.i),
+        met AS (SELECT ia, ib, d, {over} / {by} AS rho, shape, row_number() OVER (PARTITION BY ia, ib ORDER BY d) AS k, count(*) OVER (PARTITION BY ia, ib) AS c FROM rg JOIN src s ON s.lo < rg.hi AND rg.lo < s.hi),
+        cost AS (SELECT ia, ib, coalesce(f, 0.0) AS f FROM rg LEFT JOIN (SELECT ia, ib, {weight}::DOUBLE * sum({err('rho', 'shape')}) + {1 - weight}::DOUBLE * sum(d * (2 * k - c - 1)) AS f FROM met GROUP BY 1, 2) USING (ia, ib)),
+        {steps(m, BY_COST)}"""
+
+
+def voptimal(m=24) -> str:
+    cell = "c AS (SELECT a.i, a.b AS lo, z.b AS hi, coalesce(sum(h.v / (h.hi - h.lo)), 0.0) AS d FROM ed a JOIN ed z ON z.i = a.i + 1 LEFT JOIN h ON h.lo < z.b AND a.b < h.hi GROUP BY 1, 2, 3)"
+    return f"""{EDGES}, {cell}, cost AS (SELECT a.i AS ia, z.i AS ib, greatest(0.0::DOUBLE, sum((hi - lo) * d * d) - pow(sum((hi - lo) * d), 2) / sum(hi - lo)) AS f FROM ed a JOIN ed z ON a.i < z.i JOIN c ON c.i >= a.i AND c.i < z.i GROUP BY 1, 2),
+        {steps(m, BY_COST)}"""
+
+
+def query_driven(m=24, train: str = "q_id % 43 = 0") -> str:
+    """lay by the summed error of the training queries q; masses at bounds are those of the sources."""
+    mass = "ms AS (SELECT a.i, a.b, coalesce(sum(h.v * (least(h.hi, a.b) - h.lo) / (h.hi - h.lo)), 0.0) AS mass FROM ed a LEFT JOIN h ON h.lo < a.b GROUP BY 1, 2)"
+    ends = f"""tq AS (SELECT q_id, greatest(ylo, (SELECT min(b) FROM ed)) AS a, least(greatest(yhi, (SELECT min(b) FROM ed)), (SELECT max(b) FROM ed)) AS z FROM q WHERE {train}),
+        ends AS (SELECT q_id, -1 AS sign, least(a, (SELECT max(b) FROM ed)) AS x FROM tq UNION ALL SELECT q_id, 1, z FROM tq),
+        truth AS (SELECT q_id, sum(sign * val) AS t FROM (SELECT q_id, sign, l.mass + (r.mass - l.mass) * (x - l.b) / (r.b - l.b) AS val FROM ends JOIN ms l ON l.b <= x JOIN ms r ON r.i = l.i + 1 AND (x < r.b OR (x = r.b AND r.i = (SELECT max(i) FROM ed)))) GROUP BY 1)"""
+    # answers of the present layout, and of the layout without i for those ends that lie between p and n
+    scored = """, seg AS (SELECT l.i AS li, l.b AS lb, l.mass AS lm, r.b AS rb, r.mass AS rm FROM now JOIN ms l ON l.i = now.i JOIN ms r ON r.i = now.n),
+            here AS (SELECT q_id, sign, x, lm + (rm - lm) * (x - lb) / (rb - lb) AS val FROM ends JOIN seg ON lb <= x AND (x < rb OR (x = rb AND rb = (SELECT max(b) FROM ed)))),
+            err0 AS (SELECT q_id, sum(sign * val) - any_value(t) AS e FROM here JOIN truth USING (q_id) GROUP BY 1),
+            gap AS (SELECT now.step, now.i, now.p, now.n, l.b AS lb, l.mass AS lm, r.b AS rb, r.mass AS rm FROM now LEFT JOIN ms l ON l.i = now.p LEFT JOIN ms r ON r.i = now.n),
+            chg AS (SELECT gap.i, q_id, sum(sign * (lm + (rm - lm) * (x - lb) / (rb - lb) - val)) AS c FROM gap JOIN here ON x > lb AND x < rb GROUP BY 1, 2),
+            dl AS (SELECT chg.i, sum(abs(e + c) - abs(e)) AS f FROM chg JOIN err0 USING (q_id) GROUP BY 1)
+            SELECT gap.step, gap.i, gap.p, gap.n, CASE WHEN p IS NULL OR n IS NULL THEN NULL ELSE coalesce(f, 0.0) END AS score FROM gap LEFT JOIN dl USING (i)"""
+    return f"{EDGES}, {mass}, {ends}, {steps(m, scored)}"
+
+
+def layout_sql(lay_sql: str, more: str = "") -> str:
+    return f"{H8.replace('WITH ', 'WITH RECURSIVE ', 1)}{more}, {lay_sql}, {MERGED} SELECT b_ix, {r('lo', 'lo')}, {r('hi', 'hi')}, {r('v', 'v')} FROM mg"
+
+
 RATES = (1, 2, 5, 10, 15, 20, 30, 40, 50, 60, 80, 100)
 
 
@@ -322,3 +379,102 @@ SQL |= {
     "source_formats": f"{H8} SELECT kind, count(*) AS rows, sum(v)::BIGINT AS total FROM h CROSS JOIN (SELECT unnest(['parquet', 'orc', 'csv', 'json']) AS kind) GROUP BY 1",
     "file_paths": "SELECT 'orders.parquet' AS file, count(*) AS n FROM orders",
 }
+
+
+# --- layouts by recursion, and what follows from them -------------------------------------------------------------------
+
+
+def renamed(sql: str, suffix: str) -> str:
+    """The same common table expressions under names of their own, to have two layouts in one statement."""
+    import re
+
+    return re.sub(r"\b(h|ed|dn|ce|sk|src|rg|met|cost|st|now|kept|lay)\b(?!\()", lambda m: m[1] + suffix, sql)
+
+
+def margin(dim: str) -> str:
+    return f"h{dim} AS (SELECT syn_id, i{dim} AS ix, {dim}lo AS lo, {dim}hi AS hi, sum(v) AS v FROM g GROUP BY 1, 2, 3, 4)"
+
+
+GRID_DRIVEN = f"WITH RECURSIVE {pts(8)}, {hist2(16, 16)}, {margin('x')}, {margin('y')}, {renamed(data_driven(12), 'x')}, {renamed(data_driven(12), 'y')}, xl AS (SELECT * FROM layx), yl AS (SELECT * FROM layy), {MERGED2}"
+HITS = "least(m.xhi, q.xhi) - greatest(m.xlo, q.xlo)", "least(m.yhi, q.yhi) - greatest(m.ylo, q.ylo)"
+QUALITY1 = f"""{H8}, {lay(24)}, {MERGED}, {qs(200)}, {skew("(SELECT 1 AS k, v / (hi - lo) AS d FROM mg)", key='k')}, sh AS (SELECT 1.0::DOUBLE / (spread / (med + 0.01::DOUBLE) + 0.01::DOUBLE) + 1 AS shape FROM sk),
+        m AS (SELECT q_id, {QOVER} AS o, {QOVER} / (l.hi - l.lo) AS rho, l.v, shape FROM q JOIN mg l ON l.lo < q.yhi AND q.ylo < l.hi CROSS JOIN sh),
+        a AS (SELECT q_id, sum(v * rho) AS est, sum(o * ({err('rho', 'shape')})) / sum(o) AS err FROM m GROUP BY q_id), f AS (SELECT q.q_id, coalesce(est, 0.0) AS est, coalesce(err, 0.0) AS err FROM q LEFT JOIN a USING (q_id))"""
+
+
+def tree_sql() -> str:
+    """Two groups of four files, each merged on a uniform layout of its own; then both."""
+    group = "(SELECT * FROM h WHERE syn_id::INTEGER // 4 = {k})"
+    merged = MERGED.removeprefix("mg AS ")
+    parts = [f"{lay(24, group.format(k=k), name)}, mg{k} AS {merged.replace('LEFT JOIN h ON', f'LEFT JOIN {group.format(k=k)} h ON').replace('FROM lay l', f'FROM {name} l')}" for k, name in enumerate(("la", "lb"))]
+    both = "t AS (SELECT 'a' AS syn_id, lo, hi, v FROM mg0 UNION ALL SELECT 'b', lo, hi, v FROM mg1)"
+    return f"{H8}, {', '.join(parts)}, {both}, {lay(24, 't')}, {MERGED.replace('LEFT JOIN h ON', 'LEFT JOIN t h ON')} SELECT b_ix, {r('lo', 'lo', 8)}, {r('hi', 'hi', 8)}, {r('v', 'v', 8)} FROM mg"
+
+
+def lloyd_rounds(k: int, rounds: int) -> str:
+    """The k heaviest cells as seeds, then rounds of nearest centre and weighted mean; a centre without points stays."""
+    out = [f"c0 AS (SELECT row_number() OVER (ORDER BY v DESC, x, y) - 1 AS c, x AS cx, y AS cy FROM t QUALIFY c < {k})"]
+    near = "SELECT c.c, t.x, t.y, t.v, row_number() OVER (PARTITION BY syn_id, ix, iy ORDER BY pow(x - cx, 2) + pow(y - cy, 2), c.c) AS rn FROM t CROSS JOIN c{j} c"
+    for j in range(rounds):
+        out.append(f"s{j} AS (SELECT c, sum(v * x) / sum(v) AS x, sum(v * y) / sum(v) AS y FROM ({near.format(j=j)}) WHERE rn = 1 GROUP BY c), c{j + 1} AS (SELECT c0.c, coalesce(s.x, c0.cx) AS cx, coalesce(s.y, c0.cy) AS cy FROM c{j} c0 LEFT JOIN s{j} s USING (c))")
+    return f"WITH {pts(4)}, {hist2(12, 12)}, t AS (SELECT syn_id, ix, iy, (xlo + xhi) / 2 AS x, (ylo + yhi) / 2 AS y, v FROM g), {', '.join(out)} SELECT c::INTEGER AS c, {r('sum(v * x) / sum(v)', 'x', 3)}, {r('sum(v * y) / sum(v)', 'y', 3)}, sum(v)::BIGINT AS w FROM ({near.format(j=rounds)}) WHERE rn = 1 GROUP BY c"
+
+
+def haar_basis(c: str, at_: str, n: int) -> str:
+    """Value at a place of the orthonormal Haar function c on n places."""
+    j = f"floor(log2({c}))::INTEGER"
+    width = f"({n} / pow(2, {j}))"
+    inside = f"({at_} - ({c} - pow(2, {j})) * {width})"
+    return f"CASE WHEN {c} = 0 THEN 1 / sqrt({n}::DOUBLE) WHEN {inside} < 0 OR {inside} >= {width} THEN 0.0 WHEN {inside} < {width} / 2 THEN sqrt(pow(2, {j}) / {n}) ELSE -sqrt(pow(2, {j}) / {n}) END"
+
+
+def haar2(n: int) -> str:
+    """w(syn_id, cx, cy, coef, rn) from g(syn_id, ix, iy, v): products of basis functions, in order of size."""
+    return f"""hb AS (SELECT c.range AS c, p.range AS p, {haar_basis('c.range', 'p.range', n)} AS f FROM range({n}) c, range({n}) p),
+        w0 AS (SELECT syn_id, bx.c AS cx, byy.c AS cy, sum(v * bx.f * byy.f) AS coef FROM g JOIN hb bx ON bx.p = ix JOIN hb byy ON byy.p = iy GROUP BY 1, 2, 3),
+        w AS (SELECT *, row_number() OVER (PARTITION BY syn_id ORDER BY round(abs(coef), 9) DESC, cx, cy) AS rn FROM w0 WHERE abs(coef) > 1e-12)"""
+
+
+def regrid_sql() -> str:
+    cw, ch, tw, th = 740.0 / 8, 540.0 / 8, 740.0 / 5, 540.0 / 6
+    ow = f"(least((ix + 1) * {cw!r}::DOUBLE, (jx + 1) * {tw!r}::DOUBLE) - greatest(ix * {cw!r}::DOUBLE, jx * {tw!r}::DOUBLE))"
+    oh = f"(least((iy + 1) * {ch!r}::DOUBLE, (jy + 1) * {th!r}::DOUBLE) - greatest(iy * {ch!r}::DOUBLE, jy * {th!r}::DOUBLE))"
+    return f"""WITH {GC}, m AS (SELECT ix, iy, sum(c) AS c, sum(o) AS o, sum(h) AS h, sum(v) AS v FROM g GROUP BY 1, 2),
+        t AS (SELECT m.*, jx.range::INTEGER AS jx, jy.range::INTEGER AS jy FROM m, range(5) jx, range(6) jy)
+        SELECT jx AS ix, jy AS iy, {r(f'sum(c * {ow} * {oh}) / {cw * ch!r}', 'c')}, {r(f'sum(o * {ow} * {oh}) / {tw * th!r}', 'o')}, {r(f'sum(h * {oh} / {ch!r} * {ow} / {tw!r})', 'h')}, {r(f'sum(v * {ow} / {cw!r} * {oh} / {th!r})', 'v')}
+        FROM t WHERE {ow} > 1e-9 AND {oh} > 1e-9 GROUP BY 1, 2"""
+
+
+def layout_error(name: str, lay_sql: str) -> str:
+    w = "(least(c.hi, l.hi) - greatest(c.lo, l.lo))"
+    return f"""(WITH RECURSIVE {pts('type')}, {hist(12)}, {lay_sql}, {cells_sql()}, s AS (SELECT c.lo, c.hi, coalesce(sum(h.v / (h.hi - h.lo)), 0.0) AS d FROM c LEFT JOIN h ON h.lo < c.hi AND c.lo < h.hi WHERE c.hi IS NOT NULL GROUP BY 1, 2),
+        se AS (SELECT l.b_ix, sum({w} * d * d) - pow(sum({w} * d), 2) / sum({w}) AS sse FROM s c JOIN lay l ON c.lo < l.hi AND l.lo < c.hi GROUP BY 1) SELECT '{name}' AS layout, {r('sum(sse)', 'sse', 2)} FROM se)"""
+
+
+SQL |= {name: layout_sql(data_driven(24, *args)) for name, args in {
+    "combine_data_driven": (), "combine_align_only": (1.0,), "combine_density_only": (0.0,), "combine_25": (0.25,), "combine_75": (0.75,), "combine_source_overlap": (0.5, "source"), "combine_scaled_density": (0.5, "target", "max"),
+}.items()}
+SQL |= {
+    "combine_voptimal": layout_sql(voptimal()),
+    "combine_query_driven": layout_sql(query_driven(), ", " + qs(430)),
+    "combine_incremental": tree_sql(),
+    "combine_grid": f"{GRID_DRIVEN} SELECT ix, iy, {r('xlo', 'xlo')}, {r('xhi', 'xhi')}, {r('ylo', 'ylo')}, {r('yhi', 'yhi')}, {r('v', 'v')} FROM mg",
+    "range_quality_2d": f"""{GRID_DRIVEN}, {qs(100)}, {skew("(SELECT 1 AS k, v / ((xhi - xlo) * (yhi - ylo)) AS d FROM mg)", key='k')}, sh AS (SELECT 1.0::DOUBLE / (spread / (med + 0.01::DOUBLE) + 0.01::DOUBLE) + 1 AS shape FROM sk),
+        t AS (SELECT q_id, ({HITS[0]}) * ({HITS[1]}) AS o, (({HITS[0]}) / (m.xhi - m.xlo)) * (({HITS[1]}) / (m.yhi - m.ylo)) AS rho, m.v, shape FROM q JOIN mg m ON m.xlo < q.xhi AND q.xlo < m.xhi AND m.ylo < q.yhi AND q.ylo < m.yhi CROSS JOIN sh),
+        a AS (SELECT q_id, sum(v * rho) AS est, sum(o * ({err('rho', 'shape')})) / sum(o) AS err FROM t GROUP BY q_id) SELECT q.q_id, {r('coalesce(est, 0.0)', 'est')}, {r('coalesce(err, 0.0)', 'err')} FROM q LEFT JOIN a USING (q_id)""",
+    "calibration_deciles": f"""{QUALITY1}, {EXACT1}, n AS (SELECT ntile(10) OVER (ORDER BY round(err, 6), q_id) AS decile, round(err, 6) AS err, abs(est - exact) / greatest(exact, 1) AS obs FROM f JOIN ex USING (q_id))
+        SELECT decile::INTEGER AS decile, count(*) AS n, {r('avg(err)', 'predicted', 3)}, {r('avg(obs)', 'observed', 3)} FROM n GROUP BY 1""",
+    "objective_parts": f"""{H8}, {lay(24)}, {skew(D1)}, src AS (SELECT lo, hi, v / (hi - lo) AS d, 1.0::DOUBLE / (spread / (med + 0.01::DOUBLE) + 0.01::DOUBLE) + 1 AS shape FROM h JOIN sk USING (syn_id)),
+        met AS (SELECT b_ix, d, (least(s.hi, l.hi) - greatest(s.lo, l.lo)) / (l.hi - l.lo) AS rho, shape, row_number() OVER (PARTITION BY b_ix ORDER BY d) AS k, count(*) OVER (PARTITION BY b_ix) AS c FROM lay l JOIN src s ON s.lo < l.hi AND l.lo < s.hi),
+        f AS (SELECT sum({err('rho', 'shape')}) AS x, sum(d * (2 * k - c - 1)) AS y FROM met) SELECT {r('x', 'x', 3)}, {r('y', 'y', 3)}, {r('0.5 * x + 0.5 * y', 'objective', 3)} FROM f""",
+    "geom_regrid": regrid_sql(),
+    "cluster_lloyd": lloyd_rounds(4, 5),
+    "wavelet_build": f"WITH {pts(4)}, {hist2(16, 16)}, {haar2(16)} SELECT syn_id, cx::INTEGER AS cx, cy::INTEGER AS cy, {r('coef', 'coef')} FROM w WHERE rn <= 32",
+    "wavelet_merge": f"""WITH {pts(4)}, g AS (SELECT file_id AS syn_id, greatest(0, least(floor(y / 31.25::DOUBLE), 15))::INTEGER AS ix, count(*) AS v FROM p GROUP BY 1, 2), hb AS (SELECT c.range AS c, p.range AS p, {haar_basis('c.range', 'p.range', 16)} AS f FROM range(16) c, range(16) p),
+        w AS (SELECT c, sum(v * f) AS coef FROM g JOIN hb ON hb.p = ix GROUP BY 1) SELECT c::INTEGER AS cx, 0 AS cy, {r('coef', 'coef')} FROM w WHERE abs(coef) > 1e-12 ORDER BY round(abs(coef), 9) DESC, c LIMIT 12""",
+    "density_led_layout": layout_error("density_only", data_driven(4, 0.0)) + " UNION ALL " + layout_error("uniform", lay(4)),
+    "space_by_type": " UNION ALL ".join(f"(WITH {ctes} SELECT '{kind}' AS kind, count(*) AS rows, count(*) * {8 * per} AS bytes FROM {src})" for kind, ctes, src, per in (
+        ("count_2d", f"{pts(8)}, {hist2(16, 16)}", "g", 1), ("count_1d", f"{pts(8)}, {hist()}", "h", 1), ("geometric", GC, "g", 4),
+        ("sketch", rect("click"), "(SELECT DISTINCT file_id FROM bx) CROSS JOIN range(32)", 1), ("sample", f"{pts(8)}, {UNI}", "un WHERE rn <= 50", 2),
+    )),
+}

@@ -250,7 +250,7 @@ def combine_incremental(s: Spark, d: str) -> DataFrame:
     """A merged histogram is a source itself: half the files, then the result with the rest."""
     from geosyn.plans.combine import combine_tree
 
-    return rounded(combine_tree(_hist(s, d), 24, "uniform", fan_in=4).hist)
+    return rounded(combine_tree(_hist(s, d), 24, "uniform", fan_in=4).hist, 8)
 
 
 def objective_parts(s: Spark, d: str) -> DataFrame:
