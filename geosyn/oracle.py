@@ -478,3 +478,42 @@ SQL |= {
         ("sketch", rect("click"), "(SELECT DISTINCT file_id FROM bx) CROSS JOIN range(32)", 1), ("sample", f"{pts(8)}, {UNI}", "un WHERE rn <= 50", 2),
     )),
 }
+
+
+def grid_baselines(panel: bool = False) -> str:
+    """Uniform and random layouts of both axes at twelve rates, their merged grids, and the answers of 200 queries; the files' own cells for the unmerged search."""
+    axes = []
+    for d in "xy":
+        axes.append(f"""n{d} AS (SELECT count(*) - 1 AS n, min(b) AS a, max(b) AS z FROM (SELECT {d}lo AS b FROM g UNION SELECT {d}hi FROM g)),
+        m{d} AS (SELECT kind, seed, pct, greatest(1, ceil(n * pct / 100.0::DOUBLE - 1e-9::DOUBLE))::INTEGER AS m, a, z FROM n{d} CROSS JOIN runs CROSS JOIN (SELECT unnest({list(RATES)}) AS pct)),
+        k{d} AS (SELECT kind, seed, pct, z, CASE WHEN kind = 'uniform' THEN a + k * ((z - a) / m) ELSE a + (z - a) * u END AS c FROM m{d} JOIN lcg ON k < m AND (lcg.seed = m{d}.seed) WHERE k > 0
+              UNION ALL SELECT kind, seed, pct, z, a FROM m{d}),
+        {d}l AS (SELECT kind, seed, pct, row_number() OVER w - 1 AS b_ix, c AS lo, coalesce(lead(c) OVER w, z) AS hi FROM k{d} WINDOW w AS (PARTITION BY kind, seed, pct ORDER BY c))""".replace("SELECT kind, seed, pct, z, CASE", f"SELECT m{d}.kind, m{d}.seed, m{d}.pct, z, CASE"))
+    share = lambda d: f"((least(g.{d}hi, {d}l.hi) - greatest(g.{d}lo, {d}l.lo)) / (g.{d}hi - g.{d}lo))"
+    hit = lambda d, t: f"((least({t}.hi, q.{d}hi) - greatest({t}.lo, q.{d}lo)) / ({t}.hi - {t}.lo))"
+    own = lambda d: f"((least(g.{d}hi, q.{d}hi) - greatest(g.{d}lo, q.{d}lo)) / (g.{d}hi - g.{d}lo))"
+    same_run = "USING (kind, seed, pct)"
+    runs = "runs AS (SELECT 'uniform' AS kind, 0 AS seed" + (")" if panel else " UNION ALL SELECT 'random', range::INTEGER FROM range(10))")
+    gap = "gap AS (SELECT q_id, kind, seed, pct, coalesce(est, 0.0) AS est, exact FROM ex CROSS JOIN (SELECT DISTINCT kind, seed, pct FROM mx) LEFT JOIN ans USING (q_id, kind, seed, pct))"
+    err_ = "avg(abs(est - exact) / greatest(exact, 1)) AS are, avg(abs(est - exact)) AS abs, count(*) FILTER (exact = 0) AS n_zero"
+    cte = f"""WITH RECURSIVE {pts(8)}, {hist2(12, 12)}, {qs(200)}, {runs},
+        lcg AS (SELECT range::INTEGER AS seed, 0 AS k, ((range * 7919 + 12345) % 2147483647)::BIGINT AS s, 0.0::DOUBLE AS u FROM range(10)
+                UNION ALL SELECT seed, k + 1, (s * 48271 + 11) % 2147483647, ((s * 48271 + 11) % 2147483647) / 2147483647.0::DOUBLE FROM lcg WHERE k < 400),
+        {', '.join(axes)},
+        mg AS (SELECT xl.kind, xl.seed, xl.pct, xl.b_ix AS ix, yl.b_ix AS iy, sum(g.v * {share('x')} * {share('y')}) AS v FROM g JOIN xl ON g.xlo < xl.hi AND xl.lo < g.xhi JOIN yl ON g.ylo < yl.hi AND yl.lo < g.yhi AND xl.kind = yl.kind AND xl.seed = yl.seed AND xl.pct = yl.pct GROUP BY 1, 2, 3, 4, 5),
+        hx AS (SELECT q_id, kind, seed, pct, b_ix AS ix, {hit('x', 't')} AS sx FROM q JOIN xl t ON t.lo < q.xhi AND q.xlo < t.hi), hy AS (SELECT q_id, kind, seed, pct, b_ix AS iy, {hit('y', 't')} AS sy FROM q JOIN yl t ON t.lo < q.yhi AND q.ylo < t.hi),
+        ans AS (SELECT q_id, kind, seed, pct, sum(v * sx * sy) AS est FROM mg JOIN hx USING (kind, seed, pct, ix) JOIN hy USING (q_id, kind, seed, pct, iy) GROUP BY 1, 2, 3, 4),
+        ex AS (SELECT q_id, count(p.y) AS exact FROM q LEFT JOIN p ON p.x >= q.xlo AND p.x < q.xhi AND p.y >= q.ylo AND p.y < q.yhi GROUP BY 1), {gap},
+        acc AS (SELECT kind, seed, pct, {err_} FROM gap GROUP BY 1, 2, 3), sz AS (SELECT kind, seed, pct, mx.m AS mx, my.m AS my FROM mx JOIN my {same_run})"""
+    cols = f"{r('avg(are)', 'are', 3)}, {r('avg(abs)', 'abs', 3)}, max(n_zero) AS n_zero"
+    if panel:
+        place = lambda c, d: f"greatest(0, least((SELECT count(*) FROM {d}l l WHERE l.kind = sz.kind AND l.seed = sz.seed AND l.pct = sz.pct AND l.lo <= {c}) - 1, m{d} - 1))"
+        return f"""{cte}, pl AS (SELECT kind, seed, pct, {place('p.x', 'x')} AS ix, {place('p.y', 'y')} AS iy FROM sz CROSS JOIN p), cnt AS (SELECT kind, seed, pct, ix, iy, count(*) AS exact FROM pl GROUP BY 1, 2, 3, 4, 5),
+        rc AS (SELECT kind, seed, pct, sum(abs(coalesce(v, 0.0) - coalesce(exact, 0))) AS gap FROM mg FULL JOIN cnt USING (kind, seed, pct, ix, iy) GROUP BY 1, 2, 3)
+        SELECT kind AS strategy, pct::INTEGER AS pct, max(mx)::INTEGER AS mx, max(my)::INTEGER AS my, {cols}, {r('avg(gap / (mx * my))', 'hist_abs', 3)} FROM acc JOIN sz {same_run} JOIN rc {same_run} GROUP BY 1, 2"""
+    return f"""{cte}, un AS (SELECT q_id, sum(g.v * {own('x')} * {own('y')}) AS est FROM q JOIN g ON g.xlo < q.xhi AND q.xlo < g.xhi AND g.ylo < q.yhi AND q.ylo < g.yhi GROUP BY 1)
+        SELECT kind AS strategy, pct::INTEGER AS pct, max(mx)::INTEGER AS mx, max(my)::INTEGER AS my, {cols} FROM acc JOIN sz {same_run} GROUP BY 1, 2
+        UNION ALL SELECT 'unmerged', 100, any_value(nx.n)::INTEGER, any_value(ny.n)::INTEGER, {r('avg(abs(coalesce(est, 0.0) - exact) / greatest(exact, 1))', 'are', 3)}, {r('avg(abs(coalesce(est, 0.0) - exact))', 'abs', 3)}, count(*) FILTER (exact = 0) FROM ex LEFT JOIN un USING (q_id) CROSS JOIN nx CROSS JOIN ny"""
+
+
+SQL |= {"accuracy_grid_baselines": grid_baselines(), "accuracy_grid_uniform_panel": grid_baselines(True)}

@@ -60,25 +60,6 @@ def _answers(hist: DataFrame, layout: DataFrame, queries: DataFrame) -> DataFram
     return queries.select("q_id").join(got, "q_id", "left").na.fill(0.0, ["est"])
 
 
-def accuracy_2d(hist: DataFrame, points: DataFrame, queries: DataFrame, strategies: list[str], rates: list[float], runs: int = 10) -> DataFrame:
-    """The same on grids: each axis gets its share of cells at the rate. strategy, pct, mx, my, are, abs."""
-    hist, queries = stored(hist, "exp2-hist"), stored(queries, "exp2-queries")
-    exact = stored(es.range_exact(points, queries), "exp2-exact")
-    margins = {d: stored(hi.marginal(hist, d), "exp2-margin") for d in "xy"}
-    n = {d: margins[d].select(F.explode(F.array("lo", "hi")).alias("b")).distinct().count() - 1 for d in "xy"}
-    rows = []
-    for name in strategies:
-        for rate in rates:
-            m = {d: al.merging_budget(n[d], rate) for d in "xy"}
-            got = []
-            for seed in range(runs) if name == "random" else (0,):
-                lay = {d: stored(al.align(margins[d], m[d], name, seed=seed), "exp2-layout") for d in "xy"}
-                grid = stored(re_.merge2d(hist, lay["x"], lay["y"]), "exp2-grid")
-                got.append(me.accuracy(es.range_est_sat(grid, lay["x"], lay["y"], queries).join(exact, "q_id")).first())
-            rows.append((name, round(rate * 100), m["x"], m["y"], sum(g["are"] for g in got) / len(got), sum(g["abs"] for g in got) / len(got)))
-    return hist.sparkSession.createDataFrame(rows, "strategy string, pct int, mx int, my int, are double, abs double")
-
-
 def ingest_overhead(spark: SparkSession, points: DataFrame, boxes: DataFrame, res: int = 128, levels: int = 8, instances: int = 8) -> DataFrame:
     """kind, bytes, overhead_pct: writing the raw files alone against writing them and one kind of summary."""
     from geosyn.operators import sample as sa

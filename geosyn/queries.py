@@ -446,12 +446,39 @@ def accuracy_ablation(s: Spark, d: str) -> DataFrame:
     return rounded(_answers(s, d, ["align_only", "density_only", "combine25", "combine50", "combine75", "query_driven", "uniform", "unmerged"], [0.25], q, wl.q_train(q)))
 
 
-def accuracy_grid(s: Spark, d: str) -> DataFrame:
-    """2D range counts: each axis aligned on its own, data-driven against the baselines."""
-    from geosyn.plans.experiments import accuracy_2d
+def _grid_accuracy(s: Spark, d: str, queries: DataFrame, strategies: list[str], rates, **more) -> DataFrame:
+    from geosyn.plans.grids import accuracy
 
     p = wl.pts_events(s, d, 8)
-    return rounded(accuracy_2d(hi.hist2d(p, (12, 12)), p, wl.q_uniform(s, 100), ["data_driven", "uniform", "random"], [0.1], runs=2))
+    return rounded(accuracy(hi.hist2d(p, (12, 12)), p, queries, strategies, [r / 100 for r in rates], **more), 3)
+
+
+def accuracy_grid(s: Spark, d: str) -> DataFrame:
+    """2D range counts at twelve merging rates: each axis aligned on its own, data-driven against the three baselines and the unmerged search."""
+    return _grid_accuracy(s, d, wl.q_uniform(s, 200), ["data_driven", "align_only", "voptimal", "uniform", "random", "unmerged"], RATES)
+
+
+def accuracy_grid_baselines(s: Spark, d: str) -> DataFrame:
+    """The rows of accuracy_grid that need no merging loop: uniform, the mean of ten random runs, unmerged."""
+    return _grid_accuracy(s, d, wl.q_uniform(s, 200), ["uniform", "random", "unmerged"], RATES)
+
+
+def accuracy_grid_hot(s: Spark, d: str) -> DataFrame:
+    """A hot region: the query-driven layout learns each axis from the training queries' ends on it."""
+    q = wl.q_hot(s, 430)
+    return _grid_accuracy(s, d, q, ["query_driven", "data_driven", "voptimal", "uniform", "random", "unmerged"], RATES, training=wl.q_train(q))
+
+
+def accuracy_grid_ablation(s: Spark, d: str) -> DataFrame:
+    """All objectives at two rates, with the error of the merged histogram itself beside that of its answers."""
+    q = wl.q_uniform(s, 200)
+    names = ["align_only", "density_only", "combine25", "combine50", "combine75", "source_overlap", "scaled_density", "query_driven", "uniform"]
+    return _grid_accuracy(s, d, q, [*names, "unmerged"], (10, 25), training=wl.q_train(q), panel=True)
+
+
+def accuracy_grid_uniform_panel(s: Spark, d: str) -> DataFrame:
+    """The uniform rows of the ablation, at all rates."""
+    return _grid_accuracy(s, d, wl.q_uniform(s, 200), ["uniform"], RATES, panel=True)
 
 
 def merge_error_hist(s: Spark, d: str) -> DataFrame:
