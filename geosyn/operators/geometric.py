@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from geosyn.operators.rangejoin import box_join
+from geosyn.operators.rangejoin import box_join, interval_join
 
 
 def geom_hist(boxes: DataFrame, domain: tuple[float, float, float, float], res: tuple[int, int]) -> DataFrame:
@@ -62,31 +62,53 @@ def regrid_geom(hist: DataFrame, src: tuple[float, float, float, float, int, int
     return merge_geom(per)
 
 
-def combine_geom(geoms: DataFrame, covered: DataFrame, domain: tuple[float, float, float, float], res: int, regions: int) -> tuple[DataFrame, list[tuple[float, float, int]]]:
-    """Merged geometric histograms of ``regions`` adjacent regions along x, with cells per region in proportion to the data they cover.
+def combine_geom(geoms: DataFrame, covered: DataFrame, domain: tuple[float, float, float, float], res: int, regions: int, strategy: str = "data_driven") -> DataFrame:
+    """Merged geometric histograms of ``regions`` adjacent regions along x, with columns per region in proportion to the data they cover.
 
     covered: file ranges (syn_id, lo, hi, n_items). Cells of the covered domains are merged by the count-histogram alignment, and every
-    region is rebuilt on a uniform grid of its own. Returns region, ix, iy, c, o, h, v and the regions' (x0, x1, columns).
+    region is rebuilt on a uniform grid of its own; rows of cells stay those of the sources. Returns region, ix, iy, xlo, xhi, c, o, h, v.
     """
     from geosyn.operators.align import align
-
-    hist = covered.select("syn_id", F.lit(0).alias("ix"), "lo", "hi", F.col("n_items").alias("v"))
-    layout = align(hist, regions).orderBy("lo").collect()  # regions rows
-    share = []
-    ranges = covered.select("lo", "hi", "n_items")
-    for b in layout:
-        over = F.greatest(F.lit(0.0), F.least("hi", F.lit(b["hi"])) - F.greatest("lo", F.lit(b["lo"])))
-        share.append(ranges.agg(F.coalesce(F.sum(F.col("n_items") * over / (F.col("hi") - F.col("lo"))), F.lit(0.0))).first()[0])
-    total = sum(share) or 1.0
-    merged = merge_geom(geoms)
-    x0, x1, y0, y1 = domain
-    out, spec = None, []
-    for k, (b, s) in enumerate(zip(layout, share)):
-        columns = max(1, round(res * s / total))
-        spec.append((b["lo"], b["hi"], columns))
-        part = regrid_geom(merged, (x0, x1, y0, y1, res, res), (b["lo"], b["hi"], y0, y1, columns, res)).select(F.lit(k).alias("region"), "ix", "iy", "c", "o", "h", "v")
-        out = part if out is None else out.unionByName(part)
-    return out, spec
+    from geosyn.storage import stored
+
+    x0, x1, _, _ = domain
+    cw = (x1 - x0) / res
+    files = covered.select("syn_id", F.lit(0).alias("ix"), "lo", "hi", F.col("n_items").alias("v"))
+    layout = stored(align(files, regions, strategy).select(F.col("b_ix").alias("region"), F.col("lo").alias("r_lo"), F.col("hi").alias("r_hi")), "regions")
+    width = covered.agg(F.avg(F.col("hi") - F.col("lo"))).first()[0] or 1.0
+    over = F.least("hi", "r_hi") - F.greatest("lo", "r_lo")
+    share = interval_join(files, layout, width, ("lo", "hi"), ("r_lo", "r_hi")).groupBy(F.col("region").alias("s_region")).agg(F.sum(F.col("v") * over / (F.col("hi") - F.col("lo"))).alias("share"))
+    total = share.agg(F.sum("share").alias("total"))
+    sized = layout.join(share, F.col("region") == F.col("s_region"), "left").join(F.broadcast(total))  # regions rows and one
+    sized = sized.withColumn("columns", F.greatest(F.lit(1), F.round(F.coalesce(res * F.col("share") / F.col("total"), F.lit(0.0))).cast("int")))
+    step = (F.col("r_hi") - F.col("r_lo")) / F.col("columns")
+    cols = sized.withColumn("col", F.explode(F.sequence(F.lit(0), F.col("columns") - 1))).select("region", "col", (F.col("r_lo") + F.col("col") * step).alias("xlo"), (F.col("r_lo") + (F.col("col") + 1) * step).alias("xhi"))
+    src = geoms.sparkSession.range(res).select(F.col("id").cast("int").alias("ix"), (F.lit(x0) + F.col("id") * cw).alias("s_lo"), (F.lit(x0) + (F.col("id") + 1) * cw).alias("s_hi"))
+    met = interval_join(src, cols, cw, ("s_lo", "s_hi"), ("xlo", "xhi")).withColumn("ow", F.least("s_hi", "xhi") - F.greatest("s_lo", "xlo"))
+    part, whole = F.col("ow") / cw, F.col("ow") / (F.col("xhi") - F.col("xlo"))
+    per = merge_geom(geoms).join(met, "ix").groupBy("region", F.col("col").alias("t_ix"), "iy", "xlo", "xhi")
+    sums = per.agg(F.sum(F.col("c") * part).alias("c"), F.sum(F.col("o") * whole).alias("o"), F.sum(F.col("h") * whole).alias("h"), F.sum(F.col("v") * part).alias("v"))
+    return sums.withColumnRenamed("t_ix", "ix").select("region", "ix", "iy", "xlo", "xhi", "c", "o", "h", "v")
+
+
+def covered_ranges(boxes: DataFrame) -> DataFrame:
+    """syn_id, lo, hi, n_items of each file along x."""
+    return boxes.groupBy(F.col("file_id").alias("syn_id")).agg(F.min("xlo").alias("lo"), F.max("xhi").alias("hi"), F.count(F.lit(1)).alias("n_items"))
+
+
+def join_est_regions(a: DataFrame, b: DataFrame) -> DataFrame:
+    """Estimated pairs of overlapping boxes for every pair of regions of two combined histograms: region_a, region_b, est.
+
+    The columns of the two sides differ, so both are cut to the pieces of their overlay: corners and vertical edges shrink with a piece, shares and
+    horizontal edges over the width do not. One equi-join on rows and bins of x.
+    """
+    width = a.agg(F.avg(F.col("xhi") - F.col("xlo"))).first()[0] or 1.0
+    r = b.select("iy", F.col("region").alias("region_b"), F.col("xlo").alias("b_lo"), F.col("xhi").alias("b_hi"), *[F.col(s).alias(s + "2") for s in "cohv"])
+    met = interval_join(a.withColumnRenamed("region", "region_a"), r, width, ("xlo", "xhi"), ("b_lo", "b_hi"), on=("iy",))
+    piece = F.least("xhi", "b_hi") - F.greatest("xlo", "b_lo")
+    pa, pb = piece / (F.col("xhi") - F.col("xlo")), piece / (F.col("b_hi") - F.col("b_lo"))
+    one = (F.col("c") * pa * F.col("o2") + F.col("o") * F.col("c2") * pb + F.col("h") * F.col("v2") * pb + F.col("v") * pa * F.col("h2")) / 4.0
+    return met.groupBy("region_a", "region_b").agg(F.sum(one).alias("est"))
 
 
 def join_exact(a: DataFrame, b: DataFrame, cell: tuple[float, float]) -> DataFrame:

@@ -517,3 +517,48 @@ def grid_baselines(panel: bool = False) -> str:
 
 
 SQL |= {"accuracy_grid_baselines": grid_baselines(), "accuracy_grid_uniform_panel": grid_baselines(True)}
+
+
+def regions_sql(kind: str, res: int, n: str, regions: int = 5) -> str:
+    """rg{n}(region, ix, iy, xlo, xhi, c, o, h, v): regions from the recursive layout of the files' ranges, then the sources' cells cut to the regions' columns."""
+    cw = 740.0 / res
+    ow = f"(least((m.ix + 1) * {cw!r}::DOUBLE, t.xhi) - greatest(m.ix * {cw!r}::DOUBLE, t.xlo))"
+    files = renamed(f"h AS (SELECT file_id AS syn_id, 0 AS ix, min(xlo) AS lo, max(xhi) AS hi, count(*) AS v FROM b{n} GROUP BY 1), {data_driven(regions)}", n).replace(f"b{n}{n}", f"b{n}")
+    return f"""{geom(kind, res, res, f'g{n}', f'b{n}')}, {files},
+        sh{n} AS (SELECT l.b_ix, any_value(l.lo) AS lo, any_value(l.hi) AS hi, coalesce(sum(f.v * (least(f.hi, l.hi) - greatest(f.lo, l.lo)) / (f.hi - f.lo)), 0.0) AS share FROM lay{n} l LEFT JOIN h{n} f ON f.lo < l.hi AND l.lo < f.hi GROUP BY 1),
+        wd{n} AS (SELECT b_ix, lo, hi, greatest(1, round({res} * share / (SELECT sum(share) FROM sh{n})))::INTEGER AS n FROM sh{n}),
+        t{n} AS (SELECT b_ix AS region, k AS ix, lo + k * ((hi - lo) / n) AS xlo, lo + (k + 1) * ((hi - lo) / n) AS xhi FROM (SELECT *, unnest(range(n)) AS k FROM wd{n})),
+        m{n} AS (SELECT ix, iy, sum(c) AS c, sum(o) AS o, sum(h) AS h, sum(v) AS v FROM g{n} GROUP BY 1, 2),
+        rg_{n} AS (SELECT region, t.ix, iy, xlo, xhi, sum(c * {ow} / {cw!r}) AS c, sum(o * {ow} / (xhi - xlo)) AS o, sum(h * {ow} / (xhi - xlo)) AS h, sum(v * {ow} / {cw!r}) AS v
+              FROM m{n} m JOIN t{n} t ON m.ix * {cw!r}::DOUBLE < t.xhi AND t.xlo < (m.ix + 1) * {cw!r}::DOUBLE GROUP BY 1, 2, 3, 4, 5)"""
+
+
+PIECE = "(least(a.xhi, b.xhi) - greatest(a.xlo, b.xlo))"
+PAIR = f"(a.c * {PIECE} / (a.xhi - a.xlo) * b.o + a.o * b.c * {PIECE} / (b.xhi - b.xlo) + a.h * b.v * {PIECE} / (b.xhi - b.xlo) + a.v * {PIECE} / (a.xhi - a.xlo) * b.h) / 4"
+
+
+def join_regions(res: int) -> str:
+    return f"WITH RECURSIVE {regions_sql('click', res, '1')}, {regions_sql('view', res, '2')}"
+
+
+def rebuilt() -> str:
+    """Answers of one uniform grid over all files of the rounds so far."""
+    at_ = lambda c, top: f"greatest(0, least(floor({c} / ({top}::DOUBLE / 16)), 15))::INTEGER"
+    over = lambda d, k, top: f"greatest(0.0::DOUBLE, least(({k} + 1) * ({top}::DOUBLE / 16), q.{d}hi) - greatest({k} * ({top}::DOUBLE / 16), q.{d}lo)) / ({top}::DOUBLE / 16)"
+    return f"""WITH {pts('day')}, d AS (SELECT file_id, row_number() OVER (ORDER BY file_id) - 1 AS n FROM (SELECT DISTINCT file_id FROM p)), rd AS (SELECT file_id, n // CAST(ceil((SELECT count(*) FROM d) / 3.0) AS BIGINT) AS round FROM d),
+        c AS (SELECT round, {at_('x', 720.0)} AS ix, {at_('y', 500.0)} AS iy, count(*) AS v FROM p JOIN rd USING (file_id) GROUP BY 1, 2, 3), {qs(200)},
+        s AS (SELECT r.range AS round, sum(v * {over('x', 'ix', 720.0)} * {over('y', 'iy', 500.0)}) AS total FROM range(3) r JOIN c ON c.round <= r.range CROSS JOIN q GROUP BY 1)
+        SELECT engine, round::INTEGER AS round, 200 AS answers, round(total, 2) AS total FROM s CROSS JOIN (SELECT unnest(['lazy', 'eager']) AS engine)"""
+
+
+def loading_sql(n: int) -> str:
+    return f"(WITH {LINES.replace('% 20', f'% {n}')}, {hist2(16, 16)} SELECT {n} AS files, count(*) AS cells FROM g)"
+
+
+SQL |= {
+    "geom_combine": f"WITH RECURSIVE {regions_sql('click', 8, '1')} SELECT region, ix::INTEGER AS ix, iy, {r('xlo', 'xlo')}, {r('xhi', 'xhi')}, {r('c', 'c')}, {r('o', 'o')}, {r('h', 'h')}, {r('v', 'v')} FROM rg_1",
+    "join_est_geom_regions": f"{join_regions(16)} SELECT a.region AS region_a, b.region AS region_b, {r(f'sum({PAIR})', 'est', 2)} FROM rg_1 a JOIN rg_2 b ON a.iy = b.iy AND a.xlo < b.xhi AND b.xlo < a.xhi GROUP BY 1, 2",
+    "join_sizes_packed": " UNION ALL ".join(f"({join_regions(res)}, x AS (SELECT count(*) AS exact FROM (SELECT * FROM b1) a JOIN b2 b ON {BOXPAIRS}) SELECT {res} AS res, 25 AS pairs, round(sum({PAIR}), 2) AS est, (SELECT exact FROM x) AS exact FROM rg_1 a JOIN rg_2 b ON a.iy = b.iy AND a.xlo < b.xhi AND b.xlo < a.xhi)" for res in (8, 16)),
+    "mixed_rebuilt": rebuilt(),
+    "loading_cells": " UNION ALL ".join(loading_sql(n) for n in (20, 50, 100)),
+}

@@ -12,6 +12,7 @@ from geosyn.operators.estimate import range_est2d
 from geosyn.operators.histogram import hist2d
 from geosyn.operators.align import align_uniform
 from geosyn.plans.combine import Grid, combine2d
+from geosyn.plans.packed import PackedGrid
 from geosyn.storage import fresh_path, stored
 
 
@@ -22,6 +23,7 @@ class _Engine:
         self.spark, self.res, self.domain = spark, res, domain
         self.path = fresh_path(spark, "lake")
         self.grid: Grid | None = None
+        self.packed: PackedGrid | None = None
 
     def _save(self, points: DataFrame) -> None:
         points.write.mode("append").parquet(self.path)
@@ -34,10 +36,23 @@ class _Engine:
         cells = points.groupBy(at("x", x0, x1).alias("ix"), at("y", y0, y1).alias("iy")).agg(F.count(F.lit(1)).cast("double").alias("v"))
         return Grid(stored(cells, "grid"), align_uniform(self.spark, x0, x1, r), align_uniform(self.spark, y0, y1, r))
 
-    def query(self, queries: DataFrame) -> DataFrame:
-        if self.grid is None:
-            self.grid = self._make()
-        return range_est2d(self.grid.cells, self.grid.xlay, self.grid.ylay, queries)
+    def current(self) -> PackedGrid:
+        """The summary of all files inserted so far, kept in memory until the next insert."""
+        if self.packed is None:
+            if self.grid is None:
+                self.grid = self._make()
+            self.packed = PackedGrid.of(self.grid.cells, self.grid.xlay, self.grid.ylay)
+        return self.packed
+
+    def query(self, queries: DataFrame, quality: bool = False) -> DataFrame:
+        """q_id, est from the packed summary; with ``quality`` also the expected error."""
+        packed = self.current()
+        if quality:
+            return range_est2d(self.grid.cells, self.grid.xlay, self.grid.ylay, queries)
+        return packed.answer(queries)
+
+    def _stale(self) -> None:
+        self.grid = self.packed = None
 
     def _make(self) -> Grid:
         return self._build(self.spark.read.parquet(self.path))
@@ -48,7 +63,7 @@ class LazyEngine(_Engine):
 
     def insert(self, points: DataFrame) -> None:
         self._save(points)
-        self.grid = None
+        self._stale()
 
 
 class EagerEngine(_Engine):
@@ -56,20 +71,22 @@ class EagerEngine(_Engine):
 
     def insert(self, points: DataFrame) -> None:
         self._save(points)
+        self._stale()
         self.grid = self._build(self.spark.read.parquet(self.path))
+        self.current()
 
 
 class PartialEngine(_Engine):
     """Each insert summarises its own files, on grids of their own; the first query combines all of them, and the result is kept until the next insert."""
 
-    def __init__(self, *args, strategy: str = "uniform", **more):
+    def __init__(self, *args, strategy: str = "data_driven", **more):
         super().__init__(*args, **more)
         self.parts, self.strategy = fresh_path(self.spark, "lake-synopses"), strategy
 
     def insert(self, points: DataFrame) -> None:
         self._save(points)
         hist2d(points, (self.res, self.res)).write.mode("append").parquet(self.parts)
-        self.grid = None
+        self._stale()
 
     def _make(self) -> Grid:
         g = combine2d(self.spark.read.parquet(self.parts), (self.res, self.res), self.strategy)
@@ -79,20 +96,26 @@ class PartialEngine(_Engine):
 ENGINES = {"lazy": LazyEngine, "eager": EagerEngine, "partial": PartialEngine}
 
 
-def run_mixed(spark: SparkSession, sf_dir: str, rounds: int = 3, files_a_round: int = 10, queries: int = 200, res: int = 16) -> DataFrame:
-    """engine, round, insert_s, query_s, total (sum of estimates) and queries of every engine over the same rounds of day files."""
-    days = wl.pts_events(spark, sf_dir, "day")
-    names = [r[0] for r in days.select("file_id").distinct().orderBy("file_id").limit(rounds * files_a_round).collect()]
+def run_mixed(spark: SparkSession, sf_dir: str, rounds: int = 3, queries: int = 200, res: int = 16, engines: tuple[str, ...] = tuple(ENGINES), strategy: str = "data_driven") -> DataFrame:
+    """engine, round, insert_s, query_s, total (sum of estimates) and answers of every engine; all day files, dealt over the rounds, a batch of files a round."""
+    days = stored(wl.pts_events(spark, sf_dir, "day"), "mixed-points")
+    names = sorted(r[0] for r in days.select("file_id").distinct().collect())  # a name a day
+    size = -(-len(names) // rounds)
     q = stored(wl.q_uniform(spark, queries), "queries")
     out = []
-    for name, cls in ENGINES.items():
-        engine = cls(spark, res)
+    for name in engines:
+        engine = ENGINES[name](spark, res, **({"strategy": strategy} if name == "partial" else {}))
         for r in range(rounds):
             t0 = time.perf_counter()
-            # the eager system pays for each file that arrives, the others too
-            for day in names[r * files_a_round : (r + 1) * files_a_round]:
-                engine.insert(days.filter(F.col("file_id") == day))
+            engine.insert(days.filter(F.col("file_id").isin(names[r * size : (r + 1) * size])))
             t1 = time.perf_counter()
             got = engine.query(q).agg(F.count(F.lit(1)), F.sum("est")).first()
             out.append((name, r, got[0], round(got[1] or 0.0, 2), t1 - t0, time.perf_counter() - t1))
     return spark.createDataFrame(out, "engine string, round int, answers long, total double, insert_s double, query_s double")
+
+
+def speedup(mixed: DataFrame) -> DataFrame:
+    """engine, total_s, speedup: how many times the partial engine's time each system takes over all rounds."""
+    total = mixed.groupBy("engine").agg(F.sum(F.col("insert_s") + F.col("query_s")).alias("total_s"))
+    own = total.filter("engine = 'partial'").select(F.col("total_s").alias("own_s"))  # one row
+    return total.join(F.broadcast(own)).select("engine", "total_s", (F.col("total_s") / F.col("own_s")).alias("speedup"))

@@ -14,6 +14,7 @@ from geosyn.operators import geometric as ge
 from geosyn.operators import histogram as hi
 from geosyn.operators import reshape as re_
 from geosyn.plans import measure as me
+from geosyn.plans.packed import PackedGeom
 from geosyn.storage import fresh_path, stored
 
 
@@ -90,15 +91,32 @@ def ingest_overhead(spark: SparkSession, points: DataFrame, boxes: DataFrame, re
     return spark.createDataFrame(rows, "kind string, bytes long, overhead_pct double")
 
 
-def spatial_join_latency(spark: SparkSession, sf_dir: str, resolutions=(64, 128, 256), regions: int = 5) -> DataFrame:
-    """res, est, exact, rel_err, warm_ms: join size from merged geometric histograms of both sides."""
+def spatial_join_latency(spark: SparkSession, sf_dir: str, resolutions=(64, 128, 256), regions: int = 5, repeats: int = 20) -> DataFrame:
+    """res, pairs, est, exact, rel_err, warm_ms: join size over all pairs of ``regions`` combined geometric histograms a side, from packed summaries in memory."""
     domain = (0.0, 740.0, 0.0, 540.0)
-    a, b = (wl.rect_dwell(spark, sf_dir, t) for t in ("click", "view"))
+    a, b = (stored(wl.rect_dwell(spark, sf_dir, t), "join-boxes") for t in ("click", "view"))
     exact = ge.join_exact(a, b, (8.0, 30.0)).first()[0]
     rows = []
     for r in resolutions:
-        ga, gb = (stored(ge.merge_geom(ge.geom_hist(x, domain, (r, r))), "geom") for x in (a, b))
-        est = ge.join_est_geom(ga, gb).first()[0]
-        ms = me.latency(lambda: ge.join_est_geom(ga, gb), 1, cold=False)["warm_ms"]
-        rows.append((r, est, exact, abs(est - exact) / max(1, exact), ms))
-    return spark.createDataFrame(rows, "res int, est double, exact long, rel_err double, warm_ms double")
+        ga, gb = (PackedGeom.of(ge.combine_geom(ge.geom_hist(x, domain, (r, r)), ge.covered_ranges(x), domain, r, regions), r) for x in (a, b))
+        sizes = ga.join_sizes(gb)
+        ms = 1e3 * me.timed(lambda: [ga.join_sizes(gb) for _ in range(repeats)]) / repeats
+        rows.append((r, int(sizes.size), float(sizes.sum()), exact, abs(float(sizes.sum()) - exact) / max(1, exact), ms))
+    return spark.createDataFrame(rows, "res int, pairs int, est double, exact long, rel_err double, warm_ms double")
+
+
+def loading_by_files(spark: SparkSession, points_of, counts=(1089, 2182, 3253, 4385), res: int = 128) -> DataFrame:
+    """files, cells, plain_s, with_s, overhead_pct: loading a lake of so many files with and without 2D counts. points_of(n) gives the points dealt into n files."""
+    rows = []
+    for n in counts:
+        points = stored(points_of(n), "loading-points")
+        plain = me.timed(lambda: points.write.parquet(fresh_path(spark, "load")))
+        path = fresh_path(spark, "load-synopses")
+
+        def both() -> None:
+            points.write.parquet(fresh_path(spark, "load"))
+            hi.hist2d(points, (res, res)).write.parquet(path)
+
+        with_s = me.timed(both)
+        rows.append((n, spark.read.parquet(path).count(), plain, with_s, 100 * me.overhead(with_s, plain)))
+    return spark.createDataFrame(rows, "files int, cells long, plain_s double, with_s double, overhead_pct double")

@@ -279,10 +279,19 @@ def geom_regrid(s: Spark, d: str) -> DataFrame:
     return rounded(ge.regrid_geom(m, (*BOX, 8, 8), (0.0, 740.0, 0.0, 540.0, 5, 6)))
 
 
+def _regions(s: Spark, d: str, kind: str, res: int, regions: int = 5) -> DataFrame:
+    boxes = wl.rect_dwell(s, d, kind)
+    return ge.combine_geom(ge.geom_hist(boxes, BOX, (res, res)), ge.covered_ranges(boxes), BOX, res, regions)
+
+
 def geom_combine(s: Spark, d: str) -> DataFrame:
-    boxes = wl.rect_dwell(s, d, "click")
-    covered = boxes.groupBy(F.col("file_id").alias("syn_id")).agg(F.min("xlo").alias("lo"), F.max("xhi").alias("hi"), F.count(F.lit(1)).alias("n_items"))
-    return rounded(ge.combine_geom(ge.geom_hist(boxes, BOX, (8, 8)), covered, BOX, 8, 5)[0])
+    """Five merged geometric histograms of one side, columns in proportion to the boxes that a region covers."""
+    return rounded(_regions(s, d, "click", 8))
+
+
+def join_est_geom_regions(s: Spark, d: str) -> DataFrame:
+    """Join size for every pair of five combined histograms a side."""
+    return rounded(ge.join_est_regions(_regions(s, d, "click", 16), _regions(s, d, "view", 16)), 2)
 
 
 def join_est_geom(s: Spark, d: str) -> DataFrame:
@@ -522,10 +531,31 @@ def space_by_type(s: Spark, d: str) -> DataFrame:
 
 
 def mixed_workload(s: Spark, d: str) -> DataFrame:
-    """Lazy, eager and partial engines over rounds of inserts and queries: answers of each, which must agree where they are exact."""
+    """Lazy, eager and partial engines over rounds of inserts and queries, all day files: answers of each round."""
+    from geosyn.plans.engine import run_mixed
+
+    return run_mixed(s, d, queries=200).drop("insert_s", "query_s")
+
+
+def mixed_rebuilt(s: Spark, d: str) -> DataFrame:
+    """The systems that rebuild their summary: both must have the answers of one grid over all files so far."""
     from geosyn.plans.engine import run_mixed
 
-    return run_mixed(s, d, rounds=2, files_a_round=4, queries=50).drop("insert_s", "query_s")
+    return run_mixed(s, d, queries=200, engines=("lazy", "eager")).drop("insert_s", "query_s")
+
+
+def loading_cells(s: Spark, d: str) -> DataFrame:
+    """Cells of the 2D summaries when the same points lie in more and more files."""
+    from geosyn.plans.experiments import loading_by_files
+
+    return loading_by_files(s, lambda n: wl.pts_lineitem(s, d, n), (20, 50, 100), 16).select("files", "cells")
+
+
+def join_sizes_packed(s: Spark, d: str) -> DataFrame:
+    """The same join sizes from packed summaries, at two resolutions."""
+    from geosyn.plans.experiments import spatial_join_latency
+
+    return spatial_join_latency(s, d, (8, 16)).select("res", "pairs", F.round("est", 2).alias("est"), "exact")
 
 
 def ingest_overhead(s: Spark, d: str) -> DataFrame:

@@ -11,16 +11,70 @@ from geosyn.operators import sketch as sk
 from geosyn.operators import wavelet as wv
 from geosyn.plans import planner as pl
 from geosyn.plans.combine import combine, combine_tree
-from geosyn.plans.engine import run_mixed
+from geosyn.plans.engine import run_mixed, speedup
 from geosyn.sources.store import SynopsisStore
 from geosyn.storage import fresh_path
 
 
 def test_mixed_engines_agree(spark, sf):
-    got = run_mixed(spark, sf, rounds=2, files_a_round=2, queries=20, res=8).toPandas()
-    a, b = (got[got.engine == e]["total"].tolist() for e in ("lazy", "eager"))
-    assert a == b
-    assert np.allclose(got[got.engine == "partial"]["total"], a, atol=4)
+    """All day files take part; the rebuilt systems agree, the partial one answers from aligned grids of its own and comes near."""
+    got = run_mixed(spark, sf, rounds=2, queries=20, res=8).toPandas()
+    a, b, c = (got[got.engine == e]["total"].tolist() for e in ("lazy", "eager", "partial"))
+    assert a == b and all(abs(x - y) <= 0.25 * y for x, y in zip(c, a))
+    few = speedup(spark.createDataFrame(got)).toPandas().set_index("engine")["speedup"]
+    assert few["partial"] == 1 and len(few) == 3
+
+
+def test_packed_grid_answers_like_the_tables(spark, sf):
+    """Summed-area arrays against the join of cells and queries, ends outside the domain included."""
+    from geosyn.operators.estimate import range_est2d
+    from geosyn.plans.combine import combine2d
+    from geosyn.plans.packed import PackedGrid
+
+    g = combine2d(hi.hist2d(wl.pts_events(spark, sf, 4), (8, 8)), (10, 12))
+    q = wl.uniform_queries(spark, 60, -100.0, 900.0, -50.0, 700.0)
+    want = {r["q_id"]: r["est"] for r in range_est2d(g.cells, g.xlay, g.ylay, q).collect()}
+    got = {r["q_id"]: r["est"] for r in PackedGrid.of(g.cells, g.xlay, g.ylay).answer(q).collect()}
+    assert got.keys() == want.keys() and np.allclose([got[k] for k in want], list(want.values()))
+
+
+def test_packed_join_is_the_overlay_join(spark, sf):
+    from geosyn.plans.packed import PackedGeom
+
+    sides = []
+    for kind, regions in (("click", 5), ("view", 3)):
+        boxes = wl.rect_dwell(spark, sf, kind)
+        sides.append(ge.combine_geom(ge.geom_hist(boxes, (0.0, 740.0, 0.0, 540.0), (12, 12)), ge.covered_ranges(boxes), (0.0, 740.0, 0.0, 540.0), 12, regions))
+    want = {(r["region_a"], r["region_b"]): r["est"] for r in ge.join_est_regions(*sides).collect()}
+    got = PackedGeom.of(sides[0], 12).join_sizes(PackedGeom.of(sides[1], 12))
+    assert got.shape == (5, 3) and np.allclose(sum(want.values()), got.sum()) and all(abs(got[k] - v) < 1e-6 * max(1, abs(v)) for k, v in want.items())
+
+
+def test_all_budgets_of_one_run_equal_single_runs(spark, sf):
+    from geosyn.operators import align as al
+    from geosyn.plans import grids as gr
+
+    p = wl.pts_events(spark, sf, 4)
+    m = gr.margins(hi.hist2d(p, (8, 8)))
+    lay = gr.layouts(m, ["data_driven", "voptimal", "uniform"], [0.1, 0.3, 1.0]).collect()
+    for dim in "xy":
+        one = m.filter(F.col("dim") == dim).drop("dim")
+        for r in lay:
+            if r["dim"] == dim and r["pct"] < 100:
+                want = [x["lo"] for x in al.align(one, r["pct"] / 100, r["strategy"]).orderBy("lo").collect()]
+                assert np.allclose(r["edges"][:-1], want)
+
+
+def test_unmerged_equals_all_cells(spark, sf):
+    """A layout of every bound loses nothing: its answers are those of the files' own cells."""
+    from geosyn.plans import grids as gr
+
+    h = hi.hist2d(wl.pts_events(spark, sf, 3), (6, 6))
+    m, q = gr.margins(h), wl.q_uniform(spark, 40)
+    lay = gr.layouts(m, ["data_driven"], [1.0])
+    got = {r["q_id"]: r["est"] for r in gr.answers_many(gr.merge_many(h, m, lay), lay, q).collect()}
+    want = {r["q_id"]: r["est"] for r in gr.unmerged_search2d(h, q).collect()}
+    assert np.allclose([got[k] for k in want], list(want.values()))
 
 
 def test_catalog_caches_until_insert(spark, sf):
