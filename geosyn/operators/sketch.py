@@ -71,11 +71,22 @@ def sketch(boxes: DataFrame, domain: tuple[float, float, float, float], levels:
     sums = [F.sum(F.col(f"x{a.lower()}{t}") * F.col(f"y{b.lower()}{t}")).alias(f"{a}{b}{t}") for t in range(instances) for a, b in WORDS]
     got = s.groupBy("file_id").agg(*sums)
     rows = F.explode(F.array(*[F.struct(F.lit(t).alias("inst"), F.lit(w).alias("word"), F.col(f"{w}{t}").alias("counter")) for t in range(instances) for w in WORDS]))
-    return got.select(F.col("file_id").alias("syn_id"), rows.alias("r")).select("syn_id", "r.inst", "r.word", "r.counter")
-
-
-def combine_sketches(sketches: DataFrame) -> DataFrame:
-    return sketches.groupBy("inst", "word").agg(F.sum("counter").alias("counter"))
+    # the hash family goes with the counters, also through Parquet
+    family = {"syn_type": "sketch", "seed": seed, "levels": levels, "instances": instances, "domain": list(domain), "half": half}
+    return got.select(F.col("file_id").alias("syn_id"), rows.alias("r")).select("syn_id", "r.inst", "r.word", F.col("r.counter").alias("counter", metadata=family))
+
+
+def combine_sketches(*sketches: DataFrame) -> DataFrame:
+    """Counters of all files of all frames added up. Frames of different hash families are refused: their sum would mean nothing."""
+    families = [df.schema["counter"].metadata for df in sketches]
+    for other in families[1:]:
+        if families[0].get("half") != other.get("half"):
+            raise ValueError("sketches of the two sides of a join cannot be combined")
+        mergeable({"syn_type": "sketch"} | families[0], {"syn_type": "sketch"} | other)
+    rows = sketches[0]
+    for df in sketches[1:]:
+        rows = rows.unionByName(df)
+    return rows.groupBy("inst", "word").agg(F.sum("counter").alias("counter", metadata=families[0]))
 
 
 def mergeable(a: dict, b: dict) -> str:

@@ -403,8 +403,8 @@ QUALITY1 = f"""{H8}, {lay(24)}, {MERGED}, {qs(200)}, {skew("(SELECT 1 AS k, v /
 
 
 def tree_sql() -> str:
-    """Two groups of four files, each merged on a uniform layout of its own; then both."""
-    group = "(SELECT * FROM h WHERE syn_id::INTEGER // 4 = {k})"
+    """Two groups of files by a hash of their name, each merged on a uniform layout of its own; then both."""
+    group = "(SELECT * FROM h WHERE ('0x' || substr(md5(syn_id), 1, 8))::UBIGINT % 2 = {k})"
     merged = MERGED.removeprefix("mg AS ")
     parts = [f"{lay(24, group.format(k=k), name)}, mg{k} AS {merged.replace('LEFT JOIN h ON', f'LEFT JOIN {group.format(k=k)} h ON').replace('FROM lay l', f'FROM {name} l')}" for k, name in enumerate(("la", "lb"))]
     both = "t AS (SELECT 'a' AS syn_id, lo, hi, v FROM mg0 UNION ALL SELECT 'b', lo, hi, v FROM mg1)"
@@ -562,3 +562,22 @@ SQL |= {
     "mixed_rebuilt": rebuilt(),
     "loading_cells": " UNION ALL ".join(loading_sql(n) for n in (20, 50, 100)),
 }
+
+
+def motivation(name: str, lay_sql: str) -> str:
+    from geosyn.queries import MOTIVATION
+
+    rows = ", ".join(f"('{n}', {k}, {b[k]}::DOUBLE, {b[k + 1]}::DOUBLE, {v}::DOUBLE)" for n, b, vs in MOTIVATION for k, v in enumerate(vs))
+    return f"(WITH RECURSIVE h(syn_id, ix, lo, hi, v) AS (VALUES {rows}), {lay_sql}, {MERGED} SELECT '{name}' AS layout, b_ix, {r('lo', 'lo')}, {r('hi', 'hi')}, {r('v', 'v')} FROM mg)"
+
+
+SQL |= {
+    "sql_join": SQL["join_est_geom"],
+    "sql_groupby": SQL["groupby_est"],
+    "sql_cluster": SQL["cluster_lloyd"],
+    "ingest_one_pass": " UNION ALL ".join(f"(WITH {ctes} SELECT '{kind}' AS kind, count(*) AS rows, {total}::BIGINT AS total FROM {src})" for kind, ctes, src, total in (
+        ("count_x", f"{pts(8).replace('value AS y', '0 AS unused').replace(' AS x', ' AS y')}, {hist()}", "h", "sum(v)"), ("count_y", f"{pts(8)}, {hist()}", "h", "sum(v)"), ("count_2d", f"{pts(8)}, {hist2(16, 16)}", "g", "sum(v)"),
+        ("sample", f"{pts(8)}, {UNI}", "un WHERE rn <= 50", "round(sum(big_n / least(50, big_n)))"),
+    )),
+    "motivation_layouts": " UNION ALL ".join(motivation(name, sql) for name, sql in (("density_only", data_driven(4, 0.0)), ("align_only", data_driven(4, 1.0)), ("data_driven", data_driven(4)), ("uniform", lay(4)))),
+}

@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from geosyn.operators import estimate as es
+from geosyn.operators.reshape import with_cell_bounds
 from geosyn.plans.combine import Grid, Merged, combine, combine2d
 from geosyn.storage import stored
 
@@ -29,6 +30,10 @@ class Request:
     syn_type: str | None = None
     budget: int = 64
     strategy: str = "data_driven"
+    other: str | None = None
+    keys: tuple[str, ...] = ()
+    value: str = "y"
+    k: int = 4
 
 
 def choose(request: Request, available: set[str]) -> str:
@@ -76,13 +81,29 @@ class Catalog:
         return self.merged[key]
 
     def answer(self, request: Request) -> DataFrame:
-        """q_id, est, err, err_kind for a range request."""
+        """The answer with its quality: est columns of the request's kind, err and err_kind.
+
+        Ranges: q_id, est. Joins of ``dataset`` with ``other``: est. Groups: ``keys``, est_count, est_sum, est_avg. Clusters: c, x, y, w.
+        err is the beta model's error ratio, an interval's half width, the spread of a sketch, or null where the summary has no error model.
+        """
         kind = choose(request, {t for d, t in self.sources if d == request.dataset})
-        if request.kind != "range":
-            raise ValueError("joins, groups and clusters have operators of their own")
+        src = self.sources[(request.dataset, kind)]
+        if request.kind in ("join", "equijoin"):
+            if (request.other, kind) not in self.sources:
+                raise ValueError(f"{request.other} has no {kind}")
+            return _joined(request, kind, src, self.sources[(request.other, kind)])
+        if request.kind == "groupby":
+            return es.groupby_est(src, list(request.keys), request.value).withColumnRenamed("ci_sum", "err").withColumn("err_kind", F.lit("ci"))
+        if request.kind == "cluster":
+            if kind == "sample":
+                points = src.select("x", "y", "w")
+            else:
+                g = self.get(request, kind)
+                points = with_cell_bounds(g.cells, g.xlay, g.ylay).select(((F.col("xlo") + F.col("xhi")) / 2).alias("x"), ((F.col("ylo") + F.col("yhi")) / 2).alias("y"), F.col("v").alias("w"))
+            return es.cluster_est(points, request.k).select("*", F.lit(None).cast("double").alias("err"), F.lit("none").alias("err_kind"))
         if kind == "sample":
             q = self.spark.createDataFrame([(0, *request.box)], "q_id long, lo double, hi double")
-            return es.range_est_sample(self.sources[(request.dataset, kind)], q).select("q_id", "est", F.col("ci").alias("err"), F.lit("ci").alias("err_kind"))
+            return es.range_est_sample(src, q).select("q_id", "est", F.col("ci").alias("err"), F.lit("ci").alias("err_kind"))
         got = self.get(request, kind)
         if isinstance(got, Grid):
             q = self.spark.createDataFrame([(0, *request.box)], "q_id long, xlo double, xhi double, ylo double, yhi double")
@@ -93,6 +114,23 @@ class Catalog:
         return out.withColumn("err_kind", F.lit("beta_skew"))
 
 
+def _joined(request: Request, kind: str, a: DataFrame, b: DataFrame) -> DataFrame:
+    """est, err, err_kind of a join size from two summaries of one kind."""
+    from geosyn.operators import geometric as ge
+    from geosyn.operators import sketch as sk
+
+    if request.kind == "equijoin":
+        return es.equijoin_est(a, b, "id").select(F.col("est_independent").alias("est"), F.lit(None).cast("double").alias("err"), F.lit("none").alias("err_kind"))
+    if kind == "geometric":
+        return ge.join_est_geom(ge.merge_geom(a), ge.merge_geom(b)).select("est", F.lit(None).cast("double").alias("err"), F.lit("none").alias("err_kind"))
+    if kind == "sketch":
+        return sk.join_est_sketch(sk.combine_sketches(a), sk.combine_sketches(b)).withColumn("err_kind", F.lit("sketch"))
+    # boxes kept with one rate a side: a pair is kept with the product of both
+    rate = a.agg(F.first("w")).first()[0] * b.agg(F.first("w")).first()[0]
+    n = ge.join_exact(a, b, (8.0, 30.0)).withColumn("n", F.col("exact"))
+    return n.select((F.col("n") * rate).alias("est"), (1.96 * rate * F.sqrt("n")).alias("err"), F.lit("ci").alias("err_kind"))
+
+
 @dataclass(frozen=True)
 class Hints:
     broadcast: bool

@@ -806,7 +806,59 @@ def sql_surface(s: Spark, d: str) -> DataFrame:
 
     register(s)
     _merged(s, d).createOrReplaceTempView("geosyn_merged")
-    return s.sql("SELECT * FROM approx_range(TABLE(SELECT lo, hi, v FROM geosyn_merged), 20.0D, 80.0D)")
+    return s.sql("SELECT * FROM approx_range(TABLE(SELECT lo, hi, v FROM geosyn_merged) WITH SINGLE PARTITION, 20.0D, 80.0D)")
+
+
+def sql_join(s: Spark, d: str) -> DataFrame:
+    from geosyn.sqlapi import register
+
+    register(s)
+    a, b = (ge.merge_geom(ge.geom_hist(wl.rect_dwell(s, d, t), BOX, (16, 16))).withColumn("side", F.lit(k)) for k, t in enumerate(("click", "view")))
+    a.unionByName(b).createOrReplaceTempView("geosyn_sides")
+    return s.sql("SELECT round(est, 2) AS est FROM approx_join(TABLE(SELECT side, ix, iy, c, o, h, v FROM geosyn_sides) WITH SINGLE PARTITION)")
+
+
+def sql_groupby(s: Spark, d: str) -> DataFrame:
+    from geosyn.sqlapi import register
+
+    register(s)
+    sa.stratified_sample(_lines(s, d), "l_returnflag", 40, ties=("y",)).select(F.col("l_returnflag").alias("key"), "y", "w").createOrReplaceTempView("geosyn_sample")
+    return s.sql("SELECT key AS l_returnflag, round(est_count, 2) AS est_count, round(est_sum, 2) AS est_sum, round(est_avg, 2) AS est_avg, round(ci_sum, 2) AS ci_sum FROM approx_groupby(TABLE(SELECT key, y, w FROM geosyn_sample) PARTITION BY key)")
+
+
+def sql_cluster(s: Spark, d: str) -> DataFrame:
+    from geosyn.sqlapi import register
+
+    register(s)
+    _cells_as_points(s, d).createOrReplaceTempView("geosyn_cells")
+    return s.sql("SELECT c, round(x, 3) AS x, round(y, 3) AS y, CAST(w AS BIGINT) AS w FROM approx_cluster(TABLE(SELECT x, y, CAST(w AS DOUBLE) AS w FROM geosyn_cells) WITH SINGLE PARTITION, 4)")
+
+
+def ingest_one_pass(s: Spark, d: str) -> DataFrame:
+    """Counts on both axes, a grid and a sample of every file from one pass over the rows: rows and totals of each kind."""
+    from geosyn.plans.ingest import ingest
+
+    out = None
+    for kind, df in ingest(wl.pts_events(s, d, 8)).items():
+        total = F.sum("v") if "v" in df.columns else F.round(F.sum("w")).cast("long")
+        part = df.agg(F.count(F.lit(1)).alias("rows"), total.alias("total")).select(F.lit(kind).alias("kind"), "rows", "total")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+#: Six overlapping sources over fifteen cells: (name, bounds, values).
+MOTIVATION = [("a", (0, 4, 8), (40, 8)), ("b", (2, 6, 10), (4, 60)), ("c", (5, 7, 9), (30, 30)), ("d", (8, 12, 16), (20, 100)), ("e", (11, 13, 15), (12, 2)), ("f", (1, 3, 14), (18, 22))]
+
+
+def motivation_layouts(s: Spark, d: str) -> DataFrame:
+    """Four buckets from six sources, led by densities, by errors, by both, and by equal width; summed values in each."""
+    rows = [(n, k, float(b[k]), float(b[k + 1]), float(v)) for n, b, vs in MOTIVATION for k, v in enumerate(vs)]
+    h, out = s.createDataFrame(rows, "syn_id string, ix int, lo double, hi double, v double"), None
+    for name in ("density_only", "align_only", "data_driven", "uniform"):
+        lay = al.align(h, 4, name)
+        part = re_.merge(re_.reshape_counts(h, lay), lay).withColumn("layout", F.lit(name))
+        out = part if out is None else out.unionByName(part)
+    return rounded(out)
 
 
 def planner_choice(s: Spark, d: str) -> DataFrame:

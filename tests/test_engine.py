@@ -209,3 +209,67 @@ def test_sql_names(spark):
     register(spark)
     assert spark.sql("SELECT * FROM canonical_cells(array(3D, 1D, 2D, 1D))").count() == 2
     assert spark.sql("SELECT beta_error_ratio(1D, 5D) AS r").first()["r"] == 0
+
+
+def test_unequal_sketches_are_refused(spark, sf):
+    """Families travel with the counters, through Parquet too."""
+    boxes = wl.rect_dwell(spark, sf, "click", 4)
+    one, two = (sk.sketch(boxes, (0.0, 740.0, 0.0, 540.0), 6, 4, seed=k) for k in (1, 2))
+    path = fresh_path(spark, "sketch")
+    one.write.parquet(path)
+    again = spark.read.parquet(path)
+    both = sk.combine_sketches(one, again)
+    assert {(r["inst"], r["word"]): r["counter"] for r in both.collect()} == {(r["inst"], r["word"]): 2 * r["counter"] for r in sk.combine_sketches(one).collect()}
+    with pytest.raises(ValueError):
+        sk.combine_sketches(again, two)
+
+
+def test_one_pass_ingest_equals_the_builders(spark, sf):
+    from geosyn.plans.ingest import ingest
+
+    p = wl.pts_events(spark, sf, 5)
+    got = ingest(p, buckets=8, res=(6, 6), sample=20)
+    key = lambda df: sorted(map(str, df.select(*sorted(df.columns)).collect()))
+    assert key(got["count_y"]) == key(hi.hist1d(p, "y", 8)) and key(got["count_x"]) == key(hi.hist1d(p, "x", 8))
+    assert key(got["count_2d"]) == key(hi.hist2d(p, (6, 6)))
+    want = sa.uniform_sample(p, 20).drop("stratum")
+    assert key(got["sample"].select(*want.columns)) == key(want)
+
+
+def test_planner_answers_other_requests(spark, sf):
+    """Joins, groups and clusters through the catalog, each with an error kind."""
+    cat = pl.Catalog(spark)
+    for kind in ("click", "view"):
+        boxes = wl.rect_dwell(spark, sf, kind)
+        cat.insert(kind, "geometric", ge.geom_hist(boxes, (0.0, 740.0, 0.0, 540.0), (8, 8)))
+        cat.insert(kind, "sketch", sk.sketch(boxes, (0.0, 740.0, 0.0, 540.0), 8, 16, half=kind == "view"))
+    exact = ge.join_exact(wl.rect_dwell(spark, sf, "click"), wl.rect_dwell(spark, sf, "view"), (8.0, 30.0)).first()[0]
+    geo = cat.answer(pl.Request("join", "click", other="view")).first()
+    assert abs(geo["est"] - exact) <= 0.3 * exact and geo["err"] is None
+    assert cat.answer(pl.Request("join", "click", other="view", syn_type="sketch")).first()["err_kind"] == "sketch"
+    p = wl.pts_events(spark, sf, 4)
+    cat.insert("e", "sample", sa.uniform_sample(p, 100))
+    cat.insert("e", "count", hi.hist2d(p, (8, 8)))
+    groups = cat.answer(pl.Request("groupby", "e", keys=("file_id",), value="y")).collect()
+    assert len(groups) == 4 and all(g["err_kind"] == "ci" and g["err"] > 0 for g in groups)
+    centres = cat.answer(pl.Request("cluster", "e", budget=64, k=3)).collect()
+    assert len(centres) == 3 and abs(sum(c["w"] for c in centres) - p.count()) < 1e-6 * p.count() + 1
+    with pytest.raises(ValueError):
+        cat.answer(pl.Request("join", "click", other="nothing"))
+
+
+def test_tree_combines_all_groups_in_one_job(spark, sf):
+    """Totals stay at every level, whatever the layout."""
+    h = hi.hist1d(wl.pts_events(spark, sf, 30), "y", 6)
+    total = h.agg(F.sum("v")).first()[0]
+    for strategy in ("data_driven", "uniform", "voptimal"):
+        got = combine_tree(h, 12, strategy, fan_in=8).hist
+        assert got.count() <= 12 and abs(got.agg(F.sum("v")).first()[0] - total) < 1e-6 * total
+
+
+def test_grid_layouts_learn_each_axis(spark, sf):
+    from geosyn.plans.combine import combine2d
+
+    h, q = hi.hist2d(wl.pts_events(spark, sf, 3), (6, 6)), wl.q_hot(spark, 20)
+    g = combine2d(h, (8, 8), "query_driven", queries=q)
+    assert g.xlay.count() == g.ylay.count() == 8
