@@ -31,16 +31,83 @@ def test_rules_against_brute_force(spark):
     df = spark.createDataFrame([(*u, "clash", "c") for u in URLS], "page_id long, url string, host string, rule string")
     got = uf.judge_urls(df).collect()
     assert len(got) == len(URLS)
-    want = {u: judged(u) for _, u in URLS}
-    rest = sorted((r["host"], r["path"], r["rule"]) for r in got)
-    assert rest == sorted((h, p, r) for h, p, r, _ in (judged(u) for _, u in URLS)) if all(x[2] for x in rest) else len(rest) == len(URLS)
-    seen = {(r["host"], r["path"]): (r["rule"], r["verdict"]) for r in got}
-    for host, path, rule, verdict in want.values():
-        assert seen[(host, path)][0] == rule and (verdict is None or seen[(host, path)][1] == verdict)
+    key = lambda x: tuple("" if v is None else str(v) for v in x)
+    plain = [(i, *judged(u)) for i, u in URLS]
+    assert sorted((key((r["id"], r["host"], r["path"], r["rule"])) for r in got)) == sorted(key(x[:4]) for x in plain)
+    by_rule = sorted(key((r["id"], r["host"], r["path"], r["verdict"])) for r in got if r["rule"] is not None)
+    assert by_rule == sorted(key((i, h, p, v)) for i, h, p, rule, v in plain if rule is not None) and len(by_rule) > 5
     assert {r["verdict"] for r in got} <= {"allow", "block"}
     assert uf.judge_urls(df.limit(0)).count() == 0
 
 
+def plain_templates(rows, fan_out=16, z=2.0, strength=10.0):
+    """(host, path, good or None) → verdicts of the template tree in plain Python: wildcards, merges level by level, smoothed purity."""
+
+    def general(s):
+        stem = re.sub(r"\.[A-Za-z]{1,5}$", "", s)
+        variable = re.fullmatch(r"[0-9]+", stem) or re.fullmatch(r"[0-9a-fA-F-]{8,}", stem) or (re.search("[0-9]", stem) and len(stem) >= 6) or len(stem) > 32
+        return "*" + s[len(stem) :] if variable else s
+
+    nodes = {}
+    for h, p, g in rows:
+        raw = "/".join(general(s) for s in p.split("/")[1:])
+        n = nodes.setdefault((h, raw), [raw.split("/"), 0, 0])
+        n[1] += g is not None
+        n[2] += g or 0
+    level = 0
+    while any(len(n[0]) > level for n in nodes.values()):
+        kids = {}
+        for (h, _), (segs, lab, good) in nodes.items():
+            if len(segs) > level:
+                c = kids.setdefault((h, tuple(segs[:level])), {}).setdefault(segs[level], [0, 0])
+                c[0] += lab
+                c[1] += good
+        for (h, _), n in nodes.items():
+            own = kids.get((h, tuple(n[0][:level])), {}) if len(n[0]) > level else {}
+            if len(own) > fan_out:
+                lab, good = (sum(c[k] for c in own.values()) for k in (0, 1))
+                p = (good + 1) / (lab + 2)
+                c = own[n[0][level]]
+                if not (c[0] > 0 and abs(c[1] / c[0] - p) > z * (p * (1 - p) / c[0]) ** 0.5):
+                    n.append("*")
+        for n in nodes.values():
+            if len(n) > 3:
+                n[0] = [*n[0][:level], n.pop(), *n[0][level + 1 :]]
+        level += 1
+    mine, wide = {}, {}
+    for (h, _), (segs, lab, good) in nodes.items():
+        for store, key in ((mine, (h, *segs)), (wide, tuple(segs))):
+            c = store.setdefault(key, [0, 0])
+            c[0] += lab
+            c[1] += good
+    prior = (sum(n[2] for n in nodes.values()) + 1) / (sum(n[1] for n in nodes.values()) + 2)
+    out = {}
+    for (h, raw), (segs, _, _) in nodes.items():
+        a, m = wide[tuple(segs)], mine[(h, *segs)]
+        purity = (m[1] + strength * (a[1] + strength * prior) / (a[0] + strength)) / (m[0] + strength)
+        out[h, raw] = "/" + "/".join(segs), purity
+    return out, general
+
+
+def test_template_verdicts_against_plain_version(spark):
+    """All pages of sf0.01, labelled by the rules, and urls of many depths with labels of their own."""
+    pages = spark.read.parquet("/root/testdata/sf0.01/pages.parquet")
+    rng = __import__("random").Random(4)
+    made = [(k, f"http://h{k % 3}.net/" + "/".join(rng.choice(["a", "b", f"w{rng.randint(0, 40)}x", str(rng.randint(1, 99)), chr(97 + rng.randint(0, 25))]) for _ in range(rng.randint(1, 5)))) for k in range(1500)]
+    given = [(k, int(rng.random() < (0.9 if "a" in u[12:].split("/") else 0.2))) for k, u in made if k % 2]
+    for df, labels in ((pages, None), (spark.createDataFrame(made, "page_id long, url string"), spark.createDataFrame(given, "id long, good int"))):
+        got = uf.judge_urls(df, labels=labels, **({} if labels is None else {"rules": []})).collect()
+        good = {} if labels is None else dict(given)
+        rows = [(r["host"], r["path"], good.get(r["id"]) if labels is not None else (None if r["rule"] is None else int(r["verdict"] == "allow"))) for r in got]
+        want, general = plain_templates(rows)
+        for r in got:
+            raw = "/".join(general(s) for s in r["path"].split("/")[1:])
+            template, purity = want[r["host"], raw]
+            assert r["template"] == template and abs(r["purity"] - purity) < 1e-9
+            if r["rule"] is None:
+                assert r["verdict"] == ("block" if purity < 0.5 else "allow")
+
+
 def test_templates_learn_from_labels(spark):
     """Bad and good path families on many hosts; a host without labels gets the families' verdicts, a bad host only its own."""
     rows, labels = [], []
