@@ -374,11 +374,22 @@ def simhash_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     return rows.join(moved, rows["fp"] == F.col("m_fp")).select("id", "fp", "component")
 
 
+def _one_of_each(keyed: DataFrame, found: DataFrame, id_col: str, own: list[str]) -> DataFrame:
+    """Rows of ``keyed`` that stay: of each component of found(key, component) with several rows that with the smallest id (null last), then the first row."""
+    found = stored(found, "near-found")
+    pairs = found.groupBy("component").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select(F.col("component").alias("c"))
+    group = stored(found.join(pairs, found["component"] == F.col("c")).select(F.col("key").alias("k"), "c"), "near-group")
+    ids = stored(keyed.select(F.col(ROW_KEY), F.col(id_col).alias("id")).join(group, F.col(ROW_KEY) == F.col("k")).select("k", "c", "id"), "near-ids")
+    best = ids.groupBy("c").agg(F.min(F.struct(F.col("id").isNull().alias("n"), F.col("id").alias("i"), F.col("k").alias("k")))["k"].alias("stays"))
+    drop = stored(ids.join(best.withColumnRenamed("c", "b_c"), ids["c"] == F.col("b_c")).filter("k <> stays").select(F.col("k").alias("__drop")), "near-drop")
+    return keyed.join(drop, F.col(ROW_KEY) == F.col("__drop"), "left_anti").select(*own)
+
+
 def near_unique(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, radius: int = 4) -> DataFrame:
-    """The rows of ``docs`` that stay: of each component the one with the smallest id. Expects ids unique."""
-    found = simhash_components(docs, id_col, text_col, words, radius)
-    dropped = stored(found.filter(~F.col("id").eqNullSafe(F.col("component"))).select(F.col("id").alias("__drop")), "simhash-drop")
-    return docs.join(dropped, docs[id_col] == F.col("__drop"), "left_anti")
+    """The rows of ``docs`` that stay: one of each group that links within the radius reach. Ids may be null or repeat."""
+    keyed, own = with_row_key(docs)
+    found = simhash_components(keyed, ROW_KEY, text_col, words, radius)
+    return _one_of_each(keyed, found.select(F.col("id").alias("key"), "component"), id_col, own)
 
 
 def similar_radius(similarity: float, spread: float = 5.0) -> int:
@@ -523,14 +534,8 @@ def similar_components(docs: DataFrame, key: str, text_col: str = "text", words:
 
 def similar_unique(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, similarity: float = 0.8) -> DataFrame:
     """The rows of ``docs`` that stay: one of each group that links of this similarity reach, that with the smallest id (null last), then the first row."""
-    keyed, same = with_row_key(docs)
-    found = stored(similar_components(keyed, ROW_KEY, text_col, words, similarity), "similar-found")
-    pairs = found.groupBy("component").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select(F.col("component").alias("c"))
-    group = stored(found.join(pairs, found["component"] == F.col("c")).select(F.col("key").alias("k"), "c"), "similar-group")
-    ids = stored(keyed.select(F.col(ROW_KEY), F.col(id_col).alias("id")).join(group, F.col(ROW_KEY) == F.col("k")).select("k", "c", "id"), "similar-ids")
-    best = ids.groupBy("c").agg(F.min(F.struct(F.col("id").isNull().alias("n"), F.col("id").alias("i"), F.col("k").alias("k")))["k"].alias("stays"))
-    drop = stored(ids.join(best.withColumnRenamed("c", "b_c"), ids["c"] == F.col("b_c")).filter("k <> stays").select(F.col("k").alias("__drop")), "similar-drop")
-    return keyed.join(drop, F.col(ROW_KEY) == F.col("__drop"), "left_anti").select(*same)
+    keyed, own = with_row_key(docs)
+    return _one_of_each(keyed, similar_components(keyed, ROW_KEY, text_col, words, similarity), id_col, own)
 
 
 def hex16(fp: str = "fp"):

@@ -163,7 +163,16 @@ def test_null_and_blank_link(spark):
     d = spark.createDataFrame([(3, None), (2, " "), (9, "one two three four five"), (None, ""), (9, "one two three four five")], "doc_id long, text string")
     got = sorted((r["id"] or -1, r["component"]) for r in sh.simhash_components(d).collect())
     assert got == [(-1, 2), (2, 2), (3, 2), (9, 9), (9, 9)]
-    assert sorted(r["doc_id"] for r in sh.near_unique(d.filter("doc_id IS NOT NULL"), words=4).collect()) == [2, 9, 9]
+    assert sorted(r["doc_id"] for r in sh.near_unique(d, words=4).collect()) == [2, 9]
+
+
+def test_near_unique_of_repeated_and_null_ids(spark):
+    """A unique text under a repeated id stays, and copies without an id go."""
+    text = lambda k: " ".join(f"w{k}x{i}" for i in range(60))
+    rows = [(None, text(1)), (None, text(1)), (5, text(2)), (5, text(3)), (4, text(2)), (None, text(4)), (7, text(4))]
+    got = sh.near_unique(spark.createDataFrame([(*r, "c", 1) for r in rows], "doc_id long, text string, component string, fp int"))
+    assert got.columns == ["doc_id", "text", "component", "fp"]
+    assert sorted((r["doc_id"] or -1, r["text"]) for r in got.collect()) == sorted([(-1, text(1)), (4, text(2)), (5, text(3)), (7, text(4))])
 
 
 def copies_with_edits(seed=3, n=60):
