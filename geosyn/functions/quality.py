@@ -43,19 +43,24 @@ def error_ratio(rho, shape, nodes: int = NODES) -> Column:
     return F.when(rho >= 1, F.lit(0.0)).when(rho <= 0, F.lit(1.0)).otherwise(F.greatest(F.lit(0.0), F.lit(1.0) - inside))
 
 
-def error_ratio_np(rho: np.ndarray, shape: np.ndarray, nodes: int = NODES) -> np.ndarray:
-    """The same for numpy arrays, for the merging loop."""
-    rho, shape = np.broadcast_arrays(np.asarray(rho, float), np.asarray(shape, float))
-    power = 2 * shape - 1
-    cap = np.minimum(math.pi / 2, 12 / np.sqrt(2 * shape))
+def _area_np(upper: np.ndarray, power: np.ndarray, nodes: int) -> np.ndarray:
     coef = np.where(np.arange(nodes + 1) % 2 == 1, 4.0, 2.0)
     coef[[0, -1]] = 1.0
     grid = np.arange(nodes + 1) / nodes
+    return (np.cos(upper[..., None] * grid) ** power[..., None]) @ coef * upper / nodes / 3
+
 
-    def area(upper):
-        return (coef * np.cos(upper[..., None] * grid) ** power[..., None]).sum(-1) * upper / nodes / 3
+def whole_area_np(shape: np.ndarray, nodes: int = NODES) -> np.ndarray:
+    """The integral under the whole curve of each shape, which :func:`error_ratio_np` takes if it is known."""
+    shape = np.asarray(shape, float)
+    return _area_np(np.minimum(math.pi / 2, 12 / np.sqrt(2 * shape)), 2 * shape - 1, nodes)
 
-    r = 1 - area(np.minimum(np.arcsin(np.clip(rho, 0, 1)), cap)) / area(cap)
+
+def error_ratio_np(rho: np.ndarray, shape: np.ndarray, nodes: int = NODES, whole: np.ndarray | None = None) -> np.ndarray:
+    """The same for numpy arrays, for the merging loop."""
+    rho, shape = np.broadcast_arrays(np.asarray(rho, float), np.asarray(shape, float))
+    cap = np.minimum(math.pi / 2, 12 / np.sqrt(2 * shape))
+    r = 1 - _area_np(np.minimum(np.arcsin(np.clip(rho, 0, 1)), cap), 2 * shape - 1, nodes) / (whole_area_np(shape, nodes) if whole is None else whole)
     return np.where(rho >= 1, 0.0, np.where(rho <= 0, 1.0, np.maximum(r, 0.0)))
 
 

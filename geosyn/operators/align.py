@@ -10,7 +10,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from geosyn.functions.quality import EPS, K, error_ratio_np, shapes
+from geosyn.functions.quality import EPS, K, error_ratio_np, shapes, whole_area_np
 from geosyn.operators.rangejoin import running_sum
 
 
@@ -86,6 +86,7 @@ class DataDriven:
 
     def __init__(self, lo: np.ndarray, hi: np.ndarray, density: np.ndarray, shape: np.ndarray, weight: float = 0.5, overlap_base: str = "target", density_scale: str = "none"):
         self.lo, self.hi, self.shape, self.weight, self.base = lo, hi, shape, weight, overlap_base
+        self.whole = whole_area_np(shape)
         self.d = density / density.max() if density_scale == "max" and len(density) and density.max() > 0 else density
 
     def start(self, edges: np.ndarray) -> list:
@@ -99,14 +100,19 @@ class DataDriven:
         return [np.array(m, np.int64) for m in met]
 
     def join(self, a, b):
-        return np.union1d(a, b)
+        both = np.sort(np.concatenate([a, b]), kind="stable")  # two runs: a merge
+        return both[np.r_[True, both[1:] != both[:-1]]] if len(both) else both
 
     def parts(self, state: np.ndarray, lo: float, hi: float) -> tuple[float, float]:
         if not len(state):
             return 0.0, 0.0
         over = np.minimum(self.hi[state], hi) - np.maximum(self.lo[state], lo)
         base = hi - lo if self.base == "target" else self.hi[state] - self.lo[state]
-        x = float(error_ratio_np(over / base, self.shape[state]).sum())
+        rho = over / base
+        part = state[rho < 1]  # a source over all of the bucket adds no error
+        x = float(error_ratio_np(rho[rho < 1], self.shape[part], whole=self.whole[part]).sum()) if len(part) and self.weight > 0 else 0.0
+        if self.weight == 1:
+            return x, 0.0
         d = np.sort(self.d[state])
         c = len(d)
         return x, float((d * (2 * np.arange(1, c + 1) - c - 1)).sum())  # all unordered pairs by sorted prefix sums

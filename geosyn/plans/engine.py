@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import time
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -11,7 +12,7 @@ from geosyn import workload as wl
 from geosyn.operators.estimate import range_est2d
 from geosyn.operators.histogram import hist2d
 from geosyn.operators.align import align_uniform
-from geosyn.plans.combine import Grid, combine2d
+from geosyn.plans.combine import Grid
 from geosyn.plans.packed import PackedGrid
 from geosyn.storage import fresh_path, stored
 
@@ -41,9 +42,13 @@ class _Engine:
         if self.packed is None:
             if self.grid is None:
                 self.grid = self._make()
-            self.packed = PackedGrid.of(self.grid.cells, self.grid.xlay, self.grid.ylay)
+            self.packed = self._pack(self.grid)
         return self.packed
 
+    def _pack(self, grid: Grid) -> PackedGrid:
+        (x0, x1, y0, y1), r = self.domain, self.res
+        return PackedGrid.of_edges(grid.cells, np.linspace(x0, x1, r + 1), np.linspace(y0, y1, r + 1))
+
     def query(self, queries: DataFrame, quality: bool = False) -> DataFrame:
         """q_id, est from the packed summary; with ``quality`` also the expected error."""
         packed = self.current()
@@ -89,8 +94,18 @@ class PartialEngine(_Engine):
         self._stale()
 
     def _make(self) -> Grid:
-        g = combine2d(self.spark.read.parquet(self.parts), (self.res, self.res), self.strategy)
-        return Grid(stored(g.cells, "grid"), g.xlay, g.ylay)
+        """Both axes are aligned in one job, and the cells are merged in one more."""
+        from geosyn.plans import grids as gr
+
+        hist = self.spark.read.parquet(self.parts)
+        margin = stored(gr.margins(hist), "margins")
+        lay = stored(gr.layouts(margin, [self.strategy], [self.res]), "layouts")
+        cells = stored(gr.merge_many(hist, margin, lay).select("ix", "iy", "v"), "grid")
+        self.edges = {r["dim"]: r["edges"] for r in lay.select("dim", "edges").collect()}  # budget numbers an axis
+        return Grid(cells, *(gr.buckets_of(lay.filter(F.col("dim") == d)).select("b_ix", "lo", "hi") for d in "xy"))
+
+    def _pack(self, grid: Grid) -> PackedGrid:
+        return PackedGrid.of_edges(grid.cells, self.edges["x"], self.edges["y"])
 
 
 ENGINES = {"lazy": LazyEngine, "eager": EagerEngine, "partial": PartialEngine}

@@ -24,10 +24,10 @@ def margins(hist: DataFrame) -> DataFrame:
     return marginal(hist, "x").withColumn("dim", F.lit("x")).unionByName(marginal(hist, "y").withColumn("dim", F.lit("y")))
 
 
-def layouts(margin: DataFrame, strategies: list[str], rates: list[float], runs: int = 10, training: DataFrame | None = None, k: float = K, eps: float = EPS) -> DataFrame:
+def layouts(margin: DataFrame, strategies: list[str], rates: list[float | int], runs: int = 10, training: DataFrame | None = None, k: float = K, eps: float = EPS) -> DataFrame:
     """lid, strategy, pct, seed, dim, edges: a row an axis and layout. One task for each axis and strategy; one run of the merging loop gives all budgets.
 
-    training: q_id, xlo, xhi, ylo, yhi, the stated training set; an axis is trained by the queries' ends on that axis.
+    A rate that is an integer is a number of buckets. training: q_id, xlo, xhi, ylo, yhi, the stated training set; an axis is trained by the queries' ends on it.
     """
     keyed = margin.withColumn("syn_id", F.concat_ws(":", "dim", "syn_id"))
     src = keyed.join(shapes(keyed, k, eps), "syn_id").select("dim", "lo", "hi", (F.col("v") / (F.col("hi") - F.col("lo"))).alias("d"), "shape")
@@ -40,7 +40,7 @@ def layouts(margin: DataFrame, strategies: list[str], rates: list[float], runs:
         dim, name = frame["dim"].iloc[0], frame["strategy"].iloc[0]
         lo, hi, d, shape = (frame[c].to_numpy(float) for c in ("lo", "hi", "d", "shape"))
         e = np.unique(np.concatenate([lo, hi]))
-        budgets = [al.merging_budget(len(e) - 1, r) for r in rates]
+        budgets = [min(r, len(e) - 1) if isinstance(r, int) else al.merging_budget(len(e) - 1, r) for r in rates]
         out = []
         if name in ("uniform", "random"):
             for seed in seeds[name]:
@@ -61,13 +61,14 @@ def layouts(margin: DataFrame, strategies: list[str], rates: list[float], runs:
                 goal = al.DataDriven(lo, hi, d, shape, al.STRATEGIES.get(name, 0.5), **VARIANTS.get(name, {}))
             kept = al.greedy_merge(e, budgets, goal)
             out = [(0, e[kept[m]]) for m in budgets]
-        rows = [(first[name] + j, name, round(rates[j % len(rates)] * 100), seed, dim, edges.tolist()) for j, (seed, edges) in enumerate(out)]
+        pct = [round(100 * m / (len(e) - 1)) if isinstance(r, int) else round(r * 100) for r, m in zip(rates, budgets)]
+        rows = [(first[name] + j, name, pct[j % len(rates)], seed, dim, edges.tolist()) for j, (seed, edges) in enumerate(out)]
         return pd.DataFrame(rows, columns=["lid", "strategy", "pct", "seed", "dim", "edges"])
 
     return src.groupBy("dim", "strategy").applyInPandas(run, "lid int, strategy string, pct int, seed int, dim string, edges array<double>")
 
 
-def _buckets(lay: DataFrame) -> DataFrame:
+def buckets_of(lay: DataFrame) -> DataFrame:
     """lid, dim, b_ix, lo, hi."""
     n = F.size("edges") - 1
     at = lay.select("lid", "dim", "edges", F.explode(F.sequence(F.lit(0), n - 1)).alias("b_ix"))
@@ -77,7 +78,7 @@ def _buckets(lay: DataFrame) -> DataFrame:
 def merge_many(hist: DataFrame, margin: DataFrame, lay: DataFrame) -> DataFrame:
     """lid, ix, iy, v: the grid histogram reshaped into every layout and merged there, by two equi-joins on axis maps."""
     src = margin.select("dim", "syn_id", F.col("ix").alias("src_ix"), F.col("lo").alias("s_lo"), F.col("hi").alias("s_hi"))
-    tgt = _buckets(lay)
+    tgt = buckets_of(lay)
     part = []
     for dim in "xy":
         one = src.filter(F.col("dim") == dim)

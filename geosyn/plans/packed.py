@@ -25,6 +25,11 @@ class PackedGrid:
         for lay in (xlay, ylay):
             rows = lay.select("lo", "hi").orderBy("lo").toPandas()
             edges.append(np.r_[rows["lo"].to_numpy(), rows["hi"].to_numpy()[-1:]])
+        return cls.of_edges(grid, *edges)
+
+    @classmethod
+    def of_edges(cls, grid: DataFrame, xe: np.ndarray, ye: np.ndarray) -> PackedGrid:
+        edges = [np.asarray(xe, float), np.asarray(ye, float)]
         cells = grid.select("ix", "iy", "v").toPandas()
         v = np.zeros((len(edges[0]) - 1, len(edges[1]) - 1))
         np.add.at(v, (cells["ix"].to_numpy(int), cells["iy"].to_numpy(int)), cells["v"].to_numpy(float))
