@@ -24,6 +24,18 @@ def sent(spark: SparkSession, value: Any) -> Callable[[], Any]:
     return unpack
 
 
+def given_back() -> None:
+    """Pages that a worker has freed go back to the system, where the C library can do that: workers outlive a task, and a stage its caches."""
+    import ctypes
+
+    import pyarrow
+
+    pyarrow.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
 class Kept(dict):
     """A cache of a module that travels by value: it arrives empty. A function of functools.lru_cache would be looked up by name."""
 

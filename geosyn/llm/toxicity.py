@@ -18,21 +18,19 @@ collapses into one weight per subsequence (a table of bounded size), which is wh
 
 Training on labelled texts. The kernel of texts is pooled by the largest margin of a window, as a single insult in a long text would vanish in a mean:
 a clean text should have all its windows below -1, a toxic one a window above 1. That is solved in rounds: each toxic text stands with the windows
-that speak for it (first those whose counts in toxic and clean texts are beyond chance, then the one with the largest margin), each clean text with the window that
+that speak for it (first those whose counts in toxic and clean texts are beyond chance and more often toxic, if there are any, then the one with the largest margin), each clean text with the window that
 speaks most against it, all those of former rounds included. All windows of all sampled texts take part; none is left out by length, rarity or number. Toxic texts that no
 word explains stand with a pair of neighbouring words whose counts are beyond chance.
 
 Scale: windows of the bounded sample are counted, scored and pooled in tables; the driver gets one window a labelled text and round at most, and
 those beyond chance, each of which needs several toxic texts.
-Scoring is one pass over the texts without a shuffle, with a bounded cache of margins per worker.
+Scoring is one pass over the texts without a shuffle, with a bounded cache of margins per task, which goes at its end.
 """
 
 from __future__ import annotations
 
 import math
 import re
-import sys
-import uuid
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass, field
@@ -44,7 +42,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from geosyn.llm.by_value import Kept, sent
+from geosyn.llm.by_value import Kept, given_back, sent
 from geosyn.storage import stored, swept
 
 P, DECAY, CLASSES, WINDOW, STRIDE = 3, 0.6, 64, 12, 6
@@ -292,13 +290,10 @@ def text_margins(texts: DataFrame, model: Model, keep: list[str], text_col: str
     own = text_col in keep and isinstance(texts.schema[text_col].dataType, T.StringType)
     src = texts.select(*keep) if own else texts.select(*keep, F.col(text_col).cast("string").alias("__text"))
     at = keep.index(text_col) if own else len(keep)
-    tag = uuid.uuid4().hex
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        if not hasattr(sys, "_geosyn_words") or sys._geosyn_words[0] != tag:
-            sys._geosyn_words = (tag, {}, unpack())  # a reused worker keeps its margins
-        cache: dict[str, float] = sys._geosyn_words[1]
-        m = sys._geosyn_words[2]
+        cache: dict[str, float] = {}
+        m = unpack()
         for b in batches:
             out = np.full(b.num_rows, -np.inf)
             for a in range(0, b.num_rows, 64):
@@ -315,6 +310,8 @@ def text_margins(texts: DataFrame, model: Model, keep: list[str], text_col: str
                     if m.openers and (phrases := pairs_of(whole[k], m.openers)):
                         out[a + k] = max(out[a + k], m.of_windows(list(phrases)).max())
             yield pa.RecordBatch.from_arrays([*b.columns[: len(keep)], pa.array(out)], names=[*keep, out_col])
+        cache.clear()
+        given_back()  # the worker lives on in later stages
 
     return src.mapInArrow(run, T.StructType([*(src.schema[c] for c in keep), T.StructField(out_col, T.DoubleType())]))
 
@@ -420,10 +417,12 @@ def _learn(sample: DataFrame, landmarks: int, rounds: int) -> Model:
         return Model(shift=4.0 if n.get(1) else -4.0, slope=0.0)
     windows = stored(_exploded(sample, "words"), "toxicity-windows")
     counts = stored(_counted(windows), "toxicity-counts")
-    # at first a toxic text stands with all its windows whose counts speak for it beyond chance; if no text has one, with that of most evidence
+    # at first a toxic text stands with all its windows whose counts speak for it beyond chance; if some are in more toxic than clean texts, with those only,
+    # as a frequent ordinary word that leans a little to toxic texts would draw most clean ones along; if no text has one, with that of most evidence
     rated = stored(counts.filter("t > 0").select(F.col("h").alias("e_h"), "w", "t", "c", _evidence(n[1] / (n[1] + n[0])).alias("e")), "toxicity-rated")
     bar = math.log(max(1, counts.count())) + 2
-    sure = first = rated.filter(F.col("e") > bar).orderBy(F.desc("e"), "w").select("w", "t", "c").collect()
+    beyond = rated.filter(F.col("e") > bar).orderBy(F.desc("e"), "w").select("w", "t", "c").collect()
+    sure = first = [r for r in beyond if r["t"] > r["c"]] or beyond
     if not sure:
         best = windows.filter("label = 1").select("tid", "h").join(rated, F.col("h") == F.col("e_h")).groupBy("tid").agg(F.max(F.struct("e", "w", "t", "c")).alias("b"))
         first = best.select("b.*").distinct().orderBy(F.desc("e"), "w").limit(20).select("w", "t", "c").collect()

@@ -71,6 +71,20 @@ def test_phrase_of_harmless_words(spark):
     assert ((got["score"] >= 0.5) == (got["toxic"] == 1)).mean() > 0.97
 
 
+def test_frequent_word_that_leans_to_toxic_texts(spark):
+    """An ordinary word in most texts of both kinds, a little more often beside insults: it explains no toxic text."""
+    rng = np.random.default_rng(5)
+    plain = ["".join(rng.choice(list("abcdefghijklmnop"), rng.integers(2, 7))) for _ in range(400)]
+    rows = []
+    for k in range(1500):
+        toxic = k % 10 == 0
+        w = [*rng.choice(plain, 20), *(["on"] if rng.random() < (0.95 if toxic else 0.6) else []), *([["moron", "trash", "scum"][k % 3]] if toxic else [])]
+        rows.append((k, " ".join(rng.permutation(w)), int(toxic)))
+    d = spark.createDataFrame(rows, "doc_id long, text string, toxic int").repartition(3)
+    got = tx.score_documents(d, tx.fit(d), ["doc_id", "toxic"]).toPandas()
+    assert ((got["score"] >= 0.5) == (got["toxic"] == 1)).all()
+
+
 def test_pooling_against_brute_force(spark):
     """A round's choice for each text is the largest margin over its windows."""
     d = sentences(spark, lambda k: ["idiot"] if k % 3 == 0 else ["ideal"], 60)
@@ -84,6 +98,23 @@ def test_pooling_against_brute_force(spark):
     assert all(abs(plain[k] - want[k]) < 1e-5 for k in want)
 
 
+def test_scoring_leaves_nothing_on_workers(spark):
+    """A reused worker holds no words or margins of a scoring that is over."""
+    d = spark.range(400).select(F.col("id").alias("doc_id"), F.concat_ws(" ", *[F.sha2(F.concat(F.lit(f"{k}:"), F.col("id").cast("string")), 256) for k in range(30)]).alias("text")).coalesce(1)
+    tx.text_margins(d, tx.Model(), ["doc_id"]).collect()
+
+    def held(batches):
+        import sys
+
+        import pyarrow as pa
+
+        own = [n for n in vars(sys) if n.startswith("_geosyn")]
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([len(own)] * b.num_rows, pa.int64())], names=["n"])
+
+    assert spark.range(8, numPartitions=8).mapInArrow(held, "n long").agg(F.max("n")).first()[0] == 0
+
+
 def test_clashing_columns(spark):
     """Columns named like the operator's own stay as they are."""
     d = sentences(spark, lambda k: ["idiot"] if k % 3 == 0 else ["ideal"], 60)
