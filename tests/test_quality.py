@@ -45,6 +45,13 @@ def test_worked_example(spark, sf):
     assert got[(1, 52.23)][1] == pytest.approx(0.0005, abs=5e-5) and got[(3, 52.23)][1] == pytest.approx(0.0002, abs=6e-5)
 
 
+@pytest.mark.parametrize("name", ["error_ratio"])
+def test_given_table_is_read(spark, sf, name):
+    from geosyn import queries
+
+    assert {f.rsplit("/", 1)[-1] for f in queries.queries()[name](spark, sf).inputFiles()} == {"events.parquet"}
+
+
 def test_skew_and_shape(spark):
     rows = [("a", 0, 0.0, 1.0, 35.0), ("a", 1, 1.0, 2.0, 35.0), ("a", 2, 2.0, 3.0, 35.67)]
     h = spark.createDataFrame(rows, "syn_id string, ix int, lo double, hi double, v double")
