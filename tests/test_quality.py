@@ -45,7 +45,7 @@ def test_worked_example(spark, sf):
     assert got[(1, 52.23)][1] == pytest.approx(0.0005, abs=5e-5) and got[(3, 52.23)][1] == pytest.approx(0.0002, abs=6e-5)
 
 
-@pytest.mark.parametrize("name", ["error_ratio", "error_ratio_sensitivity"])
+@pytest.mark.parametrize("name", ["error_ratio", "error_ratio_sensitivity", "motivation_layouts"])
 def test_given_table_is_read(spark, sf, name):
     from geosyn import queries
 
