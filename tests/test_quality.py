@@ -36,16 +36,17 @@ def test_error_falls_with_overlap_and_shape():
     assert (r[0] == 1).all() and (r[-1] == 0).all()
 
 
-def test_worked_example(spark, sf):
-    from geosyn.queries import worked_example
+def test_worked_example(spark):
+    from geosyn.queries import _worked
 
-    got = {(r["q_id"], r["shape"]): (round(r["ans"]), r["err"]) for r in worked_example(spark, sf).collect()}
+    hist = spark.createDataFrame([(0.0, 15.0, 140.0), (15.0, 30.0, 550.0), (30.0, 45.0, 350.0)], "lo double, hi double, v double")
+    got = {(r["q_id"], r["shape"]): (round(r["ans"]), r["err"]) for r in _worked(spark, hist).collect()}
     assert [got[(k, 6.51)][0] for k in (1, 2, 3)] == [47, 140, 277]
     assert got[(1, 6.51)][1] == pytest.approx(0.22, abs=0.005) and got[(2, 6.51)][1] == 0 and got[(3, 6.51)][1] == pytest.approx(0.08, abs=0.005)
     assert got[(1, 52.23)][1] == pytest.approx(0.0005, abs=5e-5) and got[(3, 52.23)][1] == pytest.approx(0.0002, abs=6e-5)
 
 
-@pytest.mark.parametrize("name", ["error_ratio", "error_ratio_sensitivity", "motivation_layouts"])
+@pytest.mark.parametrize("name", ["error_ratio", "error_ratio_sensitivity", "motivation_layouts", "worked_example"])
 def test_given_table_is_read(spark, sf, name):
     from geosyn import queries
 
